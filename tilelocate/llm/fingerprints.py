@@ -1,6 +1,6 @@
 """Document fingerprints: homomorphic multiset hashes, in DataFrame operations only.
 
-A text is the multiset of its paragraphs, each cut after sentence ends so that likeness shows within long ones; every
+A text is the multiset of its paragraphs, each cut after sentence and clause ends so that likeness shows within long ones; every
 piece keeps its delimiter, so the pieces joined are the text. Each piece is hashed to a wide vector and vectors are
 added: ``WIDE`` lanes of 32-bit hash halves modulo 2^32 for equality, ``SIGNS`` lanes of +1 or -1 modulo 2^16, whose
 differences estimate how many pieces differ. Sums don't depend on order, and ``add`` / ``remove`` change a fingerprint
@@ -23,9 +23,9 @@ _PAIR = (1 << 32) | 1  # two sums of bits in one 64-bit sum
 
 
 def pieces(text: Column) -> Column:
-    """Paragraphs, cut after sentence ends; joined they are the text (U+0001 in a text is marked, not lost)."""
+    """Paragraphs, cut after sentence and clause ends; joined they are the text (U+0001 in a text is marked, not lost)."""
     c = F.replace(text, F.lit("\x01"), F.lit("\x01\x02"))
-    for end in ("\n", ". ", "! ", "? "):
+    for end in ("\n", ". ", "! ", "? ", ", "):
         c = F.replace(c, F.lit(end), F.lit(end + "\x01"))
     return F.array_remove(F.split(c, "\x01"), "")
 

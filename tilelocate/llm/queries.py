@@ -6,7 +6,7 @@ from tilelocate import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, fingerprints, language, packing, quality, urls
+from . import bpe, fingerprints, language, neardup, packing, quality, urls
 from .common import table
 
 
@@ -14,6 +14,10 @@ def op1_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.edited_and_next(table(spark, sf_dir, "documents"))
 
 
+def op5_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.classify(table(spark, sf_dir, "documents"))
+
+
 def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select(F.col("doc_id").cast("long").alias("doc_id"), "text", "lang")
     docs = docs.withColumn("held_out", language.held_out(F.col("doc_id")))
@@ -37,6 +41,6 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), 2048)
 
 
-QUERIES = {f.__name__: f for f in (op1_document_fingerprints, op6_language_id, op7_quality_rules, op8_url_filters, op9_byte_bpe, op10_best_fit_packing)}
+QUERIES = {f.__name__: f for f in (op1_document_fingerprints, op5_minhash_near_dedup, op6_language_id, op7_quality_rules, op8_url_filters, op9_byte_bpe, op10_best_fit_packing)}
 
 ORACLES: dict[str, str] = {}
