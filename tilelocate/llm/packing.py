@@ -10,6 +10,8 @@ table: no rows. Only doc_id and text are read.
 
 from __future__ import annotations
 
+import re
+import struct
 import zlib
 from bisect import bisect_left, insort
 from functools import lru_cache
@@ -22,7 +24,7 @@ from pyspark.sql import functions as F
 from .common import materialize, shuffle_partitions
 
 #: Words whose ids a worker keeps; beyond it the memo starts anew.
-MEMO_WORDS = 400_000
+MEMO_WORDS = 500_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -35,39 +37,64 @@ def tokenizer(path: str):
     return found
 
 
+#: Letters that normalisation leaves whole, with a trailing full stop or comma at most: the library's merges can be
+#: asked for such a word's lower-cased letters directly.
+_PLAIN = re.compile("([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,]?)")
+
+
 class WordIds:
     """Ids of texts under a tokenizer that never merges across ASCII white space, memoised by word."""
 
     def __init__(self, path: str):
-        self.tok, self.memo = tokenizer(path), {}
-
-    def learn(self, words: list[bytes]) -> None:
-        for lo in range(0, len(words), 4096):
-            part = words[lo : lo + 4096]
-            enc = self.tok.encode([w.decode("utf-8", "replace") for w in part], is_pretokenized=True, add_special_tokens=False)
+        self.tok, self.memo, self.cores = tokenizer(path), {}, {}
+        letters = sorted({c.lower() for c in map(chr, range(65, 256)) if _PLAIN.fullmatch(c)} | {".", ","})
+        self.mapped = {ord(c): self.tok.pre_tokenizer.pre_tokenize_str(c)[0][0] for c in letters}
+
+    def _core(self, letters: str) -> bytes:
+        found = self.cores.get(letters)
+        if found is None:
+            ids = [t.id for t in self.tok.model.tokenize(letters.translate(self.mapped))]
+            found = self.cores[letters] = struct.pack(f"<{len(ids)}I", *ids)
+        return found
+
+    def learn(self, words) -> None:
+        memo, core, rest = self.memo, self._core, []
+        for w in words:
+            plain = _PLAIN.fullmatch(text := w.decode("utf-8", "replace"))
+            if plain:
+                letters, end = plain.groups()
+                memo[w] = core(letters.lower()) + core(end) if end else core(letters.lower())
+            else:
+                rest.append((w, text))
+        for lo in range(0, len(rest), 4096):
+            part = rest[lo : lo + 4096]
+            enc = self.tok.encode([t for _, t in part], is_pretokenized=True, add_special_tokens=False)
             ids, at = np.array(enc.ids, "<u4"), np.array([-1 if x is None else x for x in enc.word_ids], np.int64)
             ends = np.searchsorted(at, np.arange(len(part) + 1)).tolist()
-            for i, w in enumerate(part):
-                self.memo[w] = ids[ends[i] : ends[i + 1]].tobytes()
+            for i, (w, _) in enumerate(part):
+                memo[w] = ids[ends[i] : ends[i + 1]].tobytes()
 
     def batch(self, texts: list[str | None]) -> list[bytes]:
         """The ids of each text, little-endian unsigned 32-bit."""
         split = [(t or "").encode("utf-8", "replace").split() for t in texts]
         if len(self.memo) > MEMO_WORDS:
-            self.memo.clear()
-        new: set[bytes] = set()
-        for words in split:
-            new.update(words)
-        self.learn([w for w in new if w not in self.memo])
-        memo = self.memo
-        return [b"".join([memo[w] for w in words]) for words in split]
+            self.memo, self.cores = {}, {}
+        self.learn(set().union(*split) - self.memo.keys())
+        of = self.memo.__getitem__
+        return [b"".join(map(of, words)) for words in split]
+
+
+@lru_cache(maxsize=2)
+def word_ids(path: str) -> WordIds:
+    """One for each worker, which keeps it from task to task."""
+    return WordIds(path)
 
 
 def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end_id: int = 0) -> DataFrame:
     """One row for each piece of a document's ids and the closing id: cut only where they exceed capacity."""
 
     def run(batches):
-        ids_of, end, step = WordIds(tokenizer_path), np.array([end_id], "<u4").tobytes(), 4 * capacity
+        ids_of, end, step = word_ids(tokenizer_path), np.array([end_id], "<u4").tobytes(), 4 * capacity
         for batch in batches:
             keys, texts, lo = batch.column(0), batch.column(1), 0
             while lo < batch.num_rows:
