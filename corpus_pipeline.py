@@ -1,4 +1,69 @@
-STAGES = []
+"""The corpus pipeline: quality rules, near-dedup, suffix-array dedup, secret redaction, packing.
+
+Each stage takes (spark, docs, sf_dir) and works on all that its predecessor kept; all but the last return the columns
+of documents (n_chars follows the text where a stage changes it). Nulls, empty texts, repeated rows and further
+columns are as the operators' docstrings say; a document that loses all its text stays, as an empty one."""
+
+from __future__ import annotations
+
+from tilelocate import _tokenizer_assets
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from tilelocate.llm import neardup, packing, quality, secrets, suffixes
+from tilelocate.llm.common import materialize, table
+
+COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
+
+
+def _columns(df: DataFrame) -> DataFrame:
+    return df.select(*COLUMNS)
+
+
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the quality rules keep."""
+    docs = docs.withColumn("_text_hash", F.xxhash64("text"))
+    verdict = quality.judge(_columns(docs))
+    rejected = verdict.where("not kept").select(F.col("doc_id").alias("_id")).distinct()
+    return _columns(docs.join(rejected, docs["doc_id"].eqNullSafe(rejected["_id"]), "left_anti"))
+
+
+def minhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near copies, the one with the smallest id."""
+    gone = neardup.classify(docs).where("not kept").select("doc_id").distinct()
+    return _columns(docs.join(gone, "doc_id", "left_anti"))
+
+
+def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Texts without the byte strings that occur earlier; a null text stays null."""
+    return suffixes.cut(_columns(docs))
+
+
+def secret_scans(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Texts with secrets replaced by a mark."""
+    out = secrets.redact(_columns(docs))
+    return _columns(out.withColumn("n_chars", F.length("text").cast("long")))
+
+
+def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of at most 2048 tokens in their sequences."""
+    return packing.pack_documents(docs, _tokenizer_assets.path("word_bpe_49k.json"), 2048)
+
+
+STAGES = [
+    ("quality_rules", quality_rules),
+    ("minhash_near_dedup", minhash_near_dedup),
+    ("suffix_array_dedup", suffix_array_dedup),
+    ("secret_scans", secret_scans),
+    ("best_fit_packing", best_fit_packing),
+]
+
+#: The forest and the tokenizer are beyond SQL; tests hold the stages against brute force.
 ORACLE_SQL = None
-def run(spark, sf_dir):
-    raise NotImplementedError
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _columns(table(spark, sf_dir, "documents"))
+    for name, stage in STAGES[:-1]:
+        docs = materialize(stage(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)

@@ -6,7 +6,7 @@ from tilelocate import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, fingerprints, language, neardup, packing, quality, suffixes, urls
+from . import bpe, fingerprints, language, lm, neardup, packing, quality, secrets, suffixes, urls
 from .common import table
 
 
@@ -14,10 +14,18 @@ def op1_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.edited_and_next(table(spark, sf_dir, "documents"))
 
 
+def op2_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.as_findings(secrets.scan(table(spark, sf_dir, "documents")))
+
+
 def op3_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffixes.dedup(table(spark, sf_dir, "documents"))
 
 
+def op4_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.score(table(spark, sf_dir, "documents"))
+
+
 def op5_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.classify(table(spark, sf_dir, "documents"))
 
@@ -45,6 +53,6 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), 2048)
 
 
-QUERIES = {f.__name__: f for f in (op1_document_fingerprints, op3_suffix_array_dedup, op5_minhash_near_dedup, op6_language_id, op7_quality_rules, op8_url_filters, op9_byte_bpe, op10_best_fit_packing)}
+QUERIES = {f.__name__: f for f in (op1_document_fingerprints, op2_secret_scans, op3_suffix_array_dedup, op4_lm_scoring, op5_minhash_near_dedup, op6_language_id, op7_quality_rules, op8_url_filters, op9_byte_bpe, op10_best_fit_packing)}
 
 ORACLES: dict[str, str] = {}
