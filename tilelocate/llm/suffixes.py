@@ -5,7 +5,7 @@ earlier in the same document. Strings are judged on the input. The result is exa
 
 Only suffixes at anchors are sorted. A window of LENGTH bytes has LENGTH - GRAM + 1 grams; the one with the smallest
 hash, the leftmost of equals, is its anchor, so equal windows have equal anchors at equal places, and about one
-position in 35 is an anchor of a run of neighbouring windows.
+position in 27 is an anchor of a run of neighbouring windows.
 
 1. ``anchors``: each text's runs, with the hash of the anchor's gram; one shuffle counts grams, single ones go.
 2. The others' contexts (all bytes of a run's windows) are fetched and dealt by gram. Where more than ``HOT`` rows
@@ -27,13 +27,14 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import mix64, seeded, shuffle_partitions, text_chunks
 from .shingles import _powers
 
-LENGTH, GRAM = 100, 32
+LENGTH, GRAM = 100, 48  # a multiple of 8
 HOT = 2048
 #: Groups of up to so many different contexts are compared in pairs; larger ones window by window.
 PAIRWISE = 12
@@ -104,16 +105,16 @@ def _runs(data, offsets, length, gram):
 
 
 def anchors(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
-    """(gram, doc_id, at, run): the anchor's place; run packs how far before it the run starts and its windows."""
+    """(gram, doc_id, code): code packs the anchor's place, how far before it the run starts, and its windows."""
 
     def run(batches):
         for batch in batches:
             for part, data, offsets in text_chunks(batch):
                 doc, first, n, anchor, h = find_runs(data, offsets, length, gram)
                 ids = part.column(0).to_numpy(zero_copy_only=False)
-                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(ids[doc].astype(np.int64)), pa.array(anchor), pa.array(((anchor - first) * 256 + n).astype(np.int32))], names=["gram", "doc_id", "at", "run"])
+                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(ids[doc].astype(np.int64)), pa.array(anchor << 16 | (anchor - first) << 8 | n)], names=["gram", "doc_id", "code"])
 
-    return docs.mapInArrow(run, "gram long, doc_id long, at long, run int")
+    return docs.mapInArrow(run, "gram long, doc_id long, code long")
 
 
 class BlindTrie:
@@ -274,6 +275,10 @@ def repeats_among(rows: list[tuple], length: int = LENGTH, gram: int = GRAM):
             yield from _shared(rows, reps, length)
 
 
+def _key(data: bytes) -> int:
+    return xxhash.xxh3_64_intdigest(data) - (1 << 63)
+
+
 _OUT = pa.schema([("doc_id", pa.int64()), ("first", pa.int64()), ("n", pa.int32())])
 
 
@@ -284,23 +289,23 @@ def _fetch(grouped: DataFrame, length: int, gram: int) -> DataFrame:
         schema = pa.schema([("key", pa.int64()), ("doc_id", pa.int64()), ("first", pa.int64()), ("n", pa.int32()), ("before", pa.int32()), ("context", pa.binary())])
         for batch in batches:
             rows, keys = [], []
-            for doc, text, at, kind, grams in zip(*(batch.column(k) for k in range(5)), strict=True):
-                if not at.is_valid:
+            for doc, text, codes in zip(*(batch.column(k) for k in range(3)), strict=True):
+                if not codes.is_valid:
                     continue
                 doc, data = doc.as_py(), (text.as_py() or "").encode("utf-8", "replace")
-                for p, run, g in zip(at.values.to_numpy(), kind.values.to_numpy(), grams.values.to_numpy(), strict=True):
-                    p, before, n = int(p), int(run) >> 9, int(run) >> 1 & 255
+                for code in codes.values.to_pylist():
+                    p, before, n = code >> 17, code >> 9 & 255, code >> 1 & 255
                     first = p - before
                     context = data[first : first + n - 1 + length]
                     if len(context) < n - 1 + length:
                         continue  # an anchor of another row with this doc_id
-                    if run & 1:
+                    if code & 1:
                         for k in range(n):
                             window = context[k : k + length]
-                            keys.append(int.from_bytes(hashlib.blake2b(window, digest_size=8).digest(), "little", signed=True))
+                            keys.append(_key(window))
                             rows.append((doc, first + k, 1, before - k, window))
                     else:
-                        keys.append(int(g))
+                        keys.append(_key(context[before : before + gram]))
                         rows.append((doc, first, n, before, context))
             least: dict[tuple, int] = {}
             gone = []
@@ -327,9 +332,8 @@ def repeated_runs(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot:
     """(doc_id, first, n): windows first .. first+n-1 of the document also start earlier. docs: doc_id, text without
     nulls in doc_id."""
     found = anchors(docs, length, gram).withColumn("c", F.count("*").over(Window.partitionBy("gram"))).where("c > 1")
-    lists = found.groupBy("doc_id").agg(F.collect_list(F.struct("at", (F.col("run") * 2 + (F.col("c") > hot).cast("int")).alias("run"), "gram")).alias("l"))
-    lists = lists.select("doc_id", F.col("l.at").alias("at"), F.col("l.run").alias("run"), F.col("l.gram").alias("gram"))
-    contexts = _fetch(docs.join(lists, "doc_id", "left").select("doc_id", "text", "at", "run", "gram"), length, gram)
+    lists = found.groupBy("doc_id").agg(F.collect_list(F.col("code") * 2 + (F.col("c") > hot).cast("long")).alias("codes"))
+    contexts = _fetch(docs.join(lists, "doc_id", "left").select("doc_id", "text", "codes"), length, gram)
     n = 2 * shuffle_partitions(docs.sparkSession)
 
     def run(batches):
