@@ -49,23 +49,30 @@ class WordIds:
         self.tok, self.memo, self.cores = tokenizer(path), {}, {}
         letters = sorted({c.lower() for c in map(chr, range(65, 256)) if _PLAIN.fullmatch(c)} | {".", ","})
         self.mapped = {ord(c): self.tok.pre_tokenizer.pre_tokenize_str(c)[0][0] for c in letters}
+        self.packed = np.arange(self.tok.get_vocab_size(with_added_tokens=True), dtype="<u4").tobytes()
+        self.ends = {c.encode(): self._ids(c) for c in ".,"}
 
-    def _core(self, letters: str) -> bytes:
-        found = self.cores.get(letters)
-        if found is None:
-            ids = [t.id for t in self.tok.model.tokenize(letters.translate(self.mapped))]
-            found = self.cores[letters] = struct.pack(f"<{len(ids)}I", *ids)
-        return found
+    def _ids(self, letters: str) -> bytes:
+        packed = self.packed
+        return b"".join([packed[4 * t.id : 4 * t.id + 4] for t in self.tok.model.tokenize(letters)])
 
     def learn(self, words) -> None:
-        memo, core, rest = self.memo, self._core, []
+        memo, cores, ends, rest = self.memo, self.cores, self.ends, []
         for w in words:
-            plain = _PLAIN.fullmatch(text := w.decode("utf-8", "replace"))
-            if plain:
-                letters, end = plain.groups()
-                memo[w] = core(letters.lower()) + core(end) if end else core(letters.lower())
-            else:
-                rest.append((w, text))
+            body, end = (w[:-1], ends[w[-1:]]) if w[-1:] in ends else (w, b"")
+            key = body.lower()  # ASCII letters only
+            found = cores.get(key)
+            if found is None:
+                if body.isalpha():  # ASCII letters stand for themselves
+                    found = cores[key] = self._ids(key.decode())
+                else:
+                    text = w.decode("utf-8", "replace")
+                    plain = _PLAIN.fullmatch(text)
+                    if not plain:
+                        rest.append((w, text))
+                        continue
+                    found = cores[key] = self._ids(plain[1].lower().translate(self.mapped))
+            memo[w] = found + end
         for lo in range(0, len(rest), 4096):
             part = rest[lo : lo + 4096]
             enc = self.tok.encode([t for _, t in part], is_pretokenized=True, add_special_tokens=False)
@@ -74,9 +81,9 @@ class WordIds:
             for i, (w, _) in enumerate(part):
                 memo[w] = ids[ends[i] : ends[i + 1]].tobytes()
 
-    def batch(self, texts: list[str | None]) -> list[bytes]:
+    def batch(self, texts: list[bytes | None]) -> list[bytes]:
         """The ids of each text, little-endian unsigned 32-bit."""
-        split = [(t or "").encode("utf-8", "replace").split() for t in texts]
+        split = [(t or b"").split() for t in texts]
         if len(self.memo) > MEMO_WORDS:
             self.memo, self.cores = {}, {}
         self.learn(set().union(*split) - self.memo.keys())
@@ -96,7 +103,7 @@ def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end_id: i
     def run(batches):
         ids_of, end, step = word_ids(tokenizer_path), np.array([end_id], "<u4").tobytes(), 4 * capacity
         for batch in batches:
-            keys, texts, lo = batch.column(0), batch.column(1), 0
+            keys, texts, lo = batch.column(0), batch.column(1), 0  # UTF-8 bytes
             while lo < batch.num_rows:
                 part, size, hi = [], 0, lo
                 while hi < batch.num_rows and (hi == lo or size < 2_000_000):
@@ -113,7 +120,7 @@ def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end_id: i
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)], names=["doc_id", "piece", "start", "length", "ids_crc32"])
                 lo = hi
 
-    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text")).mapInArrow(run, PIECES)
+    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("binary").alias("text")).mapInArrow(run, PIECES)
 
 
 def plan(counts: dict[int, int], capacity: int = 2048) -> list[tuple[int, int, int, int, int, int]]:
