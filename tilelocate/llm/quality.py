@@ -33,28 +33,31 @@ COMMON = (
 )
 WORDS = tuple(dict.fromkeys(" ".join(COMMON).split()))
 CLASSES = ("space", "digit", "upper", "punctuation", "symbol", "wide", "rest")
-_SPACES = "\t\n\x0b\x0c\r"
 
 
 def word_array(text: Column) -> Column:
     """Maximal runs of characters other than space and x09-x0D."""
-    return F.array_remove(F.split(F.translate(text, _SPACES, " " * len(_SPACES)), " "), "")
+    return F.array_remove(F.split(text, r"[\x20\x09-\x0D]+"), "")
 
 
-def repeat_words(df: DataFrame, words: str, out: str, window: int = WINDOW) -> DataFrame:
-    """Adds the number of words that lie in windows found twice or more in the same array.
+def repeat_words(df: DataFrame, words: str, out: str) -> DataFrame:
+    """Adds the number of words that lie in windows of WINDOW found twice or more in the same array.
 
-    The hashes of windows are sorted only where some repeat; positions of repeated ones then cover words."""
-    df = df.withColumn("_wh", F.transform(words, lambda w: F.xxhash64(w)))
-    df = df.withColumn("_ws", F.when(F.size("_wh") > window, F.transform(F.sequence(F.lit(1), F.size("_wh") - (window - 1)), lambda i: F.xxhash64(F.slice("_wh", i, window)))))
-    df = df.withColumn("_z", F.when(F.size(F.array_distinct("_ws")) < F.size("_ws"), F.sort_array(F.transform("_ws", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))))
+    Hashes are of 2, 4, then 8 words. Only where some of 4 words repeats are those of 8 made, and only where some of
+    those repeats are they sorted; the positions of repeated ones then cover words."""
+    pair = lambda a, step: F.zip_with(F.slice(a, 1, F.size(a) - step), F.slice(a, step + 1, F.size(a) - step), lambda x, y: F.xxhash64(x, y))
+    twice = lambda a: F.size(F.array_distinct(a)) < F.size(a)
+    df = df.withColumn("_w2", F.when(F.size(words) > WINDOW, F.transform(words, lambda w, i: F.xxhash64(w, F.get(words, i + 1)))))
+    df = df.withColumn("_w4", F.when(F.col("_w2").isNotNull(), F.slice(pair(F.col("_w2"), 2), 1, F.size("_w2") - 3)))
+    df = df.withColumn("_w8", F.when(twice("_w4"), pair(F.col("_w4"), 4)))
+    df = df.withColumn("_z", F.when(twice("_w8"), F.sort_array(F.transform("_w8", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))))
     z = F.col("_z")
     same = lambda x, k: F.coalesce(F.get(z, k)["h"] == x["h"], F.lit(False))
     df = df.withColumn("_p", F.when(z.isNotNull(), F.sort_array(F.transform(F.filter(z, lambda x, k: same(x, k - 1) | same(x, k + 1)), lambda x: x["i"]))))
     p = F.col("_p")
-    steps = F.zip_with(F.slice(p, 2, F.size(p) - 1), F.slice(p, 1, F.size(p) - 1), lambda b, a: F.least(b - a, F.lit(window)).cast("long"))
-    covered = F.aggregate(steps, F.lit(window).cast("long"), lambda s, x: s + x)
-    return df.withColumn(out, F.when(p.isNotNull(), covered).otherwise(F.lit(0).cast("long"))).drop("_wh", "_ws", "_z", "_p")
+    steps = F.zip_with(F.slice(p, 2, F.size(p) - 1), F.slice(p, 1, F.size(p) - 1), lambda b, a: F.least(b - a, F.lit(WINDOW)).cast("long"))
+    covered = F.aggregate(steps, F.lit(WINDOW).cast("long"), lambda s, x: s + x)
+    return df.withColumn(out, F.when(p.isNotNull(), covered).otherwise(F.lit(0).cast("long"))).drop("_w2", "_w4", "_w8", "_z", "_p")
 
 
 def measures(docs: DataFrame) -> DataFrame:
@@ -63,21 +66,24 @@ def measures(docs: DataFrame) -> DataFrame:
     df = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("lang").alias("lang"), text.alias("text")).withColumn("_row", F.monotonically_increasing_id())
     df = df.withColumn("_words", word_array(F.col("text")))
     lines = F.filter(F.split("text", "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
-    df = df.withColumn("_lines", lines).withColumns({
+    # what is neither a small letter nor white space, a few hundredths of a text, is all that the other classes need
+    df = df.withColumn("_lines", lines).withColumn("_odd", F.regexp_replace("text", r"[a-z\x20\x09-\x0D\xDF-\xF6\xF8-\xFF]+", "")).withColumns({
         "n_words": F.size("_words").cast("long"),
         "word_chars": F.length(F.array_join("_words", "")).cast("long"),
         "n_chars": F.length("text").cast("long"),
-        "n_symbols": F.regexp_count("text", F.lit(r"[#*$%&|<>]")).cast("long"),
+        "n_symbols": F.regexp_count("_odd", F.lit(r"[#*$%&|<>]")).cast("long"),
         "n_dup_lines": (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long"),
-        "_digit": F.regexp_count("text", F.lit("[0-9]")).cast("long"),
-        "_upper": F.regexp_count("text", F.lit("[A-Z]")).cast("long"),
-        "_punct": F.regexp_count("text", F.lit("[.,;:!?()'\"-]")).cast("long"),
+        "_digit": F.regexp_count("_odd", F.lit("[0-9]")).cast("long"),
+        "_upper": F.regexp_count("_odd", F.lit("[A-Z]")).cast("long"),
+        "_punct": F.regexp_count("_odd", F.lit("[.,;:!?()'\"-]")).cast("long"),
         "_wide": (F.octet_length("text") - F.length("text")).cast("long"),
     })
     df = repeat_words(df, "_words", "n_repeat_words")
     base = ["_row", "doc_id", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_chars", "_digit", "_upper", "_punct", "_wide"]
     known = df.sparkSession.createDataFrame([(w, i) for i, w in enumerate(WORDS)], "_w string, _k int")
-    said = df.select(*base, F.explode_outer("_words").alias("_w0")).withColumn("_w", F.lower(F.rtrim(F.col("_w0"), F.lit(".,")))).join(F.broadcast(known), "_w", "left")
+    longest = max(map(len, WORDS)) + 1
+    short = F.filter("_words", lambda w: F.length(w) <= longest)
+    said = df.select(*base, F.explode_outer(short).alias("_w0")).withColumn("_w", F.lower(F.rtrim(F.col("_w0"), F.lit(".,")))).join(F.broadcast(known), "_w", "left")
     counts = said.groupBy(*base).agg(*(F.count_if(F.col("_k") == i).alias(f"_c{i}") for i in range(len(WORDS))))
     space = F.col("n_chars") - F.col("word_chars")
     taken = space + F.col("_digit") + F.col("_upper") + F.col("_punct") + F.col("n_symbols")
