@@ -44,7 +44,7 @@ def contains_scan(items: DataFrame, docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").join(i, F.contains("text", F.col("_passage"))).select("item_id", "doc_id")
 
 
-def spark_lsh(features: DataFrame, length: float = 0.5, tables: int = 4, threshold: float = 0.6, seed: int = 1) -> DataFrame:
+def spark_lsh(features: DataFrame, length: float = 0.5, tables: int = 4, threshold: float = 1.1, seed: int = 1) -> DataFrame:
     """Spark ML's bucketed random projections as a contrast: pairs within a Euclidean distance."""
     from pyspark.ml.feature import BucketedRandomProjectionLSH
     from pyspark.ml.functions import array_to_vector

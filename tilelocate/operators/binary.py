@@ -50,7 +50,7 @@ def binarize(features: DataFrame, planes: np.ndarray, vector: str = "qvec", cent
             on = (x @ m >= 0).reshape(len(ok), bits // CHUNK, CHUNK)
             chunks = (on * (1 << np.arange(CHUNK))).sum(axis=2).astype(np.int32)
             for i, row in zip(ok, chunks, strict=True):
-                out[i] = row
+                out[i] = row.tolist()
         return out
 
     return features.withColumn("code", code(vector))
