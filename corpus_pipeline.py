@@ -22,7 +22,6 @@ def _columns(df: DataFrame) -> DataFrame:
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the quality rules keep."""
-    docs = docs.withColumn("_text_hash", F.xxhash64("text"))
     verdict = quality.judge(_columns(docs))
     rejected = verdict.where("not kept").select(F.col("doc_id").alias("_id")).distinct()
     return _columns(docs.join(rejected, docs["doc_id"].eqNullSafe(rejected["_id"]), "left_anti"))
@@ -36,7 +35,7 @@ def minhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without the byte strings that occur earlier; a null text stays null."""
-    return suffixes.cut(_columns(docs))
+    return _columns(suffixes.cut(_columns(docs)).withColumn("n_chars", F.length("text").cast("long")))
 
 
 def secret_scans(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

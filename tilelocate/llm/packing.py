@@ -42,11 +42,13 @@ def tokenizer(path: str):
 _PLAIN = re.compile("([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,]?)")
 
 
-class WordIds:
-    """Ids of texts under a tokenizer that never merges across ASCII white space, memoised by word."""
+class WordIds(dict):
+    """Ids (little-endian unsigned 32-bit) of words in UTF-8 under a tokenizer that never merges across ASCII white
+    space; a word that is missing is looked up in the library and kept."""
 
     def __init__(self, path: str):
-        self.tok, self.memo, self.cores = tokenizer(path), {}, {}
+        super().__init__()
+        self.tok, self.cores = tokenizer(path), {}
         letters = sorted({c.lower() for c in map(chr, range(65, 256)) if _PLAIN.fullmatch(c)} | {".", ","})
         self.mapped = {ord(c): self.tok.pre_tokenizer.pre_tokenize_str(c)[0][0] for c in letters}
         self.packed = np.arange(self.tok.get_vocab_size(with_added_tokens=True), dtype="<u4").tobytes()
@@ -56,39 +58,31 @@ class WordIds:
         packed = self.packed
         return b"".join([packed[4 * t.id : 4 * t.id + 4] for t in self.tok.model.tokenize(letters)])
 
-    def learn(self, words) -> None:
-        memo, cores, ends, rest = self.memo, self.cores, self.ends, []
-        for w in words:
-            body, end = (w[:-1], ends[w[-1:]]) if w[-1:] in ends else (w, b"")
-            key = body.lower()  # ASCII letters only
-            found = cores.get(key)
-            if found is None:
-                if body.isalpha():  # ASCII letters stand for themselves
-                    found = cores[key] = self._ids(key.decode())
-                else:
-                    text = w.decode("utf-8", "replace")
-                    plain = _PLAIN.fullmatch(text)
-                    if not plain:
-                        rest.append((w, text))
-                        continue
-                    found = cores[key] = self._ids(plain[1].lower().translate(self.mapped))
-            memo[w] = found + end
-        for lo in range(0, len(rest), 4096):
-            part = rest[lo : lo + 4096]
-            enc = self.tok.encode([t for _, t in part], is_pretokenized=True, add_special_tokens=False)
-            ids, at = np.array(enc.ids, "<u4"), np.array([-1 if x is None else x for x in enc.word_ids], np.int64)
-            ends = np.searchsorted(at, np.arange(len(part) + 1)).tolist()
-            for i, (w, _) in enumerate(part):
-                memo[w] = ids[ends[i] : ends[i + 1]].tobytes()
+    def __missing__(self, w: bytes) -> bytes:
+        end = self.ends.get(w[-1:])
+        body = w if end is None else w[:-1]
+        key = body.lower()  # ASCII letters only
+        found = self.cores.get(key)
+        if found is None:
+            if body.isalpha():  # ASCII letters stand for themselves
+                found = self.cores[key] = self._ids(key.decode())
+            else:
+                text = w.decode("utf-8", "replace")
+                plain = _PLAIN.fullmatch(text)
+                if not plain:
+                    ids = self.tok.encode(text, add_special_tokens=False).ids
+                    self[w] = found = struct.pack(f"<{len(ids)}I", *ids)
+                    return found
+                found = self.cores[key] = self._ids(plain[1].lower().translate(self.mapped))
+        self[w] = found = found if end is None else found + end
+        return found
 
     def batch(self, texts: list[bytes | None]) -> list[bytes]:
-        """The ids of each text, little-endian unsigned 32-bit."""
-        split = [(t or b"").split() for t in texts]
-        if len(self.memo) > MEMO_WORDS:
-            self.memo, self.cores = {}, {}
-        self.learn(set().union(*split) - self.memo.keys())
-        of = self.memo.__getitem__
-        return [b"".join(map(of, words)) for words in split]
+        if len(self) > MEMO_WORDS:
+            self.clear()
+            self.cores.clear()
+        of = self.__getitem__
+        return [b"".join(map(of, t.split())) if t else b"" for t in texts]
 
 
 @lru_cache(maxsize=2)

@@ -19,7 +19,7 @@ def op2_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return suffixes.dedup(table(spark, sf_dir, "documents"))
+    return suffixes.dedup(table(spark, sf_dir, "documents")).drop("spans")
 
 
 def op4_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -5,12 +5,12 @@ earlier in the same document. Strings are judged on the input. The result is exa
 
 Only suffixes at anchors are sorted. A window of LENGTH bytes has LENGTH - GRAM + 1 grams; the one with the smallest
 hash, the leftmost of equals, is its anchor, so equal windows have equal anchors at equal places, and about one
-position in 27 is an anchor of a run of neighbouring windows.
+position in 35 is an anchor of a run of neighbouring windows.
 
 1. ``anchors``: each text's runs, with the hash of the anchor's gram; one shuffle counts grams, single ones go.
-2. The others' contexts (all bytes of a run's windows) are fetched and dealt by gram. Where more than ``HOT`` rows
-   share a gram, single windows are dealt by their own hash instead, and equal rows of one batch collapse before they
-   are sent, so a passage that a third of all documents share arrives in one task a few times at most.
+2. The others' contexts (all bytes of a run's windows) are fetched and dealt by gram, in compressed blocks. Where more
+   than ``HOT`` rows share a gram, single windows are dealt by their own hash instead, and equal rows of one batch
+   collapse before they are sent, so a passage that a third of all documents share arrives in one task a few times.
 3. ``sort_suffixes``: multikey quicksort on characters of eight bytes down to the gram's depth, then blind tries order
    each group that is still equal. Equal contexts are neighbours: all windows but those of the first are repeats.
    Different contexts of one gram share the windows between their common prefixes to the left and to the right.
@@ -28,13 +28,14 @@ import hashlib
 import numpy as np
 import pyarrow as pa
 import xxhash
+import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import mix64, seeded, shuffle_partitions, text_chunks
 from .shingles import _powers
 
-LENGTH, GRAM = 100, 48  # a multiple of 8
+LENGTH, GRAM = 100, 32  # GRAM is a multiple of 8
 HOT = 2048
 #: Groups of up to so many different contexts are compared in pairs; larger ones window by window.
 PAIRWISE = 12
@@ -275,24 +276,80 @@ def repeats_among(rows: list[tuple], length: int = LENGTH, gram: int = GRAM):
             yield from _shared(rows, reps, length)
 
 
-def _key(data: bytes) -> int:
-    return xxhash.xxh3_64_intdigest(data) - (1 << 63)
+def _squeeze(docs: DataFrame) -> DataFrame:
+    """docs (doc_id, text, ..) with body, the text compressed by itself for the shuffle, in place of text; null stays."""
+    kinds = [(c, t) for c, t in docs.dtypes if c != "text"]
+    at = docs.columns.index("text")
 
+    def run(batches):
+        press = zstandard.ZstdCompressor(level=1)
+        for batch in batches:
+            bodies = [press.compress(t.as_py().encode("utf-8", "replace")) if t.is_valid else None for t in batch.column(at)]
+            rest = [batch.column(k) for k in range(batch.num_columns) if k != at]
+            yield pa.RecordBatch.from_arrays([*rest, pa.array(bodies, pa.binary())], names=[*(c for c, _ in kinds), "body"])
+
+    return docs.mapInArrow(run, ", ".join([*(f"`{c}` {t}" for c, t in kinds), "body binary"]))
+
+
+def _planes(values: list[int]) -> bytes:
+    return np.ascontiguousarray(np.array(values, "<i8").view(np.uint8).reshape(-1, 8).T).tobytes()
+
+
+def _unplanes(data: bytes, n: int) -> list[int]:
+    return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(8, n).T).view("<i8").ravel().tolist()
 
-_OUT = pa.schema([("doc_id", pa.int64()), ("first", pa.int64()), ("n", pa.int32())])
 
+def pack_rows(rows: list[tuple], length: int) -> bytes:
+    """Rows (doc, first, windows, before, context or None) as one compressed block."""
+    doc, first, n, before, context = zip(*rows, strict=True)
+    own = bytes(c is not None for c in context)
+    return zstandard.ZstdCompressor(level=1).compress(b"".join([len(rows).to_bytes(4, "little"), _planes(doc), _planes(first), bytes(n), bytes(before), own, *(c for c in context if c is not None)]))
 
-def _fetch(grouped: DataFrame, length: int, gram: int) -> DataFrame:
-    """Contexts of the listed anchors of each text; key: the gram, or a window's hash where the gram is hot."""
+
+def unpack_rows(block: bytes, length: int) -> list[tuple]:
+    data = zstandard.ZstdDecompressor().decompress(block)
+    k = int.from_bytes(data[:4], "little")
+    doc, first = _unplanes(data[4 : 4 + 8 * k], k), _unplanes(data[4 + 8 * k : 4 + 16 * k], k)
+    at = 4 + 16 * k
+    n, before, own = (data[at + i * k : at + (i + 1) * k] for i in range(3))
+    at += 3 * k
+    out = []
+    for i in range(k):
+        size = n[i] - 1 + length if own[i] else 0
+        out.append((doc[i], first[i], n[i], before[i], data[at : at + size] if own[i] else None))
+        at += size
+    return out
+
+
+def _fetch(grouped: DataFrame, length: int, gram: int, parts: int) -> DataFrame:
+    """(part, block): contexts of the listed anchors of each text, dealt by gram, or by window where the gram is hot;
+    rows that repeat an earlier one of the same batch go on as found, without a context."""
+
+    def deal(rows, keys):
+        least: dict[tuple, int] = {}
+        gone = []
+        for i, r in enumerate(rows):
+            j = least.setdefault(r[2:], i)
+            if j != i:
+                if r[:2] < rows[j][:2]:
+                    least[r[2:]], i, j = i, j, i
+                if rows[i][:2] > rows[j][:2]:
+                    gone.append(i)
+        by: dict[int, list] = {}
+        for i in least.values():
+            by.setdefault(xxhash.xxh3_64_intdigest(keys[i]) % parts, []).append(rows[i])
+        for k, i in enumerate(gone):
+            by.setdefault(k % parts, []).append((*rows[i][:4], None))
+        return pa.RecordBatch.from_arrays([pa.array(list(by), pa.int32()), pa.array([pack_rows(r, length) for r in by.values()], pa.binary())], names=["part", "block"])
 
     def run(batches):
-        schema = pa.schema([("key", pa.int64()), ("doc_id", pa.int64()), ("first", pa.int64()), ("n", pa.int32()), ("before", pa.int32()), ("context", pa.binary())])
+        press = zstandard.ZstdDecompressor()
         for batch in batches:
             rows, keys = [], []
-            for doc, text, codes in zip(*(batch.column(k) for k in range(3)), strict=True):
-                if not codes.is_valid:
+            for doc, body, codes in zip(*(batch.column(k) for k in range(3)), strict=True):
+                if not codes.is_valid or not body.is_valid:
                     continue
-                doc, data = doc.as_py(), (text.as_py() or "").encode("utf-8", "replace")
+                doc, data = doc.as_py(), press.decompress(body.as_py())
                 for code in codes.values.to_pylist():
                     p, before, n = code >> 17, code >> 9 & 255, code >> 1 & 255
                     first = p - before
@@ -302,64 +359,48 @@ def _fetch(grouped: DataFrame, length: int, gram: int) -> DataFrame:
                     if code & 1:
                         for k in range(n):
                             window = context[k : k + length]
-                            keys.append(_key(window))
+                            keys.append(window)
                             rows.append((doc, first + k, 1, before - k, window))
                     else:
-                        keys.append(_key(context[before : before + gram]))
+                        keys.append(context[before : before + gram])
                         rows.append((doc, first, n, before, context))
-            least: dict[tuple, int] = {}
-            gone = []
-            for i, r in enumerate(rows):  # equal rows of this batch collapse
-                j = least.setdefault(r[2:], i)
-                if j != i:
-                    if r[:2] < rows[j][:2]:
-                        least[r[2:]], i, j = i, j, i
-                    if rows[i][:2] > rows[j][:2]:
-                        gone.append(i)
-            kept = sorted(least.values())
-            for some, sent in ((kept, True), (gone, False)):
-                if some:
-                    yield pa.RecordBatch.from_arrays([
-                        pa.array([keys[i] if sent else rows[i][1] * 31 + (rows[i][0] or 0) & 0x7FFFFFFF for i in some], pa.int64()),
-                        *(pa.array([rows[i][k] for i in some], t) for k, t in ((0, pa.int64()), (1, pa.int64()), (2, pa.int32()), (3, pa.int32()))),
-                        pa.array([rows[i][4] if sent else None for i in some], pa.binary()),
-                    ], schema=schema)
-
-    return grouped.mapInArrow(run, "key long, doc_id long, first long, n int, before int, context binary")
-
-
-def repeated_runs(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
-    """(doc_id, first, n): windows first .. first+n-1 of the document also start earlier. docs: doc_id, text without
-    nulls in doc_id."""
+                if len(rows) >= 60_000:
+                    yield deal(rows, keys)
+                    rows, keys = [], []
+            if rows:
+                yield deal(rows, keys)
+
+    return grouped.mapInArrow(run, "part int, block binary")
+
+
+def repeated_runs(docs: DataFrame, bodies: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
+    """(doc_id, run): windows first .. first+n-1 of the document also start earlier; run packs first * 256 + n. docs:
+    doc_id, text without nulls in doc_id; bodies: the same compressed."""
     found = anchors(docs, length, gram).withColumn("c", F.count("*").over(Window.partitionBy("gram"))).where("c > 1")
     lists = found.groupBy("doc_id").agg(F.collect_list(F.col("code") * 2 + (F.col("c") > hot).cast("long")).alias("codes"))
-    contexts = _fetch(docs.join(lists, "doc_id", "left").select("doc_id", "text", "codes"), length, gram)
-    n = 2 * shuffle_partitions(docs.sparkSession)
+    parts = 2 * shuffle_partitions(bodies.sparkSession)
+    contexts = _fetch(bodies.join(lists, "doc_id", "left").select("doc_id", "body", "codes"), length, gram, parts)
 
     def run(batches):
-        rows, key, out = [], None, []
+        part, rows, out = None, [], []
 
         def flush():
+            out.extend(repeats_among(rows, length, gram) if rows else ())
+            rows.clear()
             doc, first, n = zip(*out, strict=True) if out else ((), (), ())
             out.clear()
-            return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(first, pa.int64()), pa.array(n, pa.int32())], schema=_OUT)
+            return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array([f << 8 | k for f, k in zip(first, n, strict=True)], pa.int64())], names=["doc_id", "run"])
 
         for batch in batches:
-            got = batch.to_pydict()
-            for k, *row in zip(*(got[c] for c in ("key", "doc_id", "first", "n", "before", "context")), strict=True):
-                if row[4] is None:
-                    out.append(tuple(row[:3]))
-                    continue
-                if k != key and len(rows) > 20_000:
-                    out.extend(repeats_among(rows, length, gram))
-                    rows = []
-                rows.append(tuple(row))
-                key = k
-            yield flush()
-        out.extend(repeats_among(rows, length, gram) if rows else ())
+            for p, block in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                if p != part and rows:
+                    yield flush()
+                part = p
+                for row in unpack_rows(block.as_py(), length):
+                    (rows if row[4] is not None else out).append(row if row[4] is not None else row[:3])
         yield flush()
 
-    return contexts.repartition(n, "key").sortWithinPartitions("key").mapInArrow(run, "doc_id long, first long, n int")
+    return contexts.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(run, "doc_id long, run long")
 
 
 def cover(first: np.ndarray, n: np.ndarray, length: int = LENGTH) -> list[tuple[int, int]]:
@@ -371,31 +412,56 @@ def cover(first: np.ndarray, n: np.ndarray, length: int = LENGTH) -> list[tuple[
     return list(zip(lo[start].tolist(), top[np.append(start[1:] - 1, len(top) - 1)].tolist(), strict=True))
 
 
-def dedup(docs: DataFrame, texts: bool = False, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 for each row of docs; texts: also spans and kept_text (bytes
-    that a span cuts out of a character are dropped with it)."""
-    own = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)).alias("doc_id"), F.col("text").alias("text"))
-    runs = repeated_runs(own, length, gram, hot).groupBy("doc_id").agg(F.collect_list(F.struct("first", "n")).alias("l"))
-    joined = own.join(runs.select("doc_id", F.col("l.first").alias("first"), F.col("l.n").alias("n")), "doc_id", "left").select("doc_id", "text", "first", "n")
-    kinds = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string())]
-    if texts:
-        kinds += [("spans", pa.list_(pa.list_(pa.int64()))), ("kept_text", pa.string())]
+def _joined(docs: DataFrame, length: int, gram: int, hot: int) -> DataFrame:
+    """Each row's other columns, body and the list of its repeated runs."""
+    own = docs.withColumn("doc_id", F.coalesce("doc_id", F.lit(_LAST)))
+    bodies = _squeeze(own)  # the same exchange serves both joins
+    runs = repeated_runs(own.select("doc_id", "text"), bodies, length, gram, hot).groupBy("doc_id").agg(F.collect_list("run").alias("runs"))
+    return bodies.join(runs, "doc_id", "left")
+
+
+def _kept(body, runs, length: int) -> tuple[bytes, list[tuple[int, int]], bytes]:
+    """The text's bytes, the spans that go, the bytes left."""
+    data = zstandard.ZstdDecompressor().decompress(body) if body is not None else b""
+    spans = cover(runs >> 8, runs & 255, length) if runs is not None and len(runs) else []
+    at, parts = 0, []
+    for a, b in spans:
+        parts.append(data[at:a])
+        at = b
+    return data, spans, b"".join([*parts, data[at:]])
+
+
+def dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans ([from, to) in bytes) for each row of docs."""
+    joined = _joined(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").alias("text")), length, gram, hot).select("doc_id", "body", "runs")
+    kinds = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string()), ("spans", pa.list_(pa.list_(pa.int64())))]
 
     def run(batches):
         for batch in batches:
             for lo in range(0, batch.num_rows, 256):
                 part, out = batch.slice(lo, 256), []
-                for doc, text, first, n in zip(*(part.column(k) for k in range(4)), strict=True):
-                    data = (text.as_py() or "").encode("utf-8", "replace")
-                    spans = cover(first.values.to_numpy(), n.values.to_numpy().astype(np.int64), length) if first.is_valid else []
-                    at, kept = 0, []
-                    for a, b in spans:
-                        kept.append(data[at:a])
-                        at = b
-                    left = b"".join([*kept, data[at:]])
-                    row = [None if doc.as_py() == _LAST else doc.as_py(), len(data), len(data) - len(left), len(spans), hashlib.sha256(left).hexdigest()]
-                    out.append(row + ([[list(s) for s in spans], left.decode("utf-8", "ignore")] if texts else []))
+                for doc, body, runs in zip(*(part.column(k) for k in range(3)), strict=True):
+                    data, spans, left = _kept(body.as_py(), runs.values.to_numpy() if runs.is_valid else None, length)
+                    out.append((None if doc.as_py() == _LAST else doc.as_py(), len(data), len(data) - len(left), len(spans), hashlib.sha256(left).hexdigest(), [list(s) for s in spans]))
                 yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in out], t) for k, (_, t) in enumerate(kinds)], names=[c for c, _ in kinds])
 
-    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", spans array<array<long>>, kept_text string" * texts
-    return joined.mapInArrow(run, schema)
+    return joined.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<array<long>>")
+
+
+def cut(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
+    """docs with texts that have lost their repeats, other columns as they are; a null text stays null, and bytes that a
+    span cuts out of a character go with it."""
+    joined = _joined(docs, length, gram, hot)
+    rest = [c for c in docs.columns if c not in ("doc_id", "text")]
+    joined = joined.select("doc_id", "body", "runs", *rest)
+
+    def run(batches):
+        for batch in batches:
+            for lo in range(0, batch.num_rows, 256):
+                part = batch.slice(lo, 256)
+                ids = [None if d == _LAST else d for d in part.column(0).to_pylist()]
+                texts = [_kept(body.as_py(), runs.values.to_numpy() if runs.is_valid else None, length)[2].decode("utf-8", "ignore") if body.is_valid else None for body, runs in zip(part.column(1), part.column(2), strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(texts, pa.string()), *(part.column(k) for k in range(3, part.num_columns))], names=["doc_id", "text", *rest])
+
+    types = dict(docs.dtypes)
+    return joined.mapInArrow(run, ", ".join(["doc_id long", "text string", *(f"`{c}` {types[c]}" for c in rest)])).select(*docs.columns)
