@@ -1,7 +1,7 @@
 """Language-model scoring: stupid backoff, leave-one-out, on n-gram counts of the whole corpus.
 
 Texts are dealt into blocks of a few megabytes. Each block asks for the counts of its distinct n-grams: its sorted
-64-bit hashes and own counts go, by range of hash, to the part of the count table that holds them. A part adds up what
+56-bit hashes and own counts go, by range of hash, to the part of the count table that holds them. A part adds up what
 the blocks bring, which is the table, and answers each with totals in the order in which it asked, so answers carry no
 keys. A block then joins totals to its n-grams and sums each document's logarithms. What moves is proportional to the
 distinct n-grams of blocks; parts follow spark.sql.shuffle.partitions, and a frequent n-gram weighs one entry a block.
@@ -89,7 +89,7 @@ def _grams_of(sizes: np.ndarray, body: bytes, order: int):
     hashes, first = shingles.words(data, np.concatenate([[0], np.cumsum(sizes)]))
     grams = ngrams(hashes, first, order)
     total = mix64(np.zeros(1, np.uint64))  # the key of the empty n-gram, whose count is the corpus's words
-    keys = np.concatenate([total, *(k for k, _ in grams)])
+    keys = np.concatenate([total, *(k for k, _ in grams)]) >> np.uint64(8)
     distinct, inverse, counts = np.unique(keys, return_inverse=True, return_counts=True)
     at = int(inverse[0])
     counts[at] += len(hashes) - 1
@@ -97,19 +97,19 @@ def _grams_of(sizes: np.ndarray, body: bytes, order: int):
 
 
 def _bounds(distinct: np.ndarray, parts: int) -> np.ndarray:
-    edges = np.array([(p << 64) // parts for p in range(1, parts)], np.uint64)
+    edges = np.array([(p << 56) // parts for p in range(1, parts)], np.uint64)
     return np.concatenate([[0], np.searchsorted(distinct, edges), [len(distinct)]])
 
 
 def score(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) -> DataFrame:
     """doc_id, n_tokens, log_score (natural), mean_log_score for each row of docs."""
     n = shuffle_partitions(docs.sparkSession)
-    parts = 2 * n
+    parts = 4 * n
     dealt = blocks(docs).repartition(n, "block")
 
     def ask(batches):
         for batch in batches:
-            for block, sizes, body in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2), strict=True):
+            for block, sizes, body in zip(batch.column(0).to_pylist(), batch.column(2), batch.column(3), strict=True):
                 _, _, distinct, _, counts, _ = _grams_of(sizes.values.to_numpy().astype(np.int64), body.as_py(), order)
                 cut = _bounds(distinct, parts)
                 used = np.flatnonzero(np.diff(cut))
@@ -139,7 +139,8 @@ def score(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) -> Data
         if held:
             yield flush()
 
-    asked = dealt.select("block", "sizes", "body").mapInArrow(ask, "part int, block long, keys binary, counts binary")
+    # all columns, so that the exchange is the one that the join reads
+    asked = dealt.mapInArrow(ask, "part int, block long, keys binary, counts binary")
     answers = asked.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(answer, "block long, part int, totals binary")
     heard = answers.groupBy("block").agg(F.array_sort(F.collect_list(F.struct("part", "totals"))).alias("t")).select("block", F.col("t.totals").alias("totals"))
 
