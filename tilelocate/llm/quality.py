@@ -104,25 +104,30 @@ def references(measured: DataFrame) -> dict[str, tuple[list[float], list[float]]
     return {r["lang"]: (shares([r[f"a{i}"] for i in range(len(CLASSES))]), shares([r[f"b{i}"] for i in range(len(WORDS))])) for r in sorted(rows, key=lambda r: r["lang"])}
 
 
-def js_distance(counts: str, reference: list[float]) -> Column:
-    """Square root of the Jensen-Shannon divergence in bits between an array of counts and shares; null without counts."""
-    total = F.aggregate(F.col(counts), F.lit(0).cast("long"), lambda s, x: s + x)
+def js_distance(counts: str, total: str, reference: list[float]) -> Column:
+    """Square root of the Jensen-Shannon divergence in bits between an array of counts, whose sum is the column total,
+    and shares; null without counts."""
     ref = F.array(*(F.lit(float(x)) for x in reference))
 
     def part(n, q):
-        p = n / total
+        p = n / F.col(total)
         m = (p + q) / 2
         return F.when(p > 0, p * F.log2(p / m)).otherwise(0.0) + F.when(q > 0, q * F.log2(q / m)).otherwise(0.0)
 
-    return F.when(total > 0, F.sqrt(F.greatest(F.lit(0.0), F.aggregate(F.zip_with(F.col(counts), ref, part), F.lit(0.0), lambda s, x: s + x) / 2)))
+    return F.when(F.col(total) > 0, F.sqrt(F.greatest(F.lit(0.0), F.aggregate(F.zip_with(F.col(counts), ref, part), F.lit(0.0), lambda s, x: s + x) / 2)))
 
 
 def judge(docs: DataFrame, max_char: float = MAX_CHAR_DISTANCE, max_word: float = MAX_WORD_DISTANCE) -> DataFrame:
     """doc_id, base counts, base_failed, kept and both distances for each row of docs."""
-    rows = materialize(measures(docs), "quality")
+    total = lambda c: F.aggregate(F.col(c), F.lit(0).cast("long"), lambda s, x: s + x)
+    rows = materialize(measures(docs).withColumns({"classes_total": total("classes"), "common_total": total("common")}), "quality")
     refs = references(rows)
     null = F.lit(None).cast("double")
-    nearest = lambda which, counts: F.least(*(js_distance(counts, r[which]) for r in refs.values())) if len(refs) > 1 else next((js_distance(counts, r[which]) for r in refs.values()), null)
+
+    def nearest(which, counts):
+        each = [js_distance(counts, f"{counts}_total", r[which]) for r in refs.values()]
+        return F.least(*each) if len(each) > 1 else each[0] if each else null
+
     out = rows.withColumn("char_distance", nearest(0, "classes")).withColumn("word_distance", nearest(1, "common"))
     out = out.withColumn("base_failed", (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words")))
     odd_chars = (F.col("n_chars") >= GUARD_CHARS) & (F.coalesce("char_distance", F.lit(0.0)) > max_char)
