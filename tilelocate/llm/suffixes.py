@@ -31,6 +31,7 @@ import xxhash
 import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import mix64, seeded, shuffle_partitions, text_chunks
 from .shingles import _powers
@@ -278,17 +279,16 @@ def repeats_among(rows: list[tuple], length: int = LENGTH, gram: int = GRAM):
 
 def _squeeze(docs: DataFrame) -> DataFrame:
     """docs (doc_id, text, ..) with body, the text compressed by itself for the shuffle, in place of text; null stays."""
-    kinds = [(c, t) for c, t in docs.dtypes if c != "text"]
     at = docs.columns.index("text")
+    rest = [k for k in range(len(docs.columns)) if k != at]
 
     def run(batches):
         press = zstandard.ZstdCompressor(level=1)
         for batch in batches:
             bodies = [press.compress(t.as_py().encode("utf-8", "replace")) if t.is_valid else None for t in batch.column(at)]
-            rest = [batch.column(k) for k in range(batch.num_columns) if k != at]
-            yield pa.RecordBatch.from_arrays([*rest, pa.array(bodies, pa.binary())], names=[*(c for c, _ in kinds), "body"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in rest), pa.array(bodies, pa.binary())], names=[*(batch.schema.names[k] for k in rest), "body"])
 
-    return docs.mapInArrow(run, ", ".join([*(f"`{c}` {t}" for c, t in kinds), "body binary"]))
+    return docs.mapInArrow(run, T.StructType([*(docs.schema[k] for k in rest), T.StructField("body", T.BinaryType())]))
 
 
 def _planes(values: list[int]) -> bytes:
@@ -451,9 +451,9 @@ def dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HO
 def cut(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
     """docs with texts that have lost their repeats, other columns as they are; a null text stays null, and bytes that a
     span cuts out of a character go with it."""
-    joined = _joined(docs, length, gram, hot)
-    rest = [c for c in docs.columns if c not in ("doc_id", "text")]
-    joined = joined.select("doc_id", "body", "runs", *rest)
+    others = [docs[c] for c in docs.columns if c not in ("doc_id", "text")]
+    own = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text"), F.struct(F.lit(0).alias("_"), *others).alias("rest"))
+    joined = _joined(own, length, gram, hot).select("doc_id", "body", "runs", "rest")
 
     def run(batches):
         for batch in batches:
@@ -461,7 +461,7 @@ def cut(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT)
                 part = batch.slice(lo, 256)
                 ids = [None if d == _LAST else d for d in part.column(0).to_pylist()]
                 texts = [_kept(body.as_py(), runs.values.to_numpy() if runs.is_valid else None, length)[2].decode("utf-8", "ignore") if body.is_valid else None for body, runs in zip(part.column(1), part.column(2), strict=True)]
-                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(texts, pa.string()), *(part.column(k) for k in range(3, part.num_columns))], names=["doc_id", "text", *rest])
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(texts, pa.string()), part.column(3)], names=["doc_id", "text", "rest"])
 
-    types = dict(docs.dtypes)
-    return joined.mapInArrow(run, ", ".join(["doc_id long", "text string", *(f"`{c}` {types[c]}" for c in rest)])).select(*docs.columns)
+    out = joined.mapInArrow(run, T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), own.schema["rest"]]))
+    return out.select(*(F.col(c) if c in ("doc_id", "text") else F.col("rest")[c].alias(c) for c in docs.columns))
