@@ -112,9 +112,10 @@ def _(spark, sf):
     return _round(moments.shape_features(carriers.event_regions(spark, sf)), NAMES, 5)
 
 
-@query("q_shape_features_plain", S.with_(PARTS, RAW, CENTRAL, ETA, _invariants()) + f"SELECT region_id, {_rounded(NAMES, 4)} FROM inv")
+@query("q_shape_features_plain", S.with_(PARTS, RAW, CENTRAL, ETA, _invariants()) + "SELECT region_id, " + ", ".join(f"round({n} + 3e-8, 4) + 0.0 AS {n}" for n in NAMES) + " FROM inv")
 def _(spark, sf):
-    return _round(moments.shape_features(carriers.part_regions(spark, sf), scaling="none"), NAMES, 4)
+    f = moments.shape_features(carriers.part_regions(spark, sf), scaling="none")  # values on a lattice: keep off ties
+    return f.select("region_id", *((F.round(F.col(n) + 3e-8, 4) + 0.0).alias(n) for n in NAMES))
 
 
 @query("q_shape_features_log", S.with_(EVENTS, RAW, CENTRAL, ETA, _invariants()) + "SELECT region_id, " + ", ".join(f"round(sign(round({n}, 9)) * log10(1 + abs(round({n}, 9)) * 1e9), 3) + 0.0 AS {n}" for n in NAMES) + " FROM inv")
@@ -127,7 +128,8 @@ def _(spark, sf):
 SHARES = (50, 75, 90, 100)
 RADIUS, WORDS = 10, 16
 _DRAW = S.md5_int("'cell:' || region_id || ':' || x || ':' || y")
-_H = md5_int(F.concat(F.lit("cell:"), F.col("region_id").cast("string"), F.lit(":"), F.col("x").cast("string"), F.lit(":"), F.col("y").cast("string")))
+def cell_draw():
+    return md5_int(F.concat(F.lit("cell:"), F.col("region_id").cast("string"), F.lit(":"), F.col("x").cast("string"), F.lit(":"), F.col("y").cast("string")))
 FIXED = dict(zip(NAMES, (0.02, 0.01, 0.02, 0.005, 0.02, 0.005, 0.01, 0.04, 0.02, 0.01, 0.01, 0.001, 0.001, 0.001), strict=True))
 MIDDLE = dict.fromkeys(NAMES, 0.0) | {"eta20": 0.6, "eta02": 0.8, "i0": 1.4}
 
@@ -158,7 +160,7 @@ def _shape_base():
 
 
 def _thin(spark, sf, share):
-    return carriers.event_regions(spark, sf).where(_H % 100 < share)
+    return carriers.event_regions(spark, sf).where(cell_draw() % 100 < share)
 
 
 def shape_codes(px):
