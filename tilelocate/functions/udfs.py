@@ -6,9 +6,10 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def medoid(ids: pd.Series, vectors: pd.Series) -> int:
     """The id of the vector with the smallest summed squared distance to the group's, ties to the smaller id. By sums,
     so the work is linear in the group: n |v|^2 - 2 v.s + const."""
@@ -17,7 +18,7 @@ def medoid(ids: pd.Series, vectors: pd.Series) -> int:
     return int(min(zip(cost.tolist(), ids.tolist(), strict=True))[1])
 
 
-@F.udtf(returnType="mask int")
+@F.udtf(returnType=T.StructType([T.StructField("mask", T.IntegerType())]))
 class Masks:
     """All words of the given bits with at most radius ones."""
 
@@ -27,7 +28,7 @@ class Masks:
                 yield (m,)
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def hamming(a: pd.Series, b: pd.Series) -> pd.Series:
     """Differing bits of two codes given as arrays of 16-bit chunks."""
     if not len(a):

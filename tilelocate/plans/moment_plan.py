@@ -128,8 +128,12 @@ def _(spark, sf):
 SHARES = (50, 75, 90, 100)
 RADIUS, WORDS = 10, 16
 _DRAW = S.md5_int("'cell:' || region_id || ':' || x || ':' || y")
+
+
 def cell_draw():
     return md5_int(F.concat(F.lit("cell:"), F.col("region_id").cast("string"), F.lit(":"), F.col("x").cast("string"), F.lit(":"), F.col("y").cast("string")))
+
+
 FIXED = dict(zip(NAMES, (0.02, 0.01, 0.02, 0.005, 0.02, 0.005, 0.01, 0.04, 0.02, 0.01, 0.01, 0.001, 0.001, 0.001), strict=True))
 MIDDLE = dict.fromkeys(NAMES, 0.0) | {"eta20": 0.6, "eta02": 0.8, "i0": 1.4}
 
