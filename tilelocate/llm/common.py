@@ -41,7 +41,7 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
 
-def text_chunks(batch: pa.RecordBatch, column: str = "text", max_bytes: int = 2_000_000) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
+def text_chunks(batch: pa.RecordBatch, column: str = "text", max_bytes: int = 1_000_000) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
     """Slices of a batch of about max_bytes of text (one row at least): the slice, its bytes, its n+1 offsets.
 
     A null text counts as empty."""

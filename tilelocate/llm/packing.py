@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from .common import materialize, shuffle_partitions
 
 #: Words whose ids a worker keeps; beyond it the memo starts anew.
-MEMO_WORDS = 500_000
+MEMO_WORDS = 300_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
