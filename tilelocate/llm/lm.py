@@ -26,7 +26,7 @@ from . import shingles
 from .common import mix64, seeded, shuffle_partitions, text_chunks
 
 ORDER, BACKOFF = 3, 0.4
-BLOCK_BYTES = 6 << 20
+BLOCK_BYTES = 3 << 20
 
 
 def ngrams(hashes: np.ndarray, first: np.ndarray, order: int) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -171,4 +171,5 @@ def score(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) -> Data
                 mean = np.divide(sums, words, out=np.zeros(len(words)), where=words > 0)
                 yield pa.RecordBatch.from_arrays([ids.values, pa.array(words.astype(np.int64)), pa.array(sums), pa.array(mean, mask=words == 0)], names=["doc_id", "n_tokens", "log_score", "mean_log_score"])
 
-    return dealt.join(heard, "block").select("ids", "sizes", "body", "totals").mapInArrow(rate, "doc_id long, n_tokens long, log_score double, mean_log_score double")
+    # a left join, which filters nothing: the other use of the exchange is the same
+    return dealt.join(heard, "block", "left").select("ids", "sizes", "body", "totals").mapInArrow(rate, "doc_id long, n_tokens long, log_score double, mean_log_score double")
