@@ -9,8 +9,8 @@ from pyspark.sql import DataFrame
 
 def stable_regions(img: np.ndarray, delta: int = 8, min_area: int = 12, max_area: float = 0.25, max_variation: float = 0.5, polarity: str = "both") -> list[np.ndarray]:
     """Flat pixel indices of each region. Pixels are added from dark to bright (and the other way); components are
-    joined 4-connected, and a component is kept where its growth over 2 delta grey levels, relative to its area, is a
-    local minimum along its branch and at most max_variation. Adding a constant to all pixels changes nothing."""
+    joined 4-connected, and a component is kept where its growth over the next delta grey levels, relative to its area,
+    is a local minimum along its branch and at most max_variation. Adding a constant to all pixels changes nothing."""
     out = []
     for bright in {"dark": (False,), "bright": (True,), "both": (False, True)}[polarity]:
         out += _one_way(255 - img if bright else img, delta, min_area, max_area * img.size, max_variation)
@@ -82,10 +82,7 @@ def _one_way(img: np.ndarray, delta: int, min_area: int, max_area: float, max_va
         hi = i
         while over[hi] >= 0 and level[over[hi]] <= level[i] + delta:
             hi = over[hi]
-        lo = i
-        while lo in largest and level[lo] > level[i] - delta:
-            lo = largest[lo]
-        variation[i] = (area[hi] - (area[lo] if lo != i else 0)) / area[i]
+        variation[i] = (area[hi] - area[i]) / area[i]
     out = []
     for i in real:
         if not (min_area <= area[i] <= max_area) or variation[i] > max_variation:
