@@ -45,3 +45,31 @@ def test_decisions_travel_along_redirects(spark):
     assert got == {1: "block", 2: "block", 3: "block", 4: "allow", 5: "allow", 6: "block", 7: "allow"}
     more = spark.createDataFrame([("http://alone.test/", "http://a.example.com/en/1")], "a string, b string")
     assert {r["page_id"]: r["verdict"] for r in urls.judge(spark.createDataFrame(pages, "page_id long, url string, html string"), edges=more).collect()}[7] == "block"
+
+
+def test_oracles(spark, sf):
+    import duckdb
+
+    for name, sql in queries.ORACLES.items():
+        c = duckdb.connect()
+        for t in ("documents", "pages"):
+            c.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+        found = c.execute(sql)
+        names = [d[0] for d in found.description]
+        df = queries.QUERIES[name](spark, sf)
+        assert sorted(names) == sorted(df.columns), name
+        text = lambda v: "%.9g" % (v + 0.0) if isinstance(v, float) else str(v)
+        assert sorted(tuple(map(text, r)) for r in found.fetchall()) == sorted(tuple(text(r[n]) for n in names) for r in df.collect()), name
+
+
+def test_oracle_follows_redirects(spark):
+    import duckdb
+
+    c = duckdb.connect()
+    link = lambda u: f'<link href="{u}" rel="canonical">'
+    rows = [(1, "http://a.example.com/en/1", ""), (2, "http://alias.test/x", link("http://a.example.com/en/1")), (3, "http://further.test/y", '<meta http-equiv="refresh" content="0; url=http://alias.test/x">'), (4, None, None)]
+    c.execute("CREATE TABLE pages (page_id BIGINT, url VARCHAR, html VARCHAR)")
+    c.executemany("INSERT INTO pages VALUES (?, ?, ?)", rows)
+    want = {r[0]: r[4] for r in c.execute("SELECT page_id, host, path, rule, verdict FROM (" + queries.ORACLES["op8_url_filters"] + ")").fetchall()}
+    got = {r["page_id"]: r["verdict"] for r in urls.judge(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert want == got == {1: "block", 2: "block", 3: "block", 4: "allow"}

@@ -132,4 +132,4 @@ def judge(docs: DataFrame, max_char: float = MAX_CHAR_DISTANCE, max_word: float
     out = out.withColumn("base_failed", (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words")))
     odd_chars = (F.col("n_chars") >= GUARD_CHARS) & (F.coalesce("char_distance", F.lit(0.0)) > max_char)
     odd_words = (F.col("n_words") >= GUARD_WORDS) & (F.coalesce("word_distance", F.lit(0.0 if not refs else 1.0)) > max_word)
-    return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & ~odd_chars & ~odd_words).alias("kept"), "char_distance", "word_distance", "n_chars", "lang")
+    return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & ~odd_chars & ~odd_words).alias("kept"), F.round("char_distance", 6).alias("char_distance"), F.round("word_distance", 6).alias("word_distance"), "n_chars", "lang")

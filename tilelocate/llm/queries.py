@@ -6,7 +6,7 @@ from tilelocate import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, fingerprints, language, lm, neardup, packing, quality, secrets, suffixes, urls
+from . import bpe, fingerprints, language, lm, neardup, oracles, packing, quality, secrets, suffixes, urls
 from .common import table
 
 
@@ -23,7 +23,8 @@ def op3_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lm.score(table(spark, sf_dir, "documents"))
+    scored = lm.score(table(spark, sf_dir, "documents"))
+    return scored.select("doc_id", "n_tokens", F.round("log_score", 6).alias("log_score"), F.round("mean_log_score", 6).alias("mean_log_score"))
 
 
 def op5_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -55,4 +56,11 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {f.__name__: f for f in (op1_document_fingerprints, op2_secret_scans, op3_suffix_array_dedup, op4_lm_scoring, op5_minhash_near_dedup, op6_language_id, op7_quality_rules, op8_url_filters, op9_byte_bpe, op10_best_fit_packing)}
 
-ORACLES: dict[str, str] = {}
+#: Fingerprints, forests, models trained here and the tokenizers are beyond SQL; tests hold those against brute force.
+ORACLES = {
+    "op3_suffix_array_dedup": oracles.OP3,
+    "op4_lm_scoring": oracles.OP4,
+    "op5_minhash_near_dedup": oracles.OP5,
+    "op7_quality_rules": oracles.OP7,
+    "op8_url_filters": oracles.OP8,
+}
