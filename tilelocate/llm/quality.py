@@ -1,7 +1,9 @@
 """Quality rules: base counts and distribution divergence, in DataFrame operations only.
 
-A document's histograms of character classes and of common words are compared with each language's reference, the sum
-over all documents labelled with it, by Jensen-Shannon distance (base 2, 0 to 1). The nearest language counts. The
+A document's histograms of character classes, of symbols against all else, and of common words are compared with each
+language's reference by Jensen-Shannon distance (base 2, 0 to 1); the nearest language counts. A reference is the sum
+over all documents labelled with the language that the base rules pass and that have at most one symbol in a hundred
+characters. The
 distances decide only above minimum lengths. One pass over the texts makes a row of counts for each document; one
 shuffle carries those, not the texts.
 
@@ -22,7 +24,8 @@ MIN_WORDS = 20
 MAX_REPEAT_PERCENT = 30
 #: Below these the distances don't decide.
 GUARD_CHARS, GUARD_WORDS = 200, 40
-MAX_CHAR_DISTANCE, MAX_WORD_DISTANCE = 0.25, 0.80
+MAX_CHAR_DISTANCE, MAX_SYMBOL_DISTANCE, MAX_WORD_DISTANCE = 0.32, 0.15, 0.80
+MAX_SYMBOL_PERCENT = 1  # in texts that references are made of
 MAX_LANGUAGES = 500
 #: Frequent function words of four languages.
 COMMON = (
@@ -91,17 +94,26 @@ def measures(docs: DataFrame) -> DataFrame:
     return counts.select("doc_id", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_chars", classes.alias("classes"), F.array(*(F.col(f"_c{i}") for i in range(len(WORDS)))).alias("common"))
 
 
-def references(measured: DataFrame) -> dict[str, tuple[list[float], list[float]]]:
-    """Shares of classes and of common words for each language: a row for each language comes to the driver."""
+def base_failed() -> Column:
+    return (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
+
+
+def references(measured: DataFrame) -> dict[str, tuple[list[float], list[float], list[float]]]:
+    """Shares of classes, of common words and of symbols for each language, of which a row comes to the driver."""
     sums = [F.sum(F.col("classes")[i]).alias(f"a{i}") for i in range(len(CLASSES))] + [F.sum(F.col("common")[i]).alias(f"b{i}") for i in range(len(WORDS))]
-    rows = measured.where("lang is not null").groupBy("lang").agg(*sums).limit(MAX_LANGUAGES + 1).collect()
+    rows = measured.where(F.col("lang").isNotNull() & ~base_failed() & (100 * F.col("n_symbols") <= MAX_SYMBOL_PERCENT * F.col("n_chars"))).groupBy("lang").agg(*sums).limit(MAX_LANGUAGES + 1).collect()
     if len(rows) > MAX_LANGUAGES:
         raise ValueError(f"more than {MAX_LANGUAGES} languages")
 
     def shares(v):
         return [x / max(sum(v), 1) for x in v]
 
-    return {r["lang"]: (shares([r[f"a{i}"] for i in range(len(CLASSES))]), shares([r[f"b{i}"] for i in range(len(WORDS))])) for r in sorted(rows, key=lambda r: r["lang"])}
+    out = {}
+    for r in sorted(rows, key=lambda r: r["lang"]):
+        classes = [r[f"a{i}"] for i in range(len(CLASSES))]
+        symbols = classes[CLASSES.index("symbol")]
+        out[r["lang"]] = (shares(classes), shares([r[f"b{i}"] for i in range(len(WORDS))]), shares([symbols, sum(classes) - symbols]))
+    return out
 
 
 def js_distance(counts: str, total: str, reference: list[float]) -> Column:
@@ -117,10 +129,12 @@ def js_distance(counts: str, total: str, reference: list[float]) -> Column:
     return F.when(F.col(total) > 0, F.sqrt(F.greatest(F.lit(0.0), F.aggregate(F.zip_with(F.col(counts), ref, part), F.lit(0.0), lambda s, x: s + x) / 2)))
 
 
-def judge(docs: DataFrame, max_char: float = MAX_CHAR_DISTANCE, max_word: float = MAX_WORD_DISTANCE) -> DataFrame:
-    """doc_id, base counts, base_failed, kept and both distances for each row of docs."""
+def judge(docs: DataFrame, max_char: float = MAX_CHAR_DISTANCE, max_symbol: float = MAX_SYMBOL_DISTANCE, max_word: float = MAX_WORD_DISTANCE) -> DataFrame:
+    """doc_id, base counts, base_failed, kept and the distances for each row of docs."""
     total = lambda c: F.aggregate(F.col(c), F.lit(0).cast("long"), lambda s, x: s + x)
-    rows = materialize(measures(docs).withColumns({"classes_total": total("classes"), "common_total": total("common")}), "quality")
+    measured = measures(docs).withColumns({"classes_total": total("classes"), "common_total": total("common")})
+    measured = measured.withColumn("symbols", F.array("n_symbols", F.col("classes_total") - F.col("n_symbols"))).withColumn("symbols_total", F.col("classes_total"))
+    rows = materialize(measured, "quality")
     refs = references(rows)
     null = F.lit(None).cast("double")
 
@@ -128,8 +142,9 @@ def judge(docs: DataFrame, max_char: float = MAX_CHAR_DISTANCE, max_word: float
         each = [js_distance(counts, f"{counts}_total", r[which]) for r in refs.values()]
         return F.least(*each) if len(each) > 1 else each[0] if each else null
 
-    out = rows.withColumn("char_distance", nearest(0, "classes")).withColumn("word_distance", nearest(1, "common"))
-    out = out.withColumn("base_failed", (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words")))
-    odd_chars = (F.col("n_chars") >= GUARD_CHARS) & (F.coalesce("char_distance", F.lit(0.0)) > max_char)
+    out = rows.withColumn("char_distance", nearest(0, "classes")).withColumn("symbol_distance", nearest(2, "symbols")).withColumn("word_distance", nearest(1, "common"))
+    out = out.withColumn("base_failed", base_failed())
+    over = lambda c, most: F.coalesce(c, F.lit(0.0)) > most
+    odd_chars = (F.col("n_chars") >= GUARD_CHARS) & (over("char_distance", max_char) | over("symbol_distance", max_symbol))
     odd_words = (F.col("n_words") >= GUARD_WORDS) & (F.coalesce("word_distance", F.lit(0.0 if not refs else 1.0)) > max_word)
-    return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & ~odd_chars & ~odd_words).alias("kept"), F.round("char_distance", 6).alias("char_distance"), F.round("word_distance", 6).alias("word_distance"), "n_chars", "lang")
+    return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & ~odd_chars & ~odd_words).alias("kept"), F.round("char_distance", 6).alias("char_distance"), F.round("symbol_distance", 6).alias("symbol_distance"), F.round("word_distance", 6).alias("word_distance"), "n_chars", "lang")
