@@ -277,6 +277,17 @@ def repeats_among(rows: list[tuple], length: int = LENGTH, gram: int = GRAM):
             yield from _shared(rows, reps, length)
 
 
+def merged(runs: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
+    """Runs (doc, first, windows) that touch or overlap as one, of at most 255 windows."""
+    out: list[tuple[int, int, int]] = []
+    for doc, first, n in sorted(runs):
+        if out and out[-1][0] == doc and first <= out[-1][1] + out[-1][2] and first + n - out[-1][1] <= 255:
+            out[-1] = (doc, out[-1][1], max(out[-1][2], first + n - out[-1][1]))
+        else:
+            out.append((doc, first, n))
+    return out
+
+
 def _squeeze(docs: DataFrame) -> DataFrame:
     """docs (doc_id, text, ..) with body, the text compressed by itself for the shuffle, in place of text; null stays."""
     at = docs.columns.index("text")
@@ -338,8 +349,8 @@ def _fetch(grouped: DataFrame, length: int, gram: int, parts: int) -> DataFrame:
         by: dict[int, list] = {}
         for i in least.values():
             by.setdefault(xxhash.xxh3_64_intdigest(keys[i]) % parts, []).append(rows[i])
-        for k, i in enumerate(gone):
-            by.setdefault(k % parts, []).append((*rows[i][:4], None))
+        for k, run in enumerate(merged([rows[i][:3] for i in gone])):
+            by.setdefault(k % parts, []).append((*run, 0, None))
         return pa.RecordBatch.from_arrays([pa.array(list(by), pa.int32()), pa.array([pack_rows(r, length) for r in by.values()], pa.binary())], names=["part", "block"])
 
     def run(batches):
@@ -387,7 +398,7 @@ def repeated_runs(docs: DataFrame, bodies: DataFrame, length: int = LENGTH, gram
         def flush():
             out.extend(repeats_among(rows, length, gram) if rows else ())
             rows.clear()
-            doc, first, n = zip(*out, strict=True) if out else ((), (), ())
+            doc, first, n = zip(*merged(out), strict=True) if out else ((), (), ())
             out.clear()
             return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array([f << 8 | k for f, k in zip(first, n, strict=True)], pa.int64())], names=["doc_id", "run"])
 
