@@ -132,7 +132,7 @@ def _meet(members: DataFrame, matches: int, similarity: int) -> DataFrame:
 
     def run(batches):
         key, rows = None, []
-        for batch in batches:
+        for batch in (part for whole in batches for part in (whole.slice(lo, 256) for lo in range(0, whole.num_rows, 256))):
             got = batch.to_pydict()
             found = []
             for at in zip(got["family"], got["x"], got["y"], got["rep"], got["part"], got["comp"], got["sig"], got["members"], strict=True):
