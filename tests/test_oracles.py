@@ -63,4 +63,4 @@ def test_search_plans_have_no_product(spark, sf):
 
 def test_scans_are_pruned(spark, sf):
     plan = QUERIES["q_reference_quality_filter"](spark, sf)._jdf.queryExecution().executedPlan().toString()
-    assert "PushedFilters: [In(lang" in plan and "text" not in plan.split("ReadSchema")[1].split(">")[0]
+    assert "PushedFilters: [EqualNullSafe(quality,1)" in plan and "text:string" not in plan
