@@ -141,7 +141,7 @@ def score(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) -> Data
 
     # all columns, so that the exchange is the one that the join reads
     asked = dealt.mapInArrow(ask, "part int, block long, keys binary, counts binary")
-    answers = asked.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(answer, "block long, part int, totals binary")
+    answers = asked.repartition("part").sortWithinPartitions("part").mapInArrow(answer, "block long, part int, totals binary")
     heard = answers.groupBy("block").agg(F.array_sort(F.collect_list(F.struct("part", "totals"))).alias("t")).select("block", F.col("t.totals").alias("totals"))
 
     def rate(batches):

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import shingles
-from .common import materialize, mix64, seeded, shuffle_partitions, text_chunks
+from .common import materialize, mix64, seeded, text_chunks
 from .components import components
 
 COORDINATES, MATCHES = 32, 12
@@ -144,8 +144,7 @@ def _meet(members: DataFrame, matches: int, similarity: int) -> DataFrame:
         found = list(_links(rows, matches, similarity)) if len(rows) > 1 else []
         yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in found], pa.int64()), pa.array([b for _, b in found], pa.int64())], names=["a", "b"])
 
-    n = 4 * shuffle_partitions(members.sparkSession)
-    dealt = members.select("family", "x", "y", "rep", "part", "comp", "sig", "members").repartition(n, "family", "x", "y").sortWithinPartitions("family", "x", "y", F.desc("part"))
+    dealt = members.select("family", "x", "y", "rep", "part", "comp", "sig", "members").repartition("family", "x", "y").sortWithinPartitions("family", "x", "y", F.desc("part"))
     return dealt.mapInArrow(run, "a long, b long")
 
 

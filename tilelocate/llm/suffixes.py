@@ -411,7 +411,7 @@ def repeated_runs(docs: DataFrame, bodies: DataFrame, length: int = LENGTH, gram
                     (rows if row[4] is not None else out).append(row if row[4] is not None else row[:3])
         yield flush()
 
-    return contexts.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(run, "doc_id long, run long")
+    return contexts.repartition("part").sortWithinPartitions("part").mapInArrow(run, "doc_id long, run long")
 
 
 def cover(first: np.ndarray, n: np.ndarray, length: int = LENGTH) -> list[tuple[int, int]]:
