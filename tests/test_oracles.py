@@ -6,7 +6,7 @@ from tilelocate.plans.oracles import ORACLES
 from tilelocate.plans.queries import QUERIES
 from tilelocate.plans.relational_plan import TABLES
 
-SLOW = {"q_w3_shape_p", "q_w7_shape_p", "q_w8_cost_p", "q_w13_noise", "q_w5_acc_f", "q_within_std", "q_w6_cost_f", "q_r_experiment", "q_mih_progressive", "q_w14_k", "q_scaling_lag", "q_w5_acc_t"}
+SLOW = {"q_w13_noise", "q_w5_acc_f", "q_within_std", "q_w6_cost_f", "q_r_experiment", "q_mih_progressive", "q_w14_k", "q_scaling_lag", "q_w5_acc_t"}
 
 
 def norm(v):

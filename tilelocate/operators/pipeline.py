@@ -38,7 +38,8 @@ def features(tiles: DataFrame, kind: str, **options) -> DataFrame:
         found = keypoint.extract(tiles, **options)
         return found.select("feature_id", "tile_id", F.transform("vec", lambda x: F.floor(x * 1000 + 0.5).cast("long")).alias("qvec"))
     px = materialize(region.extract(tiles, **options), "regions")
-    shape = moments.as_vector(moments.shape_features(px, scaling="log"))
+    # written out: filters pushed through the nested polynomials would repeat them many times over
+    shape = materialize(moments.as_vector(moments.shape_features(px, scaling="log")), "shapes")
     return shape.select(F.col("region_id").alias("feature_id"), F.expr("region_id div 10000").alias("tile_id"), "qvec")
 
 

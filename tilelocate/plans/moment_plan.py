@@ -139,9 +139,10 @@ MIDDLE = dict.fromkeys(NAMES, 0.0) | {"eta20": 0.6, "eta02": 0.8, "i0": 1.4}
 
 
 def scaled(px):
-    """Fourteen values in whole numbers: fixed middles and scales, the same for reference and query."""
+    """Fourteen values in whole numbers: fixed middles and scales, the same for reference and query. Written out, since
+    filters pushed through the nested polynomials would repeat them many times over."""
     f = moments.shape_features(px, scaling="none")
-    return f.select(F.col("region_id").alias("feature_id"), F.col("region_id").alias("tile_id"), F.array(*(F.floor((F.round(n, 8) - MIDDLE[n]) / FIXED[n] * 100 + 0.5).cast("long") for n in NAMES)).alias("qvec"))
+    return materialize(f.select(F.col("region_id").alias("feature_id"), F.col("region_id").alias("tile_id"), F.array(*(F.floor((F.round(n, 8) - MIDDLE[n]) / FIXED[n] * 100 + 0.5).cast("long") for n in NAMES)).alias("qvec")), "shapes")
 
 
 def _scaled_sql(source, name):
@@ -172,8 +173,8 @@ def shape_codes(px):
 
 
 def shape_model(spark, sf):
-    """Reference features, written once, and the vocabulary trained on them."""
-    ref = materialize(scaled(carriers.event_regions(spark, sf)), "shapes")
+    """Reference features and the vocabulary trained on them."""
+    ref = scaled(carriers.event_regions(spark, sf))
     return ref, vocab.train_int(ref, WORDS)
 
 
