@@ -7,7 +7,7 @@ Only suffixes at anchors are sorted. A window of LENGTH bytes has LENGTH - GRAM
 hash, the leftmost of equals, is its anchor, so equal windows have equal anchors at equal places, and about one
 position in 35 is an anchor of a run of neighbouring windows.
 
-1. ``anchors``: each text's runs, with the hash of the anchor's gram; one shuffle counts grams, single ones go.
+1. ``anchors``: each text's runs, with the hash of the anchor's gram; grams are counted, single ones go.
 2. The others' contexts (all bytes of a run's windows) are fetched and dealt by gram, in compressed blocks. Where more
    than ``HOT`` rows share a gram, single windows are dealt by their own hash instead, and equal rows of one batch
    collapse before they are sent, so a passage that a third of all documents share arrives in one task a few times.
@@ -29,7 +29,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 import zstandard
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -387,7 +387,9 @@ def _fetch(grouped: DataFrame, length: int, gram: int, parts: int) -> DataFrame:
 def repeated_runs(docs: DataFrame, bodies: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
     """(doc_id, run): windows first .. first+n-1 of the document also start earlier; run packs first * 256 + n. docs:
     doc_id, text without nulls in doc_id; bodies: the same compressed."""
-    found = anchors(docs, length, gram).withColumn("c", F.count("*").over(Window.partitionBy("gram"))).where("c > 1")
+    # counts are summed before they meet and joined back, so that Spark can split a gram that very many runs share
+    found = anchors(docs, length, gram)
+    found = found.join(found.groupBy("gram").agg(F.count("*").alias("c")).where("c > 1"), "gram")
     lists = found.groupBy("doc_id").agg(F.collect_list(F.col("code") * 2 + (F.col("c") > hot).cast("long")).alias("codes"))
     parts = 2 * shuffle_partitions(bodies.sparkSession)
     contexts = _fetch(bodies.join(lists, "doc_id", "left").select("doc_id", "body", "codes"), length, gram, parts)
