@@ -69,8 +69,8 @@ def normalized_moments(mu: DataFrame, key: str = "region_id") -> DataFrame:
 
 
 def rotation_invariants(eta: DataFrame, key: str = "region_id", variant: str = "invariant", abs_skew: bool = False) -> DataFrame:
-    """Keeps the moments and adds i0 .. i6. as_printed: the fifth with the coefficients of the printed table, which is
-    not invariant; abs_skew: the last one's sign, which mirroring flips, is dropped."""
+    """Keeps the moments and adds i0 .. i6. as_printed: the fifth with other coefficients, which is not invariant under
+    a turn; abs_skew: the last one's sign, which mirroring flips, is dropped."""
     d = eta.withColumns({"_a": F.col("eta30") + F.col("eta12"), "_b": F.col("eta21") + F.col("eta03"), "_c": F.col("eta30") - 3 * F.col("eta12"), "_d": 3 * F.col("eta21") - F.col("eta03"), "_p": F.col("eta20") - F.col("eta02"), "_q": F.col("eta11")})
     a, b, c, e, p, q = (F.col(k) for k in ("_a", "_b", "_c", "_d", "_p", "_q"))
     a2, b2 = a * a, b * b
