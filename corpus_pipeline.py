@@ -20,17 +20,26 @@ def _columns(df: DataFrame) -> DataFrame:
     return df.select(*COLUMNS)
 
 
+def _keyed(docs: DataFrame, name: str) -> DataFrame:
+    """docs with a key for each row, written once so that every reader sees the same keys; ids may be null or repeat."""
+    return materialize(_columns(docs).withColumn("_row", F.monotonically_increasing_id()), name)
+
+
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality rules keep."""
-    verdict = quality.judge(_columns(docs))
-    rejected = verdict.where("not kept").select(F.col("doc_id").alias("_id")).distinct()
-    return _columns(docs.join(rejected, docs["doc_id"].eqNullSafe(rejected["_id"]), "left_anti"))
+    """Rows that the quality rules keep."""
+    rows = _keyed(docs, "quality-rows")
+    verdict = quality.judge(rows.select(F.col("_row").alias("doc_id"), "text", "lang"))
+    rejected = verdict.where("not kept").select(F.col("doc_id").alias("_row"))
+    return _columns(rows.join(rejected, "_row", "left_anti"))
 
 
 def minhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies, the one with the smallest id."""
-    gone = neardup.classify(docs).where("not kept").select("doc_id").distinct()
-    return _columns(docs.join(gone, "doc_id", "left_anti"))
+    """One row of each group of near copies: the one with the smallest id (null comes last), of those the first."""
+    rows = _keyed(docs, "near-rows")
+    groups = neardup.classify(rows.select(F.col("_row").alias("doc_id"), "text")).select(F.col("doc_id").alias("_row"), "component_id")
+    ids = rows.select("_row", F.col("doc_id").alias("id"))
+    first = ids.join(groups, "_row").groupBy("component_id").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "_row")).alias("m"))
+    return _columns(rows.join(first.select("m._row"), "_row", "left_semi"))
 
 
 def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
