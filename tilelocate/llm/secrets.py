@@ -23,9 +23,9 @@ _KEYWORD = r"(?:password|passwd|pwd|secret|token|api[_\-]?key|access[_\-]?key|au
 _ASSIGNED = rf"(?i:\b{_KEYWORD}[\"']?\s{{0,3}}[:=]\s{{0,3}}[\"']?)"
 _CHARS = r"[A-Za-z0-9+/_\-]"
 PATTERN = (
-    rf"({_ASSIGNED})([^\s\"'<>]{{8,256}})"
+    rf"({_ASSIGNED})([^\s\"'<>]{{8,}})"
     r"|(-----BEGIN [A-Z ]{0,20}PRIVATE KEY-----|\beyJ[\w\-]{10,}\.[\w\-]{10,}\.[\w\-]*"
-    rf"|(?<!{_CHARS})(?={_CHARS}{{0,64}}[0-9]){_CHARS}{{16,}}={{0,2}})"
+    rf"|(?<!{_CHARS})(?=[A-Za-z+/_\-]*+[0-9]){_CHARS}{{16,}}={{0,2}})"
 )
 FEATURES = ("length", "transitions", "digits", "distinct", "hex", "dictionary", "path", "address", "keyword", "assigned", "quoted", "benign")
 _DICTIONARY = r"(?i)(?:the|and|for|with|from|page|image|file|test|user|name|data|index|main|home|news|tion|ing|able|content|default|version|example|select|update)"
