@@ -1,9 +1,11 @@
 """Secret scans: candidate strings and a random forest that takes out false positives, in DataFrame operations only.
 
-Candidates: values assigned to a word such as token, strings of known shapes, and long strings that mix letters and
-digits. Features: length, character transitions, share of digits and of distinct characters, dictionary coverage, path
-and address shapes, neighbouring words. The forest is Spark ML's, fitted on labelled findings; ``labelled_findings``
-makes a fixed set of ``TRAINING_ROWS`` by rule, ``fit`` takes any other. Only texts with a digit, = or : are searched.
+Candidates: values of 8 characters or more assigned to a name with a word such as token in it, strings of known shapes,
+and long strings that mix letters and digits, each as long as it runs. A word inside an ordinary one (author, secretary,
+tokenizer) is none. Features: length, character transitions, share of digits and of distinct characters, dictionary
+coverage, path and address shapes, neighbouring words. The forest is Spark ML's, fitted on labelled findings;
+``labelled_findings`` makes a fixed set of ``TRAINING_ROWS`` by rule, ``fit`` takes any other. Only texts with a digit,
+=, :, the head of a private key or of a web token are searched: no others have a candidate.
 
 Null or empty text: no findings. Rows that repeat each give their findings. A finding's start counts code points from
 0. Only doc_id and text are read.
@@ -20,8 +22,11 @@ from pyspark.sql import functions as F
 TRAINING_ROWS = 4000
 CONTEXT = 48
 _KEYWORD = r"(?:password|passwd|pwd|secret|token|api[_\-]?key|access[_\-]?key|auth)"
-_ASSIGNED = rf"(?i:\b{_KEYWORD}[\"']?\s{{0,3}}[:=]\s{{0,3}}[\"']?)"
+_ORDINARY = r"(?:author(?!i[sz])|authentic(?!at)|secret(?:ar[yi]|ion|ly|ive)|tokeni[sz](?:e|ing|ation))"
 _CHARS = r"[A-Za-z0-9+/_\-]"
+_IS = r"[\"']?\s{0,3}[:=]"
+#: A name with a keyword anywhere in its last part after / or +. That the run ends in an assignment is seen first, once a run.
+_ASSIGNED = rf"(?i:(?<!{_CHARS})(?={_CHARS}*+{_IS})(?:(?>{_CHARS}*[/+]))?+[\w\-]*?(?!{_ORDINARY}){_KEYWORD}[\w\-]*+{_IS}\s{{0,3}}[\"']?)"
 PATTERN = (
     rf"({_ASSIGNED})([^\s\"'<>]{{8,}})"
     r"|(-----BEGIN [A-Z ]{0,20}PRIVATE KEY-----|\beyJ[\w\-]{10,}\.[\w\-]{10,}\.[\w\-]*"
@@ -34,7 +39,7 @@ _DICTIONARY = r"(?i)(?:the|and|for|with|from|page|image|file|test|user|name|data
 def candidates(docs: DataFrame) -> DataFrame:
     """doc_id, start, candidate, before, after: one row for each candidate with up to CONTEXT characters around it."""
     text = F.translate(F.coalesce("text", F.lit("")), "\x01\x02", "  ")
-    df = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text")).where(F.col("text").rlike("[0-9=:]"))
+    df = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text")).where(F.col("text").rlike("[0-9=:]|-----BEGIN |eyJ"))
     marked = F.regexp_replace("text", F.lit(PATTERN), F.lit("$1\x01$2$3\x02"))
     df = df.select("doc_id", marked.alias("m")).where(F.contains("m", F.lit("\x01"))).withColumn("_row", F.monotonically_increasing_id())
     part = F.col("p")
