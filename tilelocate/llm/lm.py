@@ -1,17 +1,25 @@
-"""Language-model scoring: stupid backoff, leave-one-out, on n-gram counts of the whole corpus.
+"""Language-model scoring: stupid backoff, leave-one-out, on n-gram count tables of the whole corpus.
 
-Texts are dealt into blocks of a few megabytes. Each block asks for the counts of its distinct n-grams: its sorted
-56-bit hashes and own counts go, by range of hash, to the part of the count table that holds them. A part adds up what
-the blocks bring, which is the table, and answers each with totals in the order in which it asked, so answers carry no
-keys. A block then joins totals to its n-grams and sums each document's logarithms. What moves is proportional to the
-distinct n-grams of blocks; parts follow spark.sql.shuffle.partitions, and a frequent n-gram weighs one entry a block.
+Three relations, each partitioned by hash and carried in packed rows:
+
+* ``blocks``: documents in batches of about ``BLOCK_BYTES`` of text.
+* ``exploded``: the n-grams of orders 1 to ``ORDER`` of each block, summed within it, as rows (part, block, grams,
+  counts). ``part`` is a range of the 64-bit hash; a row holds all of a block's n-grams in that range.
+* the count table: for each part its distinct n-grams with the sums over all blocks (``count_table`` gives it as plain
+  rows). It is joined to the exploded n-grams of the part, gram by gram; the totals go back to their blocks.
+
+A block then has the count of every n-gram and sums the logarithms of each document. What moves is proportional to the
+distinct n-grams of blocks, so an n-gram that a third of all rows hold weighs one entry a block. Parts and tasks follow
+the bytes of text, so that a part stays at a few million n-grams. Plain rows would move about 40 bytes an n-gram and
+order, some thirty times the input.
 
 Score of a word: count of the n-gram / count of its context, of the longest order (3 at most) that the rest of the
 corpus has seen, times ``BACKOFF`` for each order given up; the document's own counts are taken off first. A word
-that no other document has counts as a half. Words are those of ``shingles.words``.
+that no other document has counts as a half. Words are those of ``shingles.words``. Two n-grams share a 64-bit key
+with a chance of about n / 2^64, where n is the number of distinct ones.
 
-Null, empty or blank text: n_tokens 0, log_score 0, mean_log_score null. Rows that repeat are other documents. Only
-doc_id and text are read.
+Null, empty or blank text: n_tokens 0, log_score 0, mean_log_score null. Rows that repeat are other documents. A text
+beyond BLOCK_BYTES is a block of its own. Only doc_id and text are read.
 """
 
 from __future__ import annotations
@@ -26,7 +34,10 @@ from . import shingles
 from .common import mix64, seeded, shuffle_partitions, text_chunks
 
 ORDER, BACKOFF = 3, 0.4
-BLOCK_BYTES = 3 << 20
+BLOCK_BYTES = 8 << 20
+#: Bytes of text to a part of the count table, and to a task.
+PART_BYTES, TASK_BYTES = 4 << 20, 32 << 20
+_CELL = "part int, block long, grams binary, counts binary"
 
 
 def ngrams(hashes: np.ndarray, first: np.ndarray, order: int) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -42,6 +53,10 @@ def ngrams(hashes: np.ndarray, first: np.ndarray, order: int) -> list[tuple[np.n
     return out
 
 
+#: The key of the empty n-gram, whose count is the corpus's words.
+EMPTY = mix64(np.zeros(1, np.uint64))
+
+
 def _pack(values: np.ndarray) -> bytes:
     """Byte planes of 64-bit integers, compressed."""
     planes = np.ascontiguousarray(values.astype("<u8").view(np.uint8).reshape(-1, 8).T)
@@ -69,97 +84,166 @@ def blocks(docs: DataFrame) -> DataFrame:
             held.clear()
             size = 0
             n += 1
-            packed = zstandard.ZstdCompressor(level=1).compress(b"".join(body))
-            return pa.RecordBatch.from_arrays([pa.array([(task << 32) + n], pa.int64()), pa.array([sum(ids, [])], pa.list_(pa.int64())), pa.array([np.concatenate(sizes)], pa.list_(pa.int64())), pa.array([packed], pa.binary())], names=["block", "ids", "sizes", "body"])
+            packed = zstandard.ZstdCompressor(level=3).compress(b"".join(body))
+            columns = [
+                pa.array([(task << 32) + n], pa.int64()),
+                pa.array([sum(ids, [])], pa.list_(pa.int64())),
+                pa.array([np.concatenate(sizes)], pa.list_(pa.int64())),
+                pa.array([packed], pa.binary()),
+            ]
+            return pa.RecordBatch.from_arrays(columns, names=["block", "ids", "sizes", "body"])
 
         for batch in batches:
             for part, data, offsets in text_chunks(batch):
+                if held and size + len(data) > BLOCK_BYTES:
+                    yield flush()
                 held.append((part.column(0).to_pylist(), np.diff(offsets), data.tobytes()))
                 size += len(data)
-                if size >= BLOCK_BYTES:
-                    yield flush()
         if held:
             yield flush()
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").alias("text")).mapInArrow(run, "block long, ids array<long>, sizes array<long>, body binary")
-
-
-def _grams_of(sizes: np.ndarray, body: bytes, order: int):
-    data = np.frombuffer(zstandard.ZstdDecompressor().decompress(body, max_output_size=int(sizes.sum()) + 1), np.uint8) if len(body) else np.zeros(0, np.uint8)
-    hashes, first = shingles.words(data, np.concatenate([[0], np.cumsum(sizes)]))
-    grams = ngrams(hashes, first, order)
-    total = mix64(np.zeros(1, np.uint64))  # the key of the empty n-gram, whose count is the corpus's words
-    keys = np.concatenate([total, *(k for k, _ in grams)]) >> np.uint64(8)
-    distinct, inverse, counts = np.unique(keys, return_inverse=True, return_counts=True)
-    at = int(inverse[0])
-    counts[at] += len(hashes) - 1
-    return first, grams, distinct, inverse[1:], counts, at
-
-
-def _bounds(distinct: np.ndarray, parts: int) -> np.ndarray:
-    edges = np.array([(p << 56) // parts for p in range(1, parts)], np.uint64)
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").alias("text"))
+    return own.mapInArrow(run, "block long, ids array<long>, sizes array<long>, body binary")
+
+
+def _words(sizes: np.ndarray, body: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Word hashes of a block and each document's first, hashed a megabyte at a time."""
+    offsets = np.concatenate([[0], np.cumsum(sizes)])
+    size = int(offsets[-1])
+    data = np.frombuffer(zstandard.ZstdDecompressor().decompress(body, max_output_size=size + 1), np.uint8) if size else np.zeros(0, np.uint8)
+    hashes, first, n, lo = [], [np.zeros(1, np.int64)], 0, 0
+    while lo < len(sizes):
+        hi = max(lo + 1, int(np.searchsorted(offsets, offsets[lo] + (1 << 20), "right")) - 1)
+        h, f = shingles.words(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
+        hashes.append(h)
+        first.append(f[1:] + n)
+        n += len(h)
+        lo = hi
+    return np.concatenate(hashes) if hashes else np.zeros(0, np.uint64), np.concatenate(first)
+
+
+def _keys(grams, n_words: int) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys of a block, the empty n-gram's among them, and their counts."""
+    distinct, counts = np.unique(np.concatenate([EMPTY, *(k for k, _ in grams)]), return_counts=True)
+    counts[np.searchsorted(distinct, EMPTY[0])] += n_words - 1
+    return distinct, counts
+
+
+def _cuts(distinct: np.ndarray, bits: int) -> np.ndarray:
+    """Where each of 2^bits ranges of hash starts among sorted keys, and the end."""
+    if not bits:
+        return np.array([0, len(distinct)])
+    edges = np.arange(1, 1 << bits, dtype=np.uint64) << np.uint64(64 - bits)
     return np.concatenate([[0], np.searchsorted(distinct, edges), [len(distinct)]])
 
 
-def score(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) -> DataFrame:
-    """doc_id, n_tokens, log_score (natural), mean_log_score for each row of docs."""
-    n = shuffle_partitions(docs.sparkSession)
-    parts = 4 * n
-    dealt = blocks(docs).repartition(n, "block")
+def explode(dealt: DataFrame, bits: int, order: int = ORDER) -> DataFrame:
+    """(part, block, grams, counts): each block's n-grams with their counts, by range of hash, packed."""
 
-    def ask(batches):
+    def run(batches):
         for batch in batches:
             for block, sizes, body in zip(batch.column(0).to_pylist(), batch.column(2), batch.column(3), strict=True):
-                _, _, distinct, _, counts, _ = _grams_of(sizes.values.to_numpy().astype(np.int64), body.as_py(), order)
-                cut = _bounds(distinct, parts)
+                hashes, first = _words(sizes.values.to_numpy().astype(np.int64), body.as_py())
+                distinct, counts = _keys(ngrams(hashes, first, order), len(hashes))
+                cut = _cuts(distinct, bits)
                 used = np.flatnonzero(np.diff(cut))
-                yield pa.RecordBatch.from_arrays([
-                    pa.array(used.astype(np.int32)), pa.array(np.full(len(used), block, np.int64)),
-                    pa.array([_pack(np.diff(distinct[cut[p] : cut[p + 1]], prepend=np.uint64(0))) for p in used], pa.binary()),
-                    pa.array([_pack(counts[cut[p] : cut[p + 1]]) for p in used], pa.binary()),
-                ], names=["part", "block", "keys", "counts"])
+                for at in range(0, len(used), 256):
+                    some = used[at : at + 256]
+                    columns = [
+                        pa.array(some.astype(np.int32)),
+                        pa.array(np.full(len(some), block, np.int64)),
+                        pa.array([_pack(np.diff(distinct[cut[p] : cut[p + 1]], prepend=np.uint64(0))) for p in some], pa.binary()),
+                        pa.array([_pack(counts[cut[p] : cut[p + 1]]) for p in some], pa.binary()),
+                    ]
+                    yield pa.RecordBatch.from_arrays(columns, names=["part", "block", "grams", "counts"])
 
-    def answer(batches):
-        part, held = None, []
+    return dealt.mapInArrow(run, _CELL)
 
-        def flush():
-            keys = [np.cumsum(_unpack(k), dtype=np.uint64) for _, k, _ in held]
-            distinct, inverse = np.unique(np.concatenate(keys), return_inverse=True)
-            totals = np.bincount(inverse, np.concatenate([_unpack(c) for _, _, c in held]).astype(np.float64), len(distinct))
-            said = np.split(totals[inverse].astype(np.uint64), np.cumsum([len(k) for k in keys])[:-1])
-            return pa.RecordBatch.from_arrays([pa.array([b for b, _, _ in held], pa.int64()), pa.array([part] * len(held), pa.int32()), pa.array([_pack(s) for s in said], pa.binary())], names=["block", "part", "totals"])
 
-        for batch in batches:
-            for p, block, keys, counts in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
-                if p != part and held:
-                    yield flush()
-                    held = []
-                part = p
-                held.append((block, keys, counts))
-        if held:
-            yield flush()
+def _table(cells: list[tuple]) -> tuple[np.ndarray, np.ndarray]:
+    """The count table of one part: its distinct n-grams, sorted, and their sums over cells (block, grams, counts)."""
+    grams = np.concatenate([np.cumsum(_unpack(g), dtype=np.uint64) for _, g, _ in cells])
+    distinct, at = np.unique(grams, return_inverse=True)
+    sums = np.bincount(at, np.concatenate([_unpack(c) for _, _, c in cells]).astype(np.float64), len(distinct))
+    return distinct, sums.astype(np.uint64)
+
+
+def _by_part(batches, use):
+    """use(part, cells) for each part of batches that are sorted by it."""
+    part, held = None, []
+    for batch in batches:
+        for p, *cell in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+            if p != part and held:
+                yield use(part, held)
+                held = []
+            part = p
+            held.append(tuple(cell))
+    if held:
+        yield use(part, held)
+
+
+def _sizes(docs: DataFrame) -> tuple[int, int]:
+    """(bits, tasks): ranges of hash and tasks for the bytes of text there are."""
+    size = docs.agg(F.sum(F.octet_length("text"))).head()[0] or 0
+    least = shuffle_partitions(docs.sparkSession)
+    return (max(2 * least, -(-size // PART_BYTES)) - 1).bit_length(), max(least, -(-size // TASK_BYTES))
+
+
+def _dealt_by_part(cells: DataFrame, tasks: int) -> DataFrame:
+    return cells.repartition(2 * tasks, "part").sortWithinPartitions("part")
+
+
+def count_table(docs: DataFrame, order: int = ORDER) -> DataFrame:
+    """(gram, n): the key of every n-gram of docs and its count, partitioned by ranges of the key."""
+    bits, tasks = _sizes(docs)
+
+    def rows(part, cells):
+        distinct, sums = _table(cells)
+        return pa.RecordBatch.from_arrays([pa.array(distinct.view(np.int64)), pa.array(sums.view(np.int64))], names=["gram", "n"])
+
+    def run(batches):
+        yield from _by_part(batches, rows)
+
+    return _dealt_by_part(explode(blocks(docs), bits, order), tasks).mapInArrow(run, "gram long, n long")
+
+
+def score(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) -> DataFrame:
+    """doc_id, n_tokens, log_score (natural), mean_log_score for each row of docs."""
+    bits, tasks = _sizes(docs)
+    dealt = blocks(docs).repartition(tasks, "block")
+
+    def joined(part, cells):
+        """The part's count table joined to each block's n-grams: their totals in the order of the keys."""
+        table, sums = _table(cells)
+        totals = [_pack(sums[np.searchsorted(table, np.cumsum(_unpack(g), dtype=np.uint64))]) for _, g, _ in cells]
+        columns = [pa.array([b for b, _, _ in cells], pa.int64()), pa.array([part] * len(cells), pa.int32()), pa.array(totals, pa.binary())]
+        return pa.RecordBatch.from_arrays(columns, names=["block", "part", "totals"])
+
+    def join(batches):
+        yield from _by_part(batches, joined)
 
     # all columns, so that the exchange is the one that the join reads
-    asked = dealt.mapInArrow(ask, "part int, block long, keys binary, counts binary")
-    answers = asked.repartition("part").sortWithinPartitions("part").mapInArrow(answer, "block long, part int, totals binary")
-    heard = answers.groupBy("block").agg(F.array_sort(F.collect_list(F.struct("part", "totals"))).alias("t")).select("block", F.col("t.totals").alias("totals"))
+    answers = _dealt_by_part(explode(dealt, bits, order), tasks).mapInArrow(join, "block long, part int, totals binary")
+    heard = answers.repartition(tasks, "block").groupBy("block").agg(F.array_sort(F.collect_list(F.struct("part", "totals"))).alias("t"))
+    heard = heard.select("block", F.col("t.totals").alias("totals"))
 
     def rate(batches):
         for batch in batches:
             for ids, sizes, body, totals in zip(*(batch.column(k) for k in range(4)), strict=True):
-                first, grams, distinct, inverse, _, at = _grams_of(sizes.values.to_numpy().astype(np.int64), body.as_py(), order)
-                counts = np.concatenate([_unpack(t) for t in totals.as_py()]).astype(np.float64)
+                hashes, first = _words(sizes.values.to_numpy().astype(np.int64), body.as_py())
+                grams = ngrams(hashes, first, order)
+                distinct, _ = _keys(grams, len(hashes))
+                counts = np.concatenate([_unpack(t.as_py()) for t in totals.values]).astype(np.float64)
                 words = np.diff(first)
                 doc = np.repeat(np.arange(len(words)), words)
-                rest, lo = [], 0
+                rest = []
                 for keys, places in grams:  # counts of each n-gram elsewhere
-                    of = inverse[lo : lo + len(keys)]
-                    lo += len(keys)
+                    of = np.searchsorted(distinct, keys)
                     _, back, own = np.unique(doc[places] * len(distinct) + of, return_inverse=True, return_counts=True)
                     full = np.zeros(len(doc))
                     full[places] = counts[of] - own[back]
                     rest.append(full)
-                everything = np.maximum(counts[at] - words, 1.0)[doc]
+                everything = np.maximum(counts[np.searchsorted(distinct, EMPTY[0])] - words, 1.0)[doc]
                 value = np.where(rest[0] > 0, rest[0], 0.5) / everything
                 for k in range(1, order):
                     has = np.zeros(len(doc), bool)
@@ -169,7 +253,9 @@ def score(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) -> Data
                     value = np.where(seen, rest[k] / np.maximum(context, 1.0), np.where(has, backoff * value, value))
                 sums = np.bincount(doc, np.log(value), len(words)) if len(doc) else np.zeros(len(words))
                 mean = np.divide(sums, words, out=np.zeros(len(words)), where=words > 0)
-                yield pa.RecordBatch.from_arrays([ids.values, pa.array(words.astype(np.int64)), pa.array(sums), pa.array(mean, mask=words == 0)], names=["doc_id", "n_tokens", "log_score", "mean_log_score"])
+                columns = [ids.values, pa.array(words.astype(np.int64)), pa.array(sums), pa.array(mean, mask=words == 0)]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_tokens", "log_score", "mean_log_score"])
 
     # a left join, which filters nothing: the other use of the exchange is the same
-    return dealt.join(heard, "block", "left").select("ids", "sizes", "body", "totals").mapInArrow(rate, "doc_id long, n_tokens long, log_score double, mean_log_score double")
+    rated = dealt.join(heard, "block", "left").select("ids", "sizes", "body", "totals")
+    return rated.mapInArrow(rate, "doc_id long, n_tokens long, log_score double, mean_log_score double")
