@@ -168,6 +168,22 @@ def _table(cells: list[tuple]) -> tuple[np.ndarray, np.ndarray]:
     return distinct, sums.astype(np.uint64)
 
 
+def _elsewhere(keys, places, doc, distinct, counts) -> np.ndarray:
+    """For each word the count, in other documents, of the n-gram that ends there (0 where none does). places is
+    ascending, so that equal keys stay in the order of their documents."""
+    by = np.argsort(keys, kind="stable")
+    ks, at = keys[by], places[by]
+    new = np.concatenate([[True], ks[1:] != ks[:-1]]) if len(ks) else np.zeros(0, bool)
+    own = new.copy()
+    own[1:] |= doc[at[1:]] != doc[at[:-1]]
+    firsts = np.flatnonzero(new)
+    total = np.repeat(counts[np.searchsorted(distinct, ks[firsts])].astype(np.float64), np.diff(np.append(firsts, len(ks))))
+    runs = np.diff(np.append(np.flatnonzero(own), len(ks)))
+    out = np.zeros(len(doc))
+    out[at] = total - np.repeat(runs, runs)
+    return out
+
+
 def _by_part(batches, use):
     """use(part, cells) for each part of batches that are sorted by it."""
     part, held = None, []
@@ -231,27 +247,25 @@ def score(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) -> Data
         for batch in batches:
             for ids, sizes, body, totals in zip(*(batch.column(k) for k in range(4)), strict=True):
                 hashes, first = _words(sizes.values.to_numpy().astype(np.int64), body.as_py())
-                grams = ngrams(hashes, first, order)
-                distinct, _ = _keys(grams, len(hashes))
-                counts = np.concatenate([_unpack(t.as_py()) for t in totals.values]).astype(np.float64)
+                grams, n_words = ngrams(hashes, first, order), len(hashes)
+                distinct, _ = _keys(grams, n_words)
+                counts = np.concatenate([_unpack(t.as_py()) for t in totals.values])
                 words = np.diff(first)
-                doc = np.repeat(np.arange(len(words)), words)
+                doc = np.repeat(np.arange(len(words), dtype=np.int32), words)
                 rest = []
-                for keys, places in grams:  # counts of each n-gram elsewhere
-                    of = np.searchsorted(distinct, keys)
-                    _, back, own = np.unique(doc[places] * len(distinct) + of, return_inverse=True, return_counts=True)
-                    full = np.zeros(len(doc))
-                    full[places] = counts[of] - own[back]
-                    rest.append(full)
-                everything = np.maximum(counts[np.searchsorted(distinct, EMPTY[0])] - words, 1.0)[doc]
+                while grams:
+                    keys, places = grams.pop(0)
+                    rest.append(_elsewhere(keys, places, doc, distinct, counts))
+                everything = np.maximum(counts[np.searchsorted(distinct, EMPTY[0])].astype(np.float64) - words, 1.0)[doc]
+                del distinct, counts
                 value = np.where(rest[0] > 0, rest[0], 0.5) / everything
+                place = np.arange(n_words) - np.repeat(first[:-1], words)
                 for k in range(1, order):
-                    has = np.zeros(len(doc), bool)
-                    has[grams[k][1]] = True
-                    context = np.concatenate([[0.0], rest[k - 1][:-1]]) if len(doc) else rest[k - 1]
+                    has = place >= k
+                    context = np.concatenate([[0.0], rest[k - 1][:-1]]) if n_words else rest[k - 1]
                     seen = has & (rest[k] > 0)
                     value = np.where(seen, rest[k] / np.maximum(context, 1.0), np.where(has, backoff * value, value))
-                sums = np.bincount(doc, np.log(value), len(words)) if len(doc) else np.zeros(len(words))
+                sums = np.bincount(doc, np.log(value), len(words)) if n_words else np.zeros(len(words))
                 mean = np.divide(sums, words, out=np.zeros(len(words)), where=words > 0)
                 columns = [ids.values, pa.array(words.astype(np.int64)), pa.array(sums), pa.array(mean, mask=words == 0)]
                 yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_tokens", "log_score", "mean_log_score"])
