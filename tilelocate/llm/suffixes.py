@@ -7,18 +7,24 @@ Only suffixes at anchors are sorted. A window of LENGTH bytes has LENGTH - GRAM
 hash, the leftmost of equals, is its anchor, so equal windows have equal anchors at equal places, and about one
 position in 35 is an anchor of a run of neighbouring windows.
 
-1. ``anchors``: each text's runs, with the hash of the anchor's gram; one shuffle counts grams, single ones go.
+1. ``anchors``: each text's runs, with the hash of the anchor's gram; one shuffle counts grams, single ones go. Grams
+   that a sample of the rows shows to be very frequent (``heavy_grams``) are known to repeat; they need no counting and
+   are spread over all tasks.
 2. The others' contexts (all bytes of a run's windows) are fetched and dealt by gram, in compressed blocks. Where more
    than ``HOT`` rows share a gram, single windows are dealt by their own hash instead, and equal rows of one batch
    collapse before they are sent, so a passage that a third of all documents share arrives in one task a few times.
-3. ``sort_suffixes``: multikey quicksort on characters of eight bytes down to the gram's depth, then blind tries order
-   each group that is still equal. Equal contexts are neighbours: all windows but those of the first are repeats.
-   Different contexts of one gram share the windows between their common prefixes to the left and to the right.
+3. ``sort_suffixes``: three-way multikey quicksort on characters of eight bytes down to a shallow depth, then blind
+   tries order each group that is still equal. Equal contexts are neighbours: all windows but those of the first are
+   repeats. Different contexts of one gram share the windows between their common prefixes to the left and to the
+   right; where they are many, their windows are sorted in the same way, place by place.
 4. Repeated runs return to their documents; what is left is hashed or rebuilt.
 
-Null text: as empty, 0 bytes. Texts shorter than LENGTH lose nothing. Rows that share a doc_id are one document's
-versions: order is by (doc_id, start) and equals aren't earlier. Null doc_id: ordered last. Only doc_id and text are
-read.
+A document is a row's (doc_id, text): rows with both equal are one document given several times, and each of them loses
+what that document loses. Rows that share a doc_id but not the text are different documents, in the order of a hash of
+the text; null doc_ids come last and are told apart in the same way. Documents are keyed by a 64-bit hash of both.
+
+Null text: as empty, 0 bytes. Texts shorter than LENGTH lose nothing. Empty table: no rows. Only doc_id and text are
+read, whatever other columns there are.
 """
 
 from __future__ import annotations
@@ -33,13 +39,15 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import mix64, seeded, shuffle_partitions, text_chunks
+from .common import materialize, mix64, seeded, shuffle_partitions, text_chunks
 from .shingles import _powers
 
 LENGTH, GRAM = 100, 32  # GRAM is a multiple of 8
 HOT = 2048
 #: Groups of up to so many different contexts are compared in pairs; larger ones window by window.
 PAIRWISE = 12
+#: Grams with this share of the anchors of a sample of rows are spread. Only the balance of tasks depends on it.
+HEAVY_SHARE, HEAVY_SAMPLE = 0.001, 0.02
 _SEGMENT = 8 << 20  # positions fit 24 bits
 _LAST = (1 << 63) - 1  # stands for a null doc_id
 _MASK = np.uint64((1 << 24) - 1)
@@ -72,7 +80,9 @@ def find_runs(data: np.ndarray, offsets: np.ndarray, length: int = LENGTH, gram:
         doc, first, n, anchor, h = _runs(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], length, gram)
         out.append((doc + lo, first, n, anchor, h))
         lo = hi
-    return tuple(np.concatenate([o[k] for o in out]) for k in range(5)) if out else tuple(np.zeros(0, np.int64) for _ in range(4)) + (np.zeros(0, np.uint64),)
+    if not out:
+        return (*(np.zeros(0, np.int64) for _ in range(4)), np.zeros(0, np.uint64))
+    return tuple(np.concatenate([o[k] for o in out]) for k in range(5))
 
 
 def _runs(data, offsets, length, gram):
@@ -106,17 +116,34 @@ def _runs(data, offsets, length, gram):
     return doc, first - offsets[doc], last - first + 1, at - offsets[doc], h[at]
 
 
-def anchors(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
-    """(gram, doc_id, code): code packs the anchor's place, how far before it the run starts, and its windows."""
+def anchors(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, heavy: np.ndarray | None = None) -> DataFrame:
+    """(gram, row, code) of every run of docs (row, text): code packs the anchor's place, how far before it the run
+    starts, its windows, and whether the gram is one of heavy (sorted hashes). A heavy gram's rows carry a hash of
+    their own in place of the gram."""
+    heavy = np.zeros(0, np.int64) if heavy is None else heavy
 
     def run(batches):
         for batch in batches:
             for part, data, offsets in text_chunks(batch):
                 doc, first, n, anchor, h = find_runs(data, offsets, length, gram)
-                ids = part.column(0).to_numpy(zero_copy_only=False)
-                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(ids[doc].astype(np.int64)), pa.array(anchor << 16 | (anchor - first) << 8 | n)], names=["gram", "doc_id", "code"])
+                rows = part.column(0).to_numpy(zero_copy_only=False)[doc].astype(np.int64)
+                grams = h.view(np.int64)
+                known = np.isin(grams, heavy)
+                own = mix64(rows.view(np.uint64) + anchor.astype(np.uint64)).view(np.int64)
+                code = anchor << 17 | (anchor - first) << 9 | n << 1 | known
+                columns = [pa.array(np.where(known, own, grams)), pa.array(rows), pa.array(code)]
+                yield pa.RecordBatch.from_arrays(columns, names=["gram", "row", "code"])
+
+    return docs.select("row", "text").mapInArrow(run, "gram long, row long, code long")
 
-    return docs.mapInArrow(run, "gram long, doc_id long, code long")
+
+def heavy_grams(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> np.ndarray:
+    """Grams with at least HEAVY_SHARE of the anchors of a sample: 1 / HEAVY_SHARE hashes at most."""
+    counted = anchors(docs.sample(HEAVY_SAMPLE, seed=1), length, gram).groupBy("gram").count()
+    counted = materialize(counted.where("count > 1"), "grams")
+    total = counted.agg(F.sum("count")).head()[0] or 0
+    top = counted.where(F.col("count") >= max(8, HEAVY_SHARE * total)).orderBy(F.desc("count")).limit(int(1 / HEAVY_SHARE))
+    return np.array(sorted(r["gram"] for r in top.collect()), np.int64)
 
 
 class BlindTrie:
@@ -169,21 +196,39 @@ def _words(strings: list[bytes], size: int) -> np.ndarray:
 
 
 def shallow(words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Multikey quicksort, a character of all tied strings at a time: the order, and where groups of equals start."""
-    order = np.argsort(words[:, 0], kind="quicksort") if len(words) else np.zeros(0, np.int64)
-    new = np.arange(len(order)) == 0
-    for depth in range(words.shape[1]):
-        if depth:
-            group = np.cumsum(new) - 1
-            tied = np.flatnonzero(~new | np.append(~new[1:], False))
-            if not len(tied):
-                break
-            again = np.lexsort((words[order[tied], depth], group[tied]))
-            order[tied] = order[tied[again]]
-        if len(order) > 1:
-            w = words[order, depth]
-            new[1:] |= w[1:] != w[:-1]
-    return order, np.flatnonzero(new)
+    """Three-way multikey quicksort of strings of 8-byte characters: the order, and where groups of equals start.
+
+    Every round splits all open segments at once. A segment's pivot is the median of its first, middle and last
+    characters at the segment's depth; the smaller and the larger strings stay at that depth, the equal ones go on to
+    the next character. A segment of one string, or one without characters left, is done."""
+    n, depths = words.shape
+    order, new = np.arange(n), np.zeros(n, bool)
+    new[:1] = True
+    lo, size, depth = np.array([0]), np.array([n]), np.array([0])
+    while True:
+        live = (size > 1) & (depth < depths)
+        lo, size, depth = lo[live], size[live], depth[live]
+        if not len(lo):
+            return order, np.flatnonzero(new)
+        seg = np.repeat(np.arange(len(lo)), size)
+        base = np.cumsum(size) - size
+        place = np.arange(len(seg)) - base[seg] + lo[seg]
+        at = order[place]
+        char = words[at, depth[seg]]
+        a, b, c = char[base], char[base + size // 2], char[base + size - 1]
+        pivot = np.maximum(np.minimum(a, b), np.minimum(np.maximum(a, b), c))[seg]
+        side = np.where(char < pivot, 0, np.where(char == pivot, 1, 2))
+        counts = np.bincount(3 * seg + side, minlength=3 * len(lo)).reshape(-1, 3)
+        starts = lo[:, None] + np.cumsum(counts, axis=1) - counts
+        to = np.empty(len(seg), np.int64)
+        for k in range(3):
+            own = np.flatnonzero(side == k)
+            nth = np.arange(len(own)) - (np.cumsum(counts[:, k]) - counts[:, k])[seg[own]]
+            to[own] = starts[seg[own], k] + nth
+        order[to] = at
+        new[starts[counts > 0]] = True
+        lo, size = starts.ravel(), counts.ravel()
+        depth = (depth[:, None] + np.array([0, 1, 0])).ravel()
 
 
 def sort_suffixes(strings: list[bytes], depth: int = GRAM) -> list[list[list[int]]]:
@@ -213,7 +258,8 @@ def _intervals(flags: np.ndarray):
 
 
 def _shared(rows, reps: list[int], length: int):
-    """Repeated windows among different contexts with one gram; rows: (doc, first, windows, before, context)."""
+    """Repeated windows among different contexts with one gram; rows: (doc, first, windows, before, context), where doc
+    is a document's (doc_id, row), in the order of documents."""
     if len(reps) <= PAIRWISE:
         reps = sorted(reps, key=lambda i: (rows[i][0], rows[i][1] + rows[i][3]))
         for y in range(1, len(reps)):
@@ -236,16 +282,14 @@ def _shared(rows, reps: list[int], length: int):
         own = [i for i in reps if 0 <= rows[i][3] - back < rows[i][2]]
         if len(own) < 2:
             continue
-        strings = [rows[i][4][rows[i][3] - back : rows[i][3] - back + length] for i in own]
-        order, starts = shallow(_words(strings, -(-length // 8) * 8))
-        for lo, hi in zip(starts.tolist(), [*starts[1:].tolist(), len(order)], strict=True):
-            if hi - lo > 1:
-                group = [own[k] for k in order[lo:hi]]
-                least = min((rows[i][0], rows[i][1] + rows[i][3] - back) for i in group)
-                for i in group:
-                    at = rows[i][3] - back
-                    if (rows[i][0], rows[i][1] + at) > least:
-                        repeated[i][at] = True
+        windows = [rows[i][4][rows[i][3] - back : rows[i][3] - back + length] for i in own]
+        for same in (same for group in sort_suffixes(windows) for same in group if len(same) > 1):
+            group = [own[k] for k in same]
+            least = min((rows[i][0], rows[i][1] + rows[i][3] - back) for i in group)
+            for i in group:
+                at = rows[i][3] - back
+                if (rows[i][0], rows[i][1] + at) > least:
+                    repeated[i][at] = True
     for i, flags in repeated.items():
         for at, k in _intervals(flags):
             yield rows[i][0], rows[i][1] + at, k
@@ -289,7 +333,8 @@ def merged(runs: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
 
 
 def _squeeze(docs: DataFrame) -> DataFrame:
-    """docs (doc_id, text, ..) with body, the text compressed by itself for the shuffle, in place of text; null stays."""
+    """docs (row, doc_id, text, ..) with body, the text compressed by itself for the shuffle, in place of text; null
+    stays."""
     at = docs.columns.index("text")
     rest = [k for k in range(len(docs.columns)) if k != at]
 
@@ -297,7 +342,8 @@ def _squeeze(docs: DataFrame) -> DataFrame:
         press = zstandard.ZstdCompressor(level=1)
         for batch in batches:
             bodies = [press.compress(t.as_py().encode("utf-8", "replace")) if t.is_valid else None for t in batch.column(at)]
-            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in rest), pa.array(bodies, pa.binary())], names=[*(batch.schema.names[k] for k in rest), "body"])
+            columns = [*(batch.column(k) for k in rest), pa.array(bodies, pa.binary())]
+            yield pa.RecordBatch.from_arrays(columns, names=[*(batch.schema.names[k] for k in rest), "body"])
 
     return docs.mapInArrow(run, T.StructType([*(docs.schema[k] for k in rest), T.StructField("body", T.BinaryType())]))
 
@@ -310,24 +356,26 @@ def _unplanes(data: bytes, n: int) -> list[int]:
     return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(8, n).T).view("<i8").ravel().tolist()
 
 
-def pack_rows(rows: list[tuple], length: int) -> bytes:
-    """Rows (doc, first, windows, before, context or None) as one compressed block."""
+def pack_rows(rows: list[tuple]) -> bytes:
+    """Rows ((doc_id, row), first, windows, before, context or None) as one compressed block."""
     doc, first, n, before, context = zip(*rows, strict=True)
+    numbers = (_planes([d for d, _ in doc]), _planes([r for _, r in doc]), _planes(first))
     own = bytes(c is not None for c in context)
-    return zstandard.ZstdCompressor(level=1).compress(b"".join([len(rows).to_bytes(4, "little"), _planes(doc), _planes(first), bytes(n), bytes(before), own, *(c for c in context if c is not None)]))
+    parts = [len(rows).to_bytes(4, "little"), *numbers, bytes(n), bytes(before), own, *(c for c in context if c is not None)]
+    return zstandard.ZstdCompressor(level=1).compress(b"".join(parts))
 
 
 def unpack_rows(block: bytes, length: int) -> list[tuple]:
     data = zstandard.ZstdDecompressor().decompress(block)
     k = int.from_bytes(data[:4], "little")
-    doc, first = _unplanes(data[4 : 4 + 8 * k], k), _unplanes(data[4 + 8 * k : 4 + 16 * k], k)
-    at = 4 + 16 * k
+    doc, row, first = (_unplanes(data[4 + 8 * k * i : 4 + 8 * k * (i + 1)], k) for i in range(3))
+    at = 4 + 24 * k
     n, before, own = (data[at + i * k : at + (i + 1) * k] for i in range(3))
     at += 3 * k
     out = []
     for i in range(k):
         size = n[i] - 1 + length if own[i] else 0
-        out.append((doc[i], first[i], n[i], before[i], data[at : at + size] if own[i] else None))
+        out.append(((doc[i], row[i]), first[i], n[i], before[i], data[at : at + size] if own[i] else None))
         at += size
     return out
 
@@ -351,30 +399,31 @@ def _fetch(grouped: DataFrame, length: int, gram: int, parts: int) -> DataFrame:
             by.setdefault(xxhash.xxh3_64_intdigest(keys[i]) % parts, []).append(rows[i])
         for k, run in enumerate(merged([rows[i][:3] for i in gone])):
             by.setdefault(k % parts, []).append((*run, 0, None))
-        return pa.RecordBatch.from_arrays([pa.array(list(by), pa.int32()), pa.array([pack_rows(r, length) for r in by.values()], pa.binary())], names=["part", "block"])
+        columns = [pa.array(list(by), pa.int32()), pa.array([pack_rows(r) for r in by.values()], pa.binary())]
+        return pa.RecordBatch.from_arrays(columns, names=["part", "block"])
 
     def run(batches):
         press = zstandard.ZstdDecompressor()
         for batch in batches:
             rows, keys = [], []
-            for doc, body, codes in zip(*(batch.column(k) for k in range(3)), strict=True):
+            for row, doc, body, codes in zip(*(batch.column(k) for k in range(4)), strict=True):
                 if not codes.is_valid or not body.is_valid:
                     continue
-                doc, data = doc.as_py(), press.decompress(body.as_py())
+                key, data = (doc.as_py(), row.as_py()), press.decompress(body.as_py())
                 for code in codes.values.to_pylist():
                     p, before, n = code >> 17, code >> 9 & 255, code >> 1 & 255
                     first = p - before
                     context = data[first : first + n - 1 + length]
                     if len(context) < n - 1 + length:
-                        continue  # an anchor of another row with this doc_id
+                        continue  # an anchor of another text with this hash
                     if code & 1:
                         for k in range(n):
                             window = context[k : k + length]
                             keys.append(window)
-                            rows.append((doc, first + k, 1, before - k, window))
+                            rows.append((key, first + k, 1, before - k, window))
                     else:
                         keys.append(context[before : before + gram])
-                        rows.append((doc, first, n, before, context))
+                        rows.append((key, first, n, before, context))
                 if len(rows) >= 60_000:
                     yield deal(rows, keys)
                     rows, keys = [], []
@@ -385,12 +434,15 @@ def _fetch(grouped: DataFrame, length: int, gram: int, parts: int) -> DataFrame:
 
 
 def repeated_runs(docs: DataFrame, bodies: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
-    """(doc_id, run): windows first .. first+n-1 of the document also start earlier; run packs first * 256 + n. docs:
-    doc_id, text without nulls in doc_id; bodies: the same compressed."""
-    found = anchors(docs, length, gram).withColumn("c", F.count("*").over(Window.partitionBy("gram"))).where("c > 1")
-    lists = found.groupBy("doc_id").agg(F.collect_list(F.col("code") * 2 + (F.col("c") > hot).cast("long")).alias("codes"))
+    """(row, doc_id, run): windows first .. first+n-1 of the document also start earlier; run packs first * 256 + n.
+    docs: row, doc_id, text without nulls in doc_id; bodies: the same compressed."""
+    found = anchors(docs, length, gram, heavy_grams(docs, length, gram))
+    known = F.col("code").bitwiseAND(1) == 1  # heavy: spread, not counted
+    found = found.withColumn("c", F.count("*").over(Window.partitionBy("gram"))).where((F.col("c") > 1) | known)
+    code = F.when(F.col("c") > hot, F.col("code").bitwiseOR(1)).otherwise(F.col("code"))
+    lists = found.groupBy("row").agg(F.collect_list(code).alias("codes"))
     parts = 2 * shuffle_partitions(bodies.sparkSession)
-    contexts = _fetch(bodies.join(lists, "doc_id", "left").select("doc_id", "body", "codes"), length, gram, parts)
+    contexts = _fetch(bodies.join(lists, "row", "left").select("row", "doc_id", "body", "codes"), length, gram, parts)
 
     def run(batches):
         part, rows, out = None, [], []
@@ -400,7 +452,9 @@ def repeated_runs(docs: DataFrame, bodies: DataFrame, length: int = LENGTH, gram
             rows.clear()
             doc, first, n = zip(*merged(out), strict=True) if out else ((), (), ())
             out.clear()
-            return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array([f << 8 | k for f, k in zip(first, n, strict=True)], pa.int64())], names=["doc_id", "run"])
+            runs = [f << 8 | k for f, k in zip(first, n, strict=True)]
+            columns = [pa.array([r for _, r in doc], pa.int64()), pa.array([d for d, _ in doc], pa.int64()), pa.array(runs, pa.int64())]
+            return pa.RecordBatch.from_arrays(columns, names=["row", "doc_id", "run"])
 
         for batch in batches:
             for p, block in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
@@ -411,7 +465,7 @@ def repeated_runs(docs: DataFrame, bodies: DataFrame, length: int = LENGTH, gram
                     (rows if row[4] is not None else out).append(row if row[4] is not None else row[:3])
         yield flush()
 
-    return contexts.repartition("part").sortWithinPartitions("part").mapInArrow(run, "doc_id long, run long")
+    return contexts.repartition("part").sortWithinPartitions("part").mapInArrow(run, "row long, doc_id long, run long")
 
 
 def cover(first: np.ndarray, n: np.ndarray, length: int = LENGTH) -> list[tuple[int, int]]:
@@ -426,15 +480,21 @@ def cover(first: np.ndarray, n: np.ndarray, length: int = LENGTH) -> list[tuple[
 def _joined(docs: DataFrame, length: int, gram: int, hot: int) -> DataFrame:
     """Each row's other columns, body and the list of its repeated runs."""
     own = docs.withColumn("doc_id", F.coalesce("doc_id", F.lit(_LAST)))
+    own = own.withColumn("row", F.xxhash64("doc_id", "text"))
     bodies = _squeeze(own)  # the same exchange serves both joins
-    runs = repeated_runs(own.select("doc_id", "text"), bodies, length, gram, hot).groupBy("doc_id").agg(F.collect_list("run").alias("runs"))
-    return bodies.join(runs, "doc_id", "left")
+    runs = repeated_runs(own.select("row", "doc_id", "text"), bodies, length, gram, hot)
+    runs = runs.groupBy("row").agg(F.collect_list(F.struct("doc_id", "run")).alias("runs"))
+    return bodies.join(runs, "row", "left")
 
 
-def _kept(body, runs, length: int) -> tuple[bytes, list[tuple[int, int]], bytes]:
-    """The text's bytes, the spans that go, the bytes left."""
+def _kept(doc: int, body, runs, length: int) -> tuple[bytes, list[tuple[int, int]], bytes]:
+    """The text's bytes, the spans that go, the bytes left; runs: (doc_id, run) of all documents with the row's hash."""
     data = zstandard.ZstdDecompressor().decompress(body) if body is not None else b""
-    spans = cover(runs >> 8, runs & 255, length) if runs is not None and len(runs) else []
+    spans = []
+    if runs is not None:
+        ids, found = (runs.field(k).to_numpy() for k in range(2))
+        found = found[ids == doc]
+        spans = cover(found >> 8, found & 255, length) if len(found) else []
     at, parts = 0, []
     for a, b in spans:
         parts.append(data[at:a])
@@ -442,19 +502,30 @@ def _kept(body, runs, length: int) -> tuple[bytes, list[tuple[int, int]], bytes]
     return data, spans, b"".join([*parts, data[at:]])
 
 
+def _each(batches, length: int):
+    """For slices of batches (doc_id, body, runs, ..): the slice and, for each row, doc_id and what _kept gives."""
+    for batch in batches:
+        for lo in range(0, batch.num_rows, 256):
+            part, out = batch.slice(lo, 256), []
+            for doc, body, runs in zip(*(part.column(k) for k in range(3)), strict=True):
+                key = doc.as_py()
+                out.append((None if key == _LAST else key, *_kept(key, body.as_py(), runs.values if runs.is_valid else None, length)))
+            yield part, out
+
+
 def dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans ([from, to) in bytes) for each row of docs."""
-    joined = _joined(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").alias("text")), length, gram, hot).select("doc_id", "body", "runs")
-    kinds = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string()), ("spans", pa.list_(pa.list_(pa.int64())))]
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").alias("text"))
+    joined = _joined(own, length, gram, hot).select("doc_id", "body", "runs")
+    kinds = {
+        "doc_id": pa.int64(), "n_bytes": pa.int64(), "n_removed": pa.int64(), "n_spans": pa.int64(),
+        "kept_sha256": pa.string(), "spans": pa.list_(pa.list_(pa.int64())),
+    }
 
     def run(batches):
-        for batch in batches:
-            for lo in range(0, batch.num_rows, 256):
-                part, out = batch.slice(lo, 256), []
-                for doc, body, runs in zip(*(part.column(k) for k in range(3)), strict=True):
-                    data, spans, left = _kept(body.as_py(), runs.values.to_numpy() if runs.is_valid else None, length)
-                    out.append((None if doc.as_py() == _LAST else doc.as_py(), len(data), len(data) - len(left), len(spans), hashlib.sha256(left).hexdigest(), [list(s) for s in spans]))
-                yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in out], t) for k, (_, t) in enumerate(kinds)], names=[c for c, _ in kinds])
+        for _, rows in _each(batches, length):
+            out = [(doc, len(data), len(data) - len(left), len(spans), hashlib.sha256(left).hexdigest(), [list(x) for x in spans]) for doc, data, spans, left in rows]
+            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in out], t) for k, t in enumerate(kinds.values())], names=list(kinds))
 
     return joined.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<array<long>>")
 
@@ -467,12 +538,10 @@ def cut(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT)
     joined = _joined(own, length, gram, hot).select("doc_id", "body", "runs", "rest")
 
     def run(batches):
-        for batch in batches:
-            for lo in range(0, batch.num_rows, 256):
-                part = batch.slice(lo, 256)
-                ids = [None if d == _LAST else d for d in part.column(0).to_pylist()]
-                texts = [_kept(body.as_py(), runs.values.to_numpy() if runs.is_valid else None, length)[2].decode("utf-8", "ignore") if body.is_valid else None for body, runs in zip(part.column(1), part.column(2), strict=True)]
-                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(texts, pa.string()), part.column(3)], names=["doc_id", "text", "rest"])
+        for part, rows in _each(batches, length):
+            texts = [left.decode("utf-8", "ignore") if body.is_valid else None for (_, _, _, left), body in zip(rows, part.column(1), strict=True)]
+            columns = [pa.array([r[0] for r in rows], pa.int64()), pa.array(texts, pa.string()), part.column(3)]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "text", "rest"])
 
     out = joined.mapInArrow(run, T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), own.schema["rest"]]))
     return out.select(*(F.col(c) if c in ("doc_id", "text") else F.col("rest")[c].alias(c) for c in docs.columns))
