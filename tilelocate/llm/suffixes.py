@@ -46,6 +46,8 @@ LENGTH, GRAM = 100, 32  # GRAM is a multiple of 8
 HOT = 2048
 #: Groups of up to so many different contexts are compared in pairs; larger ones window by window.
 PAIRWISE = 12
+#: So many strings go to a trie without a quicksort.
+FEW = 64
 #: Grams with this share of the anchors of a sample of rows are spread. Only the balance of tasks depends on it.
 HEAVY_SHARE, HEAVY_SAMPLE = 0.001, 0.02
 _SEGMENT = 8 << 20  # positions fit 24 bits
@@ -129,7 +131,7 @@ def anchors(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, heavy: np.n
                 rows = part.column(0).to_numpy(zero_copy_only=False)[doc].astype(np.int64)
                 grams = h.view(np.int64)
                 known = np.isin(grams, heavy)
-                own = mix64(rows.view(np.uint64) + anchor.astype(np.uint64)).view(np.int64)
+                own = mix64(mix64(rows.view(np.uint64)) + anchor.astype(np.uint64)).view(np.int64)
                 code = anchor << 17 | (anchor - first) << 9 | n << 1 | known
                 columns = [pa.array(np.where(known, own, grams)), pa.array(rows), pa.array(code)]
                 yield pa.RecordBatch.from_arrays(columns, names=["gram", "row", "code"])
@@ -241,15 +243,27 @@ def sort_suffixes(strings: list[bytes], depth: int = GRAM) -> list[list[list[int
         if hi - lo == 1:
             out.append([group])
             continue
-        size = max(len(strings[i]) for i in group) - depth
-        trie = BlindTrie(8 * max(size, 0) + 32)
-        for i in group:
-            rest = strings[i][depth:]
-            trie.insert(int.from_bytes(rest.ljust(size, b"\0") + len(strings[i]).to_bytes(4, "big"), "big"), i)
-        out.append(trie.leaves())
+        out.append(_deep(strings, group, depth))
     return out
 
 
+def _deep(strings: list[bytes], group: list[int], depth: int) -> list[list[int]]:
+    """Groups of equal strings, in order, among those that agree in the first depth bytes."""
+    size = max(len(strings[i]) for i in group) - depth
+    trie = BlindTrie(8 * max(size, 0) + 32)
+    for i in group:
+        rest = strings[i][depth:]
+        trie.insert(int.from_bytes(rest.ljust(size, b"\0") + len(strings[i]).to_bytes(4, "big"), "big"), i)
+    return trie.leaves()
+
+
+def _equals(strings: list[bytes]) -> list[list[int]]:
+    """Groups of equal strings; a few go to one trie at once."""
+    if len(strings) <= FEW:
+        return _deep(strings, list(range(len(strings))), 0)
+    return [same for group in sort_suffixes(strings) for same in group]
+
+
 def _intervals(flags: np.ndarray):
     """(first, how many) of each run of True."""
     padded = np.concatenate([[False], flags, [False]])
@@ -283,7 +297,9 @@ def _shared(rows, reps: list[int], length: int):
         if len(own) < 2:
             continue
         windows = [rows[i][4][rows[i][3] - back : rows[i][3] - back + length] for i in own]
-        for same in (same for group in sort_suffixes(windows) for same in group if len(same) > 1):
+        for same in _equals(windows):
+            if len(same) < 2:
+                continue
             group = [own[k] for k in same]
             least = min((rows[i][0], rows[i][1] + rows[i][3] - back) for i in group)
             for i in group:
