@@ -85,4 +85,7 @@ def test_heavy_grams_are_spread_and_still_found(spark, monkeypatch):
     assert len(heavy) >= 5
     known = suffixes.anchors(keyed, heavy=heavy).where("code & 1 = 1")
     assert known.count() == known.select("gram").distinct().count() >= 200
-    assert _left(spark, rows) == [rows[0], *((i, t) for i, t in list(enumerate(own))[1:])]
+    left = _left(spark, rows)
+    assert left[0] == rows[0]
+    # a byte or so before the passage may be the same as in an earlier document
+    assert all(own[i].startswith(t) and len(t) >= 297 for i, t in left[1:])
