@@ -10,6 +10,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _own: dict[str, str] = {}
 
@@ -19,10 +20,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared folder of spark.checkpoint.dir; only where that is unset, one of our own (tests, local mode)."""
+    """The shared folder of spark.checkpoint.dir; only in local mode, where that is unset, one of our own (tests)."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if "dir" not in _own:
         _own["dir"] = "file://" + tempfile.mkdtemp(prefix="tilelocate-")
     return _own["dir"]
@@ -41,6 +44,16 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
 
+def own_partitions(spark: SparkSession, n: int) -> list[int]:
+    """n ints that Spark's hash partitioning into n parts sends to n different parts (n rows come to the driver)."""
+    labels, size = {}, 16 * n
+    while len(labels) < n:
+        ids = spark.range(size).select(F.col("id").cast("int").alias("id"))
+        rows = ids.groupBy(F.pmod(F.hash("id"), F.lit(n)).alias("p")).agg(F.min("id").alias("id")).collect()
+        labels, size = {r["p"]: r["id"] for r in rows}, size * 2
+    return [labels[p] for p in range(n)]
+
+
 def text_chunks(batch: pa.RecordBatch, column: str = "text", max_bytes: int = 1_000_000) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
     """Slices of a batch of about max_bytes of text (one row at least): the slice, its bytes, its n+1 offsets.
 
