@@ -327,3 +327,23 @@ def test_fingerprints_add_and_take_away(spark):
     both = spark.createDataFrame([(rows[0]["vector"], rows[1]["vector"], rows[2]["vector"])], "a array<long>, b array<long>, c array<long>")
     out = both.select(fingerprints.add(F.col("a"), F.col("b")).alias("sum"), fingerprints.add(F.col("c"), F.col("b"), -1).alias("rest")).head()
     assert out["sum"] == rows[2]["vector"] and out["rest"] == rows[0]["vector"] and rows[2]["fingerprint"] == rows[3]["fingerprint"]
+
+
+@pytest.mark.parametrize("flaw", ["plain", "apart"])
+def test_word_ids_without_short_cuts(flaw):
+    w = packing.WordIds(_tokenizer_assets.path("word_bpe_49k.json"))
+    assert w.plain and w.apart
+    setattr(w, flaw, False)
+    for t in ["Don't STOP'S  ß Ñandú, éa. A.b, é.\n, , Ñ É, École", "x y z 12ab"]:
+        assert np.frombuffer(w.batch([t.encode()])[0], "<u4").tolist() == w.tok.encode(t, add_special_tokens=False).ids
+
+
+def test_word_ids_of_another_tokenizer(tmp_path):
+    from tokenizers import Tokenizer, models, pre_tokenizers
+
+    made = Tokenizer(models.WordLevel({"the": 0, "cat": 1, "[UNK]": 2, " ": 3}, unk_token="[UNK]"))
+    made.pre_tokenizer = pre_tokenizers.Split(" ", "isolated")  # white space is a token here
+    made.save(str(tmp_path / "t.json"))
+    w = packing.WordIds(str(tmp_path / "t.json"))
+    assert not w.apart
+    assert np.frombuffer(w.batch([b"the cat the"])[0], "<u4").tolist() == [0, 3, 1, 3, 0]

@@ -42,23 +42,46 @@ def tokenizer(path: str):
 _PLAIN = re.compile("([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,]?)")
 
 
+#: Words that short cuts are tried out on.
+_TRIED = ("the", "Engine", "l'eau", "AGES,", "Straße.", "niños", "É", "a.b", "12,5", "x", "I'm", "ÀÉÎ", "don't,", "été.", "#tag", "über")
+
+
 class WordIds(dict):
-    """Ids (little-endian unsigned 32-bit) of words in UTF-8 under a tokenizer that never merges across ASCII white
-    space; a word that is missing is looked up in the library and kept."""
+    """Ids (little-endian unsigned 32-bit) of words in UTF-8; a word that is missing is looked up in the library and
+    kept. What the short cuts assume of a tokenizer file is tried out on it first: without ``apart`` (no token spans
+    ASCII white space, which gives none) whole texts go to the library, without ``plain`` (the model may be asked for
+    lower-cased letters) all words do."""
 
     def __init__(self, path: str):
         super().__init__()
         self.tok, self.cores = tokenizer(path), {}
-        letters = sorted({c.lower() for c in map(chr, range(65, 256)) if _PLAIN.fullmatch(c)} | {".", ","})
-        self.mapped = {ord(c): self.tok.pre_tokenizer.pre_tokenize_str(c)[0][0] for c in letters}
         self.packed = np.arange(self.tok.get_vocab_size(with_added_tokens=True), dtype="<u4").tobytes()
-        self.ends = {c.encode(): self._ids(c) for c in ".,"}
+        self.mapped, self.ends, self.plain = {}, {}, False
+        encode = lambda t: self.tok.encode(t, add_special_tokens=False).ids
+        self.apart = all(encode(s.join(ws)) == sum((encode(w) for w in ws), []) for s in " \t\n\r\x0b\x0c" for ws in (_TRIED[k : k + 3] for k in range(len(_TRIED))))
+        try:
+            letters = sorted({c.lower() for c in map(chr, range(65, 256)) if _PLAIN.fullmatch(c)} | {".", ","})
+            self.mapped = {ord(c): self.tok.pre_tokenizer.pre_tokenize_str(c)[0][0] for c in letters}
+            self.ends = {c.encode(): self._ids(c) for c in ".,"}
+            self.plain = True
+            self.plain = all(self[w.encode()] == self._whole(w) for w in [*_TRIED, *(x + c for c in map(chr, range(65, 256)) if _PLAIN.fullmatch(c) for x in ("a", "Es", ""))])
+        except Exception:  # a tokenizer without these parts
+            self.plain = False
+        self.clear()
+        self.cores.clear()
+
+    def _whole(self, text: str) -> bytes:
+        ids = self.tok.encode(text, add_special_tokens=False).ids
+        return struct.pack(f"<{len(ids)}I", *ids)
 
     def _ids(self, letters: str) -> bytes:
         packed = self.packed
         return b"".join([packed[4 * t.id : 4 * t.id + 4] for t in self.tok.model.tokenize(letters)])
 
     def __missing__(self, w: bytes) -> bytes:
+        if not self.plain:
+            self[w] = found = self._whole(w.decode("utf-8", "replace"))
+            return found
         end = self.ends.get(w[-1:])
         body = w if end is None else w[:-1]
         key = body.lower()  # ASCII letters only
@@ -70,8 +93,7 @@ class WordIds(dict):
                 text = w.decode("utf-8", "replace")
                 plain = _PLAIN.fullmatch(text)
                 if not plain:
-                    ids = self.tok.encode(text, add_special_tokens=False).ids
-                    self[w] = found = struct.pack(f"<{len(ids)}I", *ids)
+                    self[w] = found = self._whole(text)
                     return found
                 found = self.cores[key] = self._ids(plain[1].lower().translate(self.mapped))
         self[w] = found = found if end is None else found + end
@@ -81,6 +103,8 @@ class WordIds(dict):
         if len(self) > MEMO_WORDS:
             self.clear()
             self.cores.clear()
+        if not self.apart:
+            return [self._whole(t.decode("utf-8", "replace")) if t else b"" for t in texts]
         of = self.__getitem__
         return [b"".join(map(of, t.split())) if t else b"" for t in texts]
 
@@ -171,12 +195,11 @@ def pack(cut: DataFrame, capacity: int = 2048) -> DataFrame:
     counts = {int(r["length"]): int(r["n"]) for r in by_salt.groupBy("length").agg(F.sum("count").alias("n")).collect()}
     slots = spark.createDataFrame(plan(counts, capacity) or [(0, 0, 0, 0, 1, 0)], "length long, _lo long, _hi long, _first long, _each long, _used long")
     before = by_salt.select("length", "_salt", (F.sum("count").over(Window.partitionBy("length").orderBy("_salt")) - F.col("count")).alias("_before"))
-    ranked = (
-        salted.withColumn("_n", F.row_number().over(Window.partitionBy("length", "_salt").orderBy("doc_id", "piece")) - 1)
-        .join(F.broadcast(before), ["length", "_salt"])
-        .withColumn("_rank", F.col("_before") + F.col("_n"))
-    )
-    placed = ranked.join(F.broadcast(slots), (ranked["length"] == slots["length"]) & (ranked["_rank"] >= slots["_lo"]) & (ranked["_rank"] < slots["_hi"])).drop(slots["length"])
+    ranked = salted.withColumn("_n", F.row_number().over(Window.partitionBy("length", "_salt").orderBy("doc_id", "piece")) - 1)
+    # the window's partitioning serves the join too
+    ranked = ranked.join(before, ["length", "_salt"]).withColumn("_rank", F.col("_before") + F.col("_n"))
+    within = (ranked["length"] == slots["length"]) & (ranked["_rank"] >= slots["_lo"]) & (ranked["_rank"] < slots["_hi"])
+    placed = ranked.join(F.broadcast(slots), within).drop(slots["length"])  # a few rows for each length
     step = F.col("_rank") - F.col("_lo")
     return placed.select(
         *cut.columns,
