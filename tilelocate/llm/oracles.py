@@ -50,18 +50,19 @@ tw AS (SELECT doc_id, k FROM g QUALIFY count(*) OVER (PARTITION BY doc_id, g) >
 rep AS (SELECT doc_id, sum(least(8, COALESCE(nxt - k, 8))) AS n FROM (SELECT doc_id, k, lead(k) OVER (PARTITION BY doc_id ORDER BY k) AS nxt FROM tw) GROUP BY doc_id),
 b AS MATERIALIZED (SELECT doc_id, lang, len(w) AS n_words, length(array_to_string(w, '')) AS word_chars, length(text) AS n_chars, len(regexp_extract_all(text, '[#*$%&|<>]')) AS n_symbols,
  len(list_filter(str_split(text, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]'))) - len(list_distinct(list_filter(str_split(text, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')))) AS n_dup_lines, COALESCE(rep.n, 0) AS n_repeat_words,
- len(regexp_extract_all(text, '[0-9]')) AS digit, len(regexp_extract_all(text, '[A-Z]')) AS upper, len(regexp_extract_all(text, '[.,;:!?()''"-]')) AS punct, strlen(text) - length(text) AS wide FROM d LEFT JOIN rep USING (doc_id)),
+ len(regexp_extract_all(text, '[0-9]')) AS digit, len(regexp_extract_all(text, '[A-Z]')) AS upper, len(regexp_extract_all(text, '[.,;:!?()''"-]')) AS punct, len(regexp_extract_all(text, '[^\x00-\x7F]')) AS wide FROM d LEFT JOIN rep USING (doc_id)),
 good AS (SELECT doc_id FROM b WHERE n_words >= 20 AND 100 * n_repeat_words <= 30 * n_words AND 100 * n_symbols <= {quality.MAX_SYMBOL_PERCENT} * n_chars),
-cl AS MATERIALIZED (SELECT doc_id, lang, unnest(range(7)) AS k, unnest([n_chars - word_chars, digit, upper, punct, n_symbols, wide, greatest(n_chars - (n_chars - word_chars + digit + upper + punct + n_symbols), 0)]) AS n FROM b),
+cl AS MATERIALIZED (SELECT doc_id, lang, unnest(range(7)) AS k, unnest([n_chars - word_chars, digit, upper, punct, n_symbols, wide, word_chars - digit - upper - punct - n_symbols - wide]) AS n FROM b),
 wd AS (SELECT doc_id, list_position({_LIST}, lower(rtrim(x, '.,'))) AS k, count(*) AS n FROM (SELECT doc_id, unnest(w) AS x FROM d) GROUP BY ALL),
 co AS MATERIALIZED (SELECT d.doc_id, d.lang, t.k, COALESCE(wd.n, 0) AS n FROM d CROSS JOIN (SELECT unnest(range(1, {len(quality.WORDS) + 1})) AS k) t LEFT JOIN wd ON wd.doc_id = d.doc_id AND wd.k = t.k),
 sy AS MATERIALIZED (SELECT doc_id, lang, k, sum(n) AS n FROM (SELECT doc_id, lang, CASE WHEN k = 4 THEN 0 ELSE 1 END AS k, n FROM cl) GROUP BY ALL),
 js_ AS (SELECT doc_id, min(js) AS js FROM {_distance("sy", "y")} GROUP BY doc_id),
 jc AS (SELECT doc_id, min(js) AS js FROM {_distance("cl", "y")} GROUP BY doc_id),
 jw AS (SELECT doc_id, min(js) AS js FROM {_distance("co", "y")} GROUP BY doc_id),
-j AS (SELECT b.*, jc.js AS cd, js_.js AS sd, jw.js AS wdist, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed FROM b LEFT JOIN jc USING (doc_id) LEFT JOIN js_ USING (doc_id) LEFT JOIN jw USING (doc_id))
+li AS MATERIALIZED (SELECT b.lang, 100 * sum(x.n) >= {quality.MIN_COMMON_PERCENT} * sum(n_words) AS listed FROM b JOIN good USING (doc_id) JOIN (SELECT doc_id, sum(n) AS n FROM co GROUP BY doc_id) x USING (doc_id) WHERE b.lang IS NOT NULL GROUP BY b.lang),
+j AS (SELECT b.*, COALESCE(li.listed, (SELECT bool_and(listed) FROM li), false) AS decides, jc.js AS cd, js_.js AS sd, jw.js AS wdist, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed FROM b LEFT JOIN jc USING (doc_id) LEFT JOIN js_ USING (doc_id) LEFT JOIN jw USING (doc_id) LEFT JOIN li ON li.lang = b.lang)
 SELECT doc_id, CAST(n_words AS BIGINT) AS n_words, CAST(word_chars AS BIGINT) AS word_chars, CAST(n_symbols AS BIGINT) AS n_symbols, CAST(n_dup_lines AS BIGINT) AS n_dup_lines, CAST(n_repeat_words AS BIGINT) AS n_repeat_words, base_failed,
- NOT base_failed AND NOT (n_chars >= {quality.GUARD_CHARS} AND (COALESCE(cd, 0.0) > {quality.MAX_CHAR_DISTANCE} OR COALESCE(sd, 0.0) > {quality.MAX_SYMBOL_DISTANCE})) AND NOT (n_words >= {quality.GUARD_WORDS} AND COALESCE(wdist, 1.0) > {quality.MAX_WORD_DISTANCE}) AS kept,
+ NOT base_failed AND NOT (n_chars >= {quality.GUARD_CHARS} AND (COALESCE(cd, 0.0) > {quality.MAX_CHAR_DISTANCE} OR COALESCE(sd, 0.0) > {quality.MAX_SYMBOL_DISTANCE})) AND NOT (decides AND n_words >= {quality.GUARD_WORDS} AND COALESCE(wdist, 1.0) > {quality.MAX_WORD_DISTANCE}) AS kept,
  round(cd, 6) AS char_distance, round(sd, 6) AS symbol_distance, round(wdist, 6) AS word_distance FROM j"""
 
 

@@ -3,8 +3,8 @@
 A document's histograms of character classes, of symbols against all else, and of common words are compared with each
 language's reference by Jensen-Shannon distance (base 2, 0 to 1); the nearest language counts. A reference is the sum
 over all documents labelled with the language that the base rules pass and that have at most one symbol in a hundred
-characters. The
-distances decide only above minimum lengths. One pass over the texts makes a row of counts for each document; one
+characters. The distances decide only above minimum lengths, and the one of words only where the listed words make up
+``MIN_COMMON_PERCENT`` of the words of the reference of the document's language: of all references where it has none. One pass over the texts makes a row of counts for each document; one
 shuffle carries those, not the texts.
 
 Null or empty text: no words, all counts 0, base_failed. Null lang: judged, but adds to no reference. Repeated rows
@@ -14,6 +14,8 @@ read, whatever other columns there are.
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -26,6 +28,8 @@ MAX_REPEAT_PERCENT = 30
 GUARD_CHARS, GUARD_WORDS = 200, 40
 MAX_CHAR_DISTANCE, MAX_SYMBOL_DISTANCE, MAX_WORD_DISTANCE = 0.32, 0.15, 0.80
 MAX_SYMBOL_PERCENT = 1  # in texts that references are made of
+MIN_COMMON_PERCENT = 5
+#: With more values of lang, those with the most words have references.
 MAX_LANGUAGES = 500
 #: Frequent function words of four languages.
 COMMON = (
@@ -70,7 +74,7 @@ def measures(docs: DataFrame) -> DataFrame:
     df = df.withColumn("_words", word_array(F.col("text")))
     lines = F.filter(F.split("text", "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     # what is neither a small letter nor white space, a few hundredths of a text, is all that the other classes need
-    df = df.withColumn("_lines", lines).withColumn("_odd", F.regexp_replace("text", r"[a-z\x20\x09-\x0D\xDF-\xF6\xF8-\xFF]+", "")).withColumns({
+    df = df.withColumn("_lines", lines).withColumn("_odd", F.regexp_replace("text", r"[a-z\x20\x09-\x0D]+", "")).withColumns({
         "n_words": F.size("_words").cast("long"),
         "word_chars": F.length(F.array_join("_words", "")).cast("long"),
         "n_chars": F.length("text").cast("long"),
@@ -79,31 +83,44 @@ def measures(docs: DataFrame) -> DataFrame:
         "_digit": F.regexp_count("_odd", F.lit("[0-9]")).cast("long"),
         "_upper": F.regexp_count("_odd", F.lit("[A-Z]")).cast("long"),
         "_punct": F.regexp_count("_odd", F.lit("[.,;:!?()'\"-]")).cast("long"),
-        "_wide": (F.octet_length("text") - F.length("text")).cast("long"),
+        "_wide": F.regexp_count("_odd", F.lit(r"[^\x00-\x7F]")).cast("long"),
     })
     df = repeat_words(df, "_words", "n_repeat_words")
     base = ["_row", "doc_id", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_chars", "_digit", "_upper", "_punct", "_wide"]
     known = df.sparkSession.createDataFrame([(w, i) for i, w in enumerate(WORDS)], "_w string, _k int")
-    longest = max(map(len, WORDS)) + 1
-    short = F.filter("_words", lambda w: F.length(w) <= longest)
-    said = df.select(*base, F.explode_outer(short).alias("_w0")).withColumn("_w", F.lower(F.rtrim(F.col("_w0"), F.lit(".,")))).join(F.broadcast(known), "_w", "left")
+    listed = F.filter(F.transform("_words", lambda w: F.lower(F.rtrim(w, F.lit(".,")))), lambda w: w.isin(*WORDS))
+    said = df.select(*base, F.explode_outer(listed).alias("_w")).join(F.broadcast(known), "_w", "left")
     counts = said.groupBy(*base).agg(*(F.count_if(F.col("_k") == i).alias(f"_c{i}") for i in range(len(WORDS))))
     space = F.col("n_chars") - F.col("word_chars")
-    taken = space + F.col("_digit") + F.col("_upper") + F.col("_punct") + F.col("n_symbols")
-    classes = F.array(space, F.col("_digit"), F.col("_upper"), F.col("_punct"), F.col("n_symbols"), F.col("_wide"), F.greatest(F.col("n_chars") - taken, F.lit(0).cast("long")))
-    return counts.select("doc_id", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_chars", classes.alias("classes"), F.array(*(F.col(f"_c{i}") for i in range(len(WORDS)))).alias("common"))
+    others = [space, *(F.col(c) for c in ("_digit", "_upper", "_punct", "n_symbols", "_wide"))]
+    rest = F.col("n_chars")
+    for c in others:
+        rest = rest - c
+    common = F.array(*(F.col(f"_c{i}") for i in range(len(WORDS))))
+    own = ["doc_id", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_chars"]
+    return counts.select(*own, F.array(*others, rest).alias("classes"), common.alias("common"))
 
 
 def base_failed() -> Column:
     return (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
 
 
-def references(measured: DataFrame) -> dict[str, tuple[list[float], list[float], list[float]]]:
-    """Shares of classes, of common words and of symbols for each language, of which a row comes to the driver."""
+@dataclass(frozen=True)
+class Reference:
+    """One language's shares of classes, common words and symbols, and whether the listed words are common in it."""
+
+    classes: list[float]
+    common: list[float]
+    symbols: list[float]
+    listed: bool
+
+
+def references(measured: DataFrame) -> dict[str, Reference]:
+    """References by language, of which a row comes to the driver."""
     sums = [F.sum(F.col("classes")[i]).alias(f"a{i}") for i in range(len(CLASSES))] + [F.sum(F.col("common")[i]).alias(f"b{i}") for i in range(len(WORDS))]
-    rows = measured.where(F.col("lang").isNotNull() & ~base_failed() & (100 * F.col("n_symbols") <= MAX_SYMBOL_PERCENT * F.col("n_chars"))).groupBy("lang").agg(*sums).limit(MAX_LANGUAGES + 1).collect()
-    if len(rows) > MAX_LANGUAGES:
-        raise ValueError(f"more than {MAX_LANGUAGES} languages")
+    clean = ~base_failed() & (100 * F.col("n_symbols") <= MAX_SYMBOL_PERCENT * F.col("n_chars"))
+    rows = measured.where(F.col("lang").isNotNull() & clean).groupBy("lang").agg(*sums, F.sum("n_words").alias("words"))
+    rows = rows.orderBy(F.desc("words"), "lang").limit(MAX_LANGUAGES).collect()
 
     def shares(v):
         return [x / max(sum(v), 1) for x in v]
@@ -111,8 +128,9 @@ def references(measured: DataFrame) -> dict[str, tuple[list[float], list[float],
     out = {}
     for r in sorted(rows, key=lambda r: r["lang"]):
         classes = [r[f"a{i}"] for i in range(len(CLASSES))]
+        common = [r[f"b{i}"] for i in range(len(WORDS))]
         symbols = classes[CLASSES.index("symbol")]
-        out[r["lang"]] = (shares(classes), shares([r[f"b{i}"] for i in range(len(WORDS))]), shares([symbols, sum(classes) - symbols]))
+        out[r["lang"]] = Reference(shares(classes), shares(common), shares([symbols, sum(classes) - symbols]), 100 * sum(common) >= MIN_COMMON_PERCENT * r["words"])
     return out
 
 
@@ -139,12 +157,19 @@ def judge(docs: DataFrame, max_char: float = MAX_CHAR_DISTANCE, max_symbol: floa
     null = F.lit(None).cast("double")
 
     def nearest(which, counts):
-        each = [js_distance(counts, f"{counts}_total", r[which]) for r in refs.values()]
+        each = [js_distance(counts, f"{counts}_total", getattr(r, which)) for r in refs.values()]
         return F.least(*each) if len(each) > 1 else each[0] if each else null
 
-    out = rows.withColumn("char_distance", nearest(0, "classes")).withColumn("symbol_distance", nearest(2, "symbols")).withColumn("word_distance", nearest(1, "common"))
+    out = rows.withColumn("char_distance", nearest("classes", "classes"))
+    out = out.withColumn("symbol_distance", nearest("symbols", "symbols")).withColumn("word_distance", nearest("common", "common"))
     out = out.withColumn("base_failed", base_failed())
     over = lambda c, most: F.coalesce(c, F.lit(0.0)) > most
     odd_chars = (F.col("n_chars") >= GUARD_CHARS) & (over("char_distance", max_char) | over("symbol_distance", max_symbol))
-    odd_words = (F.col("n_words") >= GUARD_WORDS) & (F.coalesce("word_distance", F.lit(0.0 if not refs else 1.0)) > max_word)
-    return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & ~odd_chars & ~odd_words).alias("kept"), F.round("char_distance", 6).alias("char_distance"), F.round("symbol_distance", 6).alias("symbol_distance"), F.round("word_distance", 6).alias("word_distance"), "n_chars", "lang")
+    decides = F.lit(bool(refs) and all(r.listed for r in refs.values()))
+    for lang, r in refs.items():
+        decides = F.when(F.col("lang") == lang, r.listed).otherwise(decides)
+    odd_words = decides & (F.col("n_words") >= GUARD_WORDS) & (F.coalesce("word_distance", F.lit(1.0)) > max_word)
+    verdict = (~F.col("base_failed") & ~odd_chars & ~odd_words).alias("kept")
+    distances = [F.round(c, 6).alias(c) for c in ("char_distance", "symbol_distance", "word_distance")]
+    base = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed"]
+    return out.select(*base, verdict, *distances, "n_chars", "lang")
