@@ -3,7 +3,7 @@
 Candidates: values of 8 characters or more assigned to a name with a word such as token in it, strings of known shapes,
 and long strings that mix letters and digits, each as long as it runs. A word inside an ordinary one (author, secretary,
 tokenizer) is none. Features: length, character transitions, share of digits and of distinct characters, dictionary
-coverage, path and address shapes, neighbouring words. The forest is Spark ML's, fitted on labelled findings;
+coverage (share of characters in words of ``DICTIONARY``), path and address shapes, neighbouring words. The forest is Spark ML's, fitted on labelled findings;
 ``labelled_findings`` makes a fixed set of ``TRAINING_ROWS`` by rule, ``fit`` takes any other. Only texts with a digit,
 =, :, the head of a private key or of a web token are searched: no others have a candidate.
 
@@ -33,7 +33,21 @@ PATTERN = (
     rf"|(?<!{_CHARS})(?=[A-Za-z+/_\-]*+[0-9]){_CHARS}{{16,}}={{0,2}})"
 )
 FEATURES = ("length", "transitions", "digits", "distinct", "hex", "dictionary", "path", "address", "keyword", "assigned", "quoted", "benign")
-_DICTIONARY = r"(?i)(?:the|and|for|with|from|page|image|file|test|user|name|data|index|main|home|news|tion|ing|able|content|default|version|example|select|update)"
+#: Frequent words of prose and of names in code and addresses, in alphabetical order.
+DICTIONARY = (
+    "access account action active address after archive article asset author back base before block blog body book build "
+    "cache card change chapter check client close code comment common config contact content context cookie copy count "
+    "create custom data database date default delete description detail directory document domain download email entry error "
+    "event example export feature file filter first folder font form format forum frame from full game general group header "
+    "help history home host hotel html icon image import index info input item language large last latest layout left level "
+    "library license link list load location login mail main master media member memory menu message model module month more "
+    "music name native network news next note number object offer online open option order page paper parent part path "
+    "payment photo plan point policy preview price print private product profile project public query random record region "
+    "report request resource result review root scale search section select server service session setting share simple site "
+    "small social source style support system table template test text that the theme thread time title type unit update "
+    "upload user value version video view web with word world"
+).split()
+_DICTIONARY = "(?i)(?:" + "|".join(sorted((w for w in DICTIONARY if len(w) > 2), key=len, reverse=True)) + ")"
 
 
 def candidates(docs: DataFrame) -> DataFrame:
@@ -118,17 +132,20 @@ def scan(docs: DataFrame, model: RandomForestClassificationModel | None = None,
 
 
 def redact(docs: DataFrame, model: RandomForestClassificationModel | None = None, mark: str = "[secret]") -> DataFrame:
-    """docs with every secret of a text replaced by mark; all other columns and rows as they are."""
-    found = scan(docs, model).where("is_secret").groupBy("doc_id").agg(F.collect_set("candidate").alias("_s"))
+    """docs with every secret of a text replaced by mark; all other columns and rows as they are. Findings belong to a
+    row with its text, not to its doc_id, which may be null or repeat. Texts too short for a candidate are spread."""
+    own, alone = F.xxhash64(docs["doc_id"], docs["text"]), F.xxhash64(F.lit("short"), F.monotonically_increasing_id())
+    key = F.when(F.length(docs["text"]) >= 8, own).otherwise(alone)
+    keyed = docs.select(key.alias("k"), docs["text"].alias("t"), F.struct(*(docs[c] for c in docs.columns)).alias("r"))
+    found = scan(keyed.select(F.col("k").alias("doc_id"), F.col("t").alias("text")), model).where("is_secret")
+    found = found.groupBy(F.col("doc_id").alias("k")).agg(F.collect_set("candidate").alias("s"))
     by_length = lambda a, b: F.when(F.length(a) > F.length(b), -1).when(F.length(a) < F.length(b), 1).otherwise(0)
-    found = found.select(F.col("doc_id").alias("_id"), F.array_sort("_s", by_length).alias("_s"))
-    joined = docs.join(found, docs["doc_id"].eqNullSafe(found["_id"]), "left")
-    text = F.when(F.col("_s").isNotNull(), F.aggregate("_s", docs["text"], lambda t, s: F.replace(t, s, F.lit(mark)))).otherwise(docs["text"])
-    return joined.select(*(text.alias(c) if c == "text" else docs[c] for c in docs.columns))
+    joined = keyed.join(found.select("k", F.array_sort("s", by_length).alias("s")), "k", "left")
+    hidden = F.aggregate("s", F.col("t"), lambda t, x: F.replace(t, x, F.lit(mark)))
+    text = F.when(F.col("s").isNotNull(), hidden).otherwise(F.col("t"))
+    return joined.select(*(text.alias(c) if c == "text" else F.col("r")[c].alias(c) for c in docs.columns))
 
 
 def as_findings(found: DataFrame) -> DataFrame:
     """Findings without the secret itself: its digest instead."""
     return found.select("doc_id", "start", "length", F.sha2(F.col("candidate").cast("binary"), 256).alias("candidate_sha256"), "score", "is_secret")
-
-
