@@ -104,6 +104,7 @@ def labelled_findings(spark: SparkSession, n: int = TRAINING_ROWS) -> DataFrame:
         (F.left(h(6), F.lit(40)), F.concat(pick(["token", "token", "auth"]), F.lit(' = "')), pick(['"### ', '" ', '". ']), 1),
         (F.left(num, F.lit(16)), pick([" card ", " ", "de "]), pick([" ", "$$$ ", "."]), 0),
         (F.concat(words, F.left(num, F.lit(3))), pick([" ", "/", "http://www.example.com/"]), pick([".html", " ", "/"]), 0),
+        (F.concat(pick(["/", "/var/", "a/", "/user/local/"]), words, F.left(num, size % 5 + 1)), pick([" ", '"', "in "]), pick([" ", ".", ".png"]), 0),
         (F.concat(F.left(h(1), F.lit(8)), F.lit("-"), F.substring(h(1), 9, 4), F.lit("-"), F.substring(h(1), 13, 4), F.lit("-"), F.substring(h(1), 17, 12)), pick(["uuid ", "id: ", "uuid="]), F.lit(" "), 0),
         (F.left(h(2), F.lit(40)), pick(["commit ", "sha1 ", "checksum: "]), F.lit("\n"), 0),
         (F.concat(F.lit("mail"), F.left(num, F.lit(14))), pick(["the ", "a."]), pick(["@mail2.example.com", ".example.org"]), 0),
