@@ -76,13 +76,26 @@ def _split(url: str) -> tuple[str, str]:
     return f"translate(regexp_extract({rest}, '^([^/?#]*)', 1), '{_UP}', '{_LOW}')", f"regexp_extract({rest}, '^[^/?#]*([^?#]*)', 1)"
 
 
+def _node(url: str) -> str:
+    scheme, path = f"lower(regexp_extract({url}, '^([^:/?#]+)://', 1))", f"regexp_extract({url}, '^[^:/?#]+://[^/?#]*([^?#]*)', 1)"
+    host = f"lower(regexp_extract({url}, '^[^:/?#]+://([^/?#]*)', 1))"
+    host = f"CASE {scheme} WHEN 'http' THEN regexp_replace({host}, ':80$', '') WHEN 'https' THEN regexp_replace({host}, ':443$', '') ELSE regexp_replace({host}, ':$', '') END"
+    parts = f"str_split({path}, '/')"
+    walked = f"list_reduce(list_prepend('', {parts}[2:]), lambda d, x: CASE x WHEN '..' THEN regexp_replace(d, '/[^/]*$', '') WHEN '.' THEN d ELSE d || '/' || x END)"
+    whole = f"({walked} || CASE WHEN {parts}[-1] IN ('.', '..') THEN '/' ELSE '' END)"
+    return f"CASE WHEN {scheme} <> '' THEN {scheme} || '://' || {host} || CASE WHEN {whole} = '' THEN '/' ELSE {whole} END || regexp_extract({url}, '^[^?#]*(\\?[^#]*)', 1) END"
+
+
 _H, _P = _split("url")
 _NH, _NP = _split("node")
-OP8 = rf"""WITH RECURSIVE own AS MATERIALIZED (SELECT page_id, url, html, {_H} AS host, {_P} AS path FROM pages),
+OP8 = rf"""WITH RECURSIVE own AS MATERIALIZED (SELECT page_id, url, html, {_node("url")} AS node, {_H} AS host, {_P} AS path FROM pages),
 named AS (SELECT url, regexp_extract(list_filter(regexp_extract_all(html, '(?i)<link\b[^>]*>'), lambda t: regexp_matches(t, '(?i)\brel\s*=\s*["'']?canonical\b'))[1], '(?i)\bhref\s*=\s*["'']?([^"''\s>]+)', 1) AS t FROM own
  UNION ALL SELECT url, regexp_extract(list_filter(regexp_extract_all(html, '(?i)<meta\b[^>]*>'), lambda t: regexp_matches(t, '(?i)\bhttp-equiv\s*=\s*["'']?refresh\b'))[1], '(?i)\bcontent\s*=\s*["''][^"''>]*?url\s*=\s*[''"]?([^"''\s>]+)', 1) FROM own),
-links AS (SELECT url AS a, CASE WHEN starts_with(u, '//') THEN regexp_extract(url, '^([^:/?#]+:)', 1) || u WHEN starts_with(u, '/') THEN regexp_extract(url, '^([^:/?#]+://[^/?#]*)', 1) || u ELSE u END AS b FROM (SELECT url, replace(t, '&amp;', '&') AS u FROM named WHERE t IS NOT NULL AND t <> '' AND contains(url, '://'))),
-sides AS MATERIALIZED (SELECT a, b FROM links WHERE contains(b, '://') AND a <> b UNION SELECT b, a FROM links WHERE contains(b, '://') AND a <> b),
+targets AS (SELECT url, CASE WHEN regexp_matches(u, '^[A-Za-z][A-Za-z0-9+.-]*://') THEN u WHEN starts_with(u, '//') THEN regexp_extract(url, '^([^:/?#]+:)', 1) || u WHEN regexp_matches(u, '^[A-Za-z][A-Za-z0-9+.-]*:') THEN NULL
+ WHEN starts_with(u, '/') THEN regexp_extract(url, '^([^:/?#]+://[^/?#]*)', 1) || u WHEN starts_with(u, '?') OR starts_with(u, '#') THEN regexp_extract(url, '^([^?#]*)', 1) || u
+ ELSE regexp_extract(url, '^([^:/?#]+://[^/?#]*)', 1) || '/' || regexp_extract(url, '^[^:/?#]+://[^/?#]*/([^?#]*/)?', 1) || u END AS target FROM (SELECT url, replace(t, '&amp;', '&') AS u FROM named WHERE t IS NOT NULL AND t <> '' AND contains(url, '://'))),
+links AS (SELECT {_node("url")} AS a, {_node("target")} AS b FROM targets),
+sides AS MATERIALIZED (SELECT a, b FROM links WHERE a <> b UNION SELECT b, a FROM links WHERE a <> b),
 reach(a, node) AS (SELECT a, b FROM sides UNION SELECT reach.a, sides.b FROM reach JOIN sides ON reach.node = sides.a),
-heard AS (SELECT a AS url, CASE WHEN bool_or(act = 'allow') THEN 'allow' WHEN bool_or(act = 'block') THEN 'block' ELSE 'allow' END AS v FROM (SELECT a, {_rule(_NH, _NP, 1)} AS act FROM reach) GROUP BY a)
-SELECT page_id, host, path, {_rule("host", "path", 0)} AS rule, COALESCE({_rule("host", "path", 1)}, heard.v, 'allow') AS verdict FROM own LEFT JOIN heard ON heard.url = own.url"""
+heard AS (SELECT a AS node, CASE WHEN bool_or(act = 'allow') THEN 'allow' WHEN bool_or(act = 'block') THEN 'block' ELSE 'allow' END AS v FROM (SELECT a, {_rule(_NH, _NP, 1)} AS act FROM reach) GROUP BY a)
+SELECT page_id, host, path, {_rule("host", "path", 0)} AS rule, COALESCE({_rule("host", "path", 1)}, heard.v, 'allow') AS verdict FROM own LEFT JOIN heard ON heard.node = own.node"""
