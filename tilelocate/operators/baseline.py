@@ -9,10 +9,27 @@ from .binary import hamming
 from .mih import masks
 
 
+#: Rows of a stated query set that are broadcast; beyond, queries and reference meet in blocks.
+BROADCAST_ROWS = 20_000
+
+
+def against_all(queries: DataFrame, rows: DataFrame, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
+    """Every row with every query of a stated set. A set of checked size is broadcast; a larger one is dealt into blocks
+    of that size, each of which meets a copy of the rows: a scan costs queries x rows either way."""
+    n = queries.count()
+    if n <= broadcast_rows:
+        return rows.crossJoin(F.broadcast(queries))
+    blocks = -(-n // broadcast_rows)
+    dealt = queries.withColumn("_block", F.pmod(F.xxhash64(*queries.columns), F.lit(blocks)).cast("int"))
+    copies = rows.withColumn("_block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    copies = copies.withColumn("_salt", F.pmod(F.xxhash64(*rows.columns), F.lit(64)).cast("int"))
+    spread = dealt.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(63))))
+    return copies.join(spread, ["_block", "_salt"]).drop("_block", "_salt")
+
+
 def hamming_scan(queries: DataFrame, codes: DataFrame, r: int, m: int = 4) -> DataFrame:
-    """Every query feature against every reference feature: the stated query set in a broadcast, not all pairs of the
-    reference. queries: a set of bounded size (qfeature, qcode)."""
-    pairs = codes.crossJoin(F.broadcast(queries)).withColumn("hd", hamming(F.col("qcode"), F.col("code"), m))
+    """Every query feature against every reference feature: a stated query set (qfeature, qcode) against all rows."""
+    pairs = against_all(queries, codes).withColumn("hd", hamming(F.col("qcode"), F.col("code"), m))
     return pairs.where(F.col("hd") <= r)
 
 
@@ -25,8 +42,8 @@ def single_table(queries: DataFrame, codes: DataFrame, r: int, bits: int = 16) -
 
 def exact_features(queries: DataFrame, features: DataFrame, n: int = 1) -> DataFrame:
     """The n nearest reference vectors by squared distance in the original space, ties to the smaller id: what hashing
-    avoids. queries: a bounded set (qfeature, qvec_q)."""
-    pairs = features.crossJoin(F.broadcast(queries))
+    avoids. queries: a stated set (qfeature, qvec_q)."""
+    pairs = against_all(queries, features)
     dist = F.aggregate(F.zip_with("qvec", "qvec_q", lambda a, b: (a - b) * (a - b)), F.lit(0).cast("long"), lambda s, x: s + x)
     w = Window.partitionBy("qfeature").orderBy("dist", "feature_id")
     return pairs.select("qfeature", "feature_id", "tile_id", dist.alias("dist")).withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= n)
@@ -39,9 +56,9 @@ def chance(truth: DataFrame, tiles: int) -> DataFrame:
 
 
 def contains_scan(items: DataFrame, docs: DataFrame) -> DataFrame:
-    """item_id, doc_id where the text holds the item's text: the bounded item list is broadcast, documents stream by."""
-    i = F.broadcast(items.select("item_id", F.col("text").alias("_passage")))
-    return docs.select("doc_id", "text").join(i, F.contains("text", F.col("_passage"))).select("item_id", "doc_id")
+    """item_id, doc_id where the text holds the item's text: every document with every item of the stated list."""
+    pairs = against_all(items.select("item_id", F.col("text").alias("_passage")), docs.select("doc_id", "text"))
+    return pairs.where(F.contains("text", F.col("_passage"))).select("item_id", "doc_id")
 
 
 def spark_lsh(features: DataFrame, length: float = 0.5, tables: int = 4, threshold: float = 1.1, seed: int = 1) -> DataFrame:

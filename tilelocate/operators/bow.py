@@ -2,18 +2,26 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .vote import rank_top
+
 
 def counts(assigned: DataFrame, key: str = "tile_id") -> DataFrame:
-    return assigned.groupBy(key, "word_id").agg(F.count("*").cast("long").alias("n"))
+    """key, word_id, n. Rows meet by key alone, so that a tile's total needs no further shuffle; features of a tile are
+    counted before they are sent."""
+    part = assigned.groupBy(key, "word_id").agg(F.count("*").alias("n"))
+    return part.select(key, "word_id", F.col("n").cast("long").alias("n"))
 
 
 def histograms(assigned: DataFrame, key: str = "tile_id", weight: str = "tf") -> DataFrame:
-    """key, word_id, n, tf: n over the key's total (one shuffle: the total is a window on the same partitioning).
-    tfidf: also idf = ln(tiles / tiles with the word) and tfidf."""
-    h = counts(assigned, key).withColumn("tf", F.col("n") / F.sum("n").over(Window.partitionBy(key)))
+    """key, word_id, n, tf: n over the key's total. One shuffle, by key: a tile's rows are few, so its words are counted
+    where they meet. tfidf: also idf = ln(tiles / tiles with the word) and tfidf."""
+    met = assigned.select(key, "word_id").repartition(key)
+    h = counts(met, key).withColumn("tf", F.col("n") / F.sum("n").over(Window.partitionBy(key)))
     if weight != "tfidf":
         return h
     tiles = h.select(key).distinct().agg(F.count("*").alias("tiles"))
@@ -48,5 +56,64 @@ def scores(query: DataFrame, reference: DataFrame, metric: str = "l1") -> DataFr
     return s.select("query_id", "tile_id", F.round(dist, 9).alias("dist"))
 
 
+def _near(p: np.ndarray, q: np.ndarray, metric: str) -> np.ndarray:
+    """Distances of histograms p (queries) and q (tiles), a row each, as ``scores`` defines them."""
+    if metric in ("l1", "intersect"):
+        s = np.stack([np.minimum(row, q).sum(axis=1) for row in p])
+        return 2 - 2 * s if metric == "l1" else 1 - s
+    if metric == "chi2":
+        return np.stack([2 - 4 * np.divide(row * q, row + q, out=np.zeros_like(q), where=row + q > 0).sum(axis=1) for row in p])
+    dot, p2, q2 = p @ q.T, (p * p).sum(axis=1)[:, None], (q * q).sum(axis=1)[None]
+    return p2 + q2 - 2 * dot if metric == "l2" else 1 - dot / np.sqrt(p2 * q2)
+
+
+def search(query: DataFrame, reference: DataFrame, n: int = 1, metric: str = "l1", max_bytes: int = 64 << 20) -> DataFrame:
+    """query_id, tile_id, dist, rank: the n nearest tiles of each query among those with a common word, as ranking
+    ``scores`` would give, without a row for each pair: query histograms are broadcast, in blocks of at most max_bytes,
+    every task keeps its n best, and only those meet."""
+    words = query.select("word_id").union(reference.select("word_id")).agg(F.max("word_id")).head()[0]
+    spark, width = query.sparkSession, (words if words is not None else -1) + 1
+    own = query.groupBy("query_id").agg(F.collect_list(F.struct("word_id", "tf")).alias("h"))
+    tiles = reference.groupBy("tile_id").agg(F.collect_list(F.struct("word_id", "tf")).alias("h"))
+    blocks = max(1, -(-own.count() * max(width, 1) * 8 // max_bytes))
+    own = own.withColumn("_b", F.pmod(F.xxhash64("query_id"), F.lit(blocks)))
+
+    def dense(rows):
+        out = np.zeros((len(rows), width))
+        for row, h in zip(out, rows, strict=True):
+            for cell in h:
+                row[cell["word_id"]] = cell["tf"]
+        return out
+
+    def best_of(block):
+        held = block.select("query_id", "h").collect()
+        shared = spark.sparkContext.broadcast((np.array([r["query_id"] for r in held], np.int64), dense([r["h"] for r in held])))
+
+        def run(batches):
+            ids, p = shared.value
+            best = [(np.zeros(0), np.zeros(0, np.int64))] * len(ids)
+            for pdf in batches:
+                tile, q = pdf["tile_id"].to_numpy(np.int64), dense(pdf["h"].tolist())
+                for lo in range(0, len(tile), 1024):
+                    t, part = tile[lo : lo + 1024], q[lo : lo + 1024]
+                    met = (p > 0).astype(np.float32) @ (part > 0).T.astype(np.float32) > 0
+                    near = np.round(_near(p, part, metric), 9) if len(p) else np.zeros((0, len(t)))
+                    for k in range(len(ids)):
+                        at = np.flatnonzero(met[k])
+                        d, i = np.concatenate([best[k][0], near[k, at]]), np.concatenate([best[k][1], t[at]])
+                        keep = np.lexsort((i, d))[:n]
+                        best[k] = d[keep], i[keep]
+            rows = [(ids[k], i, d) for k, (ds, found) in enumerate(best) for d, i in zip(ds.tolist(), found.tolist(), strict=True)]
+            yield pd.DataFrame(rows, columns=["query_id", "tile_id", "dist"]).astype({"query_id": "int64", "tile_id": "int64", "dist": "float64"})
+
+        return tiles.mapInPandas(run, "query_id long, tile_id long, dist double")
+
+    out = None
+    for b in range(blocks):  # one block unless the queries exceed max_bytes
+        one = best_of(own.where(F.col("_b") == b))
+        out = one if out is None else out.union(one)
+    return rank_top(out, n, "dist", False)
+
+
 def entropy(hist: DataFrame, key: str = "tile_id") -> DataFrame:
     return hist.groupBy(key).agg((-F.sum(F.col("tf") * F.log("tf"))).alias("entropy"))

@@ -8,6 +8,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 
 SIGMA0, SCALES = 1.6, 3
+#: Room for numbers of features within a tile's id.
+PER_TILE = 1 << 20
 SCHEMA = "feature_id long, tile_id long, image_id long, x double, y double, sigma double, angle double, vec array<double>"
 
 
@@ -114,7 +116,7 @@ def extract(tiles: DataFrame, detector: str = "saliency", contrast: float = 3.0,
                 points = grid_points(r.width, r.height, step) if detector == "grid" else detect(img, contrast, extrema)
                 for n, (x, y, sigma) in enumerate(points):
                     angle = orient(img, x, y, sigma)
-                    rows.append((r.id * 100_000 + n, r.id, r.image_id, x, y, sigma, angle, describe(img, x, y, sigma, angle, cells, bins)))
+                    rows.append((r.id * PER_TILE + n, r.id, r.image_id, x, y, sigma, angle, describe(img, x, y, sigma, angle, cells, bins)))
             yield pd.DataFrame(rows, columns=["feature_id", "tile_id", "image_id", "x", "y", "sigma", "angle", "vec"])
 
     return tiles.mapInPandas(run, SCHEMA)

@@ -21,39 +21,64 @@ def radii(r: int, m: int, tight: bool = False) -> list[int]:
     return [base - (tight and k > r - m * base) for k in range(m)]
 
 
-def build(codes: DataFrame, m: int = 4, extra: list[str] | None = None) -> DataFrame:
-    """chunk_no, bucket, feature_id, tile_id, code: one row for each chunk."""
+def span_for(features: int) -> int:
+    """16-bit words in a bucket's key for so many features: buckets then hold a hundred or fewer on average."""
+    return next((w for w in (1, 2) if features <= 100 << (16 * w)), 4)
+
+
+def _bucket(code: Column, k: int, span: int) -> Column:
+    """Chunk k: span words of the code as one number."""
+    if span == 1:
+        return code[k]
+    out = F.lit(0).cast("long")
+    for j in range(span):
+        out = out.bitwiseOR(F.shiftleft(code[k * span + j].cast("long"), 16 * j))
+    return out
+
+
+def _distance(q: Column, c: Column, k: int, span: int) -> Column:
+    """Bits that differ in chunk k."""
+    out = F.bit_count(q[k * span].bitwiseXOR(c[k * span]))
+    for j in range(1, span):
+        out = out + F.bit_count(q[k * span + j].bitwiseXOR(c[k * span + j]))
+    return out
+
+
+def build(codes: DataFrame, m: int = 4, extra: list[str] | None = None, span: int = 1) -> DataFrame:
+    """chunk_no, bucket, feature_id, tile_id, code: one row for each of m chunks of span 16-bit words."""
     keep = ["feature_id", "tile_id", *(extra or [])]
-    return codes.where("code is not null").select(*keep, "code", F.posexplode(F.slice("code", 1, m)).alias("chunk_no", "bucket")).select("chunk_no", "bucket", *keep, "code")
+    each = F.array(*(_bucket(F.col("code"), k, span) for k in range(m)))
+    return codes.where("code is not null").select(*keep, "code", F.posexplode(each).alias("chunk_no", "bucket")).select("chunk_no", "bucket", *keep, "code")
 
 
-def probes(queries: DataFrame, r: int, m: int = 4, tight: bool = False) -> DataFrame:
+def probes(queries: DataFrame, r: int, m: int = 4, tight: bool = False, span: int = 1) -> DataFrame:
     """Each query chunk with each mask of its radius."""
-    by_chunk = F.array(*(F.array(*(F.lit(x) for x in masks(k))) if k >= 0 else F.array().cast("array<int>") for k in radii(r, m, tight)))
-    each = queries.where("qcode is not null").select("*", F.posexplode(F.slice("qcode", 1, m)).alias("chunk_no", "_own"))
+    kind = "int" if span == 1 else "long"
+    by_chunk = F.array(*(F.array(*(F.lit(x).cast(kind) for x in masks(k, CHUNK * span))) if k >= 0 else F.array().cast(f"array<{kind}>") for k in radii(r, m, tight)))
+    own = F.array(*(_bucket(F.col("qcode"), k, span) for k in range(m)))
+    each = queries.where("qcode is not null").select("*", F.posexplode(own).alias("chunk_no", "_own"))
     return each.withColumn("_mask", F.explode(by_chunk[F.col("chunk_no")])).withColumn("bucket", F.col("_own").bitwiseXOR(F.col("_mask"))).drop("_own", "_mask")
 
 
-def emit_once(q: Column, c: Column, r: int, m: int, tight: bool = False) -> Column:
+def emit_once(q: Column, c: Column, r: int, m: int, tight: bool = False, span: int = 1) -> Column:
     """True in the lowest chunk whose distance is within its radius: each pair passes in one chunk, with no shuffle."""
     out = F.lit(True)
     for k, radius in enumerate(radii(r, m, tight)):
-        lower = F.bit_count(q[k].bitwiseXOR(c[k])) <= radius
-        out = out & ((F.col("chunk_no") <= k) | ~lower)
+        out = out & ((F.col("chunk_no") <= k) | (_distance(q, c, k, span) > radius))
     return out
 
 
-def candidates(queries: DataFrame, index: DataFrame, r: int, m: int = 4, tight: bool = False) -> DataFrame:
+def candidates(queries: DataFrame, index: DataFrame, r: int, m: int = 4, tight: bool = False, span: int = 1) -> DataFrame:
     """Every hit of a probe in a bucket, with duplicates."""
-    return probes(queries, r, m, tight).join(index, ["chunk_no", "bucket"])
+    return probes(queries, r, m, tight, span).join(index, ["chunk_no", "bucket"])
 
 
-def search_radius(queries: DataFrame, index: DataFrame, r: int, m: int = 4, tight: bool = False, dedupe: str = "emit_once") -> DataFrame:
+def search_radius(queries: DataFrame, index: DataFrame, r: int, m: int = 4, tight: bool = False, dedupe: str = "emit_once", span: int = 1) -> DataFrame:
     """queries (.., qcode) and index -> pairs with hd <= r, once each. The equi-join is by (chunk_no, bucket); Spark
     broadcasts a small query side and splits heavy buckets of a sort-merge join."""
-    hits = candidates(queries, index, r, m, tight).withColumn("hd", hamming(F.col("qcode"), F.col("code"), m)).where(F.col("hd") <= r)
+    hits = candidates(queries, index, r, m, tight, span).withColumn("hd", hamming(F.col("qcode"), F.col("code"), m * span)).where(F.col("hd") <= r)
     if dedupe == "emit_once":
-        return hits.where(emit_once(F.col("qcode"), F.col("code"), r, m, tight)).drop("chunk_no", "bucket")
+        return hits.where(emit_once(F.col("qcode"), F.col("code"), r, m, tight, span)).drop("chunk_no", "bucket")
     return hits.drop("chunk_no", "bucket").distinct()
 
 

@@ -84,10 +84,11 @@ def rotation_invariants(eta: DataFrame, key: str = "region_id", variant: str = "
     return d.select(key, *ETA, *(v.alias(n) for n, v in zip(INVARIANTS, values, strict=True)))
 
 
-def shape_features(px: DataFrame, key: str = "region_id", scaling: str = "zscore", variant: str = "invariant") -> DataFrame:
-    """key and the fourteen values. zscore: less the mean over the deviation (0 where that is 0); log: sign times
-    log10(1 + |v| 1e9); none."""
-    f = rotation_invariants(normalized_moments(central_moments(raw_moments(px, key), key), key), key, variant)
+def shape_features(px: DataFrame, key: str = "region_id", scaling: str = "zscore", variant: str = "invariant", summed: bool = False) -> DataFrame:
+    """key and the fourteen values of regions given as pixels, or, where summed, as raw moments. zscore: less the mean
+    over the deviation (0 where that is 0); log: sign times log10(1 + |v| 1e9); none."""
+    raw = px if summed else raw_moments(px, key)
+    f = rotation_invariants(normalized_moments(central_moments(raw, key), key), key, variant)
     names = [*ETA, *INVARIANTS]
     if scaling == "none":
         return f

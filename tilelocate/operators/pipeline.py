@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.tables import materialize
+from ..sources.tables import materialize, written_index
 from . import binary, bow, keypoint, mih, moments, region, vocab, vote
 
 
@@ -25,7 +25,9 @@ class LocatorConfig:
     unit: str = "query_feature"
     mode: str = "plain"  # cascade: votes only among the tiles that word histograms put first
     shortlist: int = 20
-    extra: dict = field(default_factory=dict)
+    lookup: str = "exact"  # of words: exact or approx
+    span: int = 1  # 16-bit words in a chunk; mih.span_for gives it for a number of features
+    centered: bool = True
 
     @property
     def r(self) -> int:
@@ -37,14 +39,14 @@ def features(tiles: DataFrame, kind: str, **options) -> DataFrame:
     if kind == "keypoint":
         found = keypoint.extract(tiles, **options)
         return found.select("feature_id", "tile_id", F.transform("vec", lambda x: F.floor(x * 1000 + 0.5).cast("long")).alias("qvec"))
-    px = materialize(region.extract(tiles, **options), "regions")
     # written out: filters pushed through the nested polynomials would repeat them many times over
-    shape = materialize(moments.as_vector(moments.shape_features(px, scaling="log")), "shapes")
-    return shape.select(F.col("region_id").alias("feature_id"), F.expr("region_id div 10000").alias("tile_id"), "qvec")
+    shape = materialize(moments.as_vector(moments.shape_features(region.raw_moments(tiles, **options), scaling="log", summed=True)), "shapes")
+    return shape.select(F.col("region_id").alias("feature_id"), F.expr(f"region_id div {region.PER_TILE}").alias("tile_id"), "qvec")
 
 
 class Locator:
-    """fit(reference features) then locate(query features); features: (feature_id, tile_id, qvec)."""
+    """fit(reference features) then locate(query features); features: (feature_id, tile_id, qvec). The index of codes is
+    written partitioned by chunk and sorted by bucket. A reference without features answers nothing."""
 
     def __init__(self, config: LocatorConfig):
         self.config = config
@@ -52,30 +54,57 @@ class Locator:
     def fit(self, reference: DataFrame) -> Locator:
         c = self.config
         self.reference = materialize(reference, "features")
+        self.empty = self.reference.isEmpty()
+        if self.empty:
+            return self
         if c.method == "bow" or c.mode == "cascade":
             self.words = vocab.train_int(self.reference, c.k)
-            self.hist = materialize(bow.histograms(vocab.assign(self.reference, self.words)), "histograms")
+            self.hist = materialize(bow.histograms(vocab.assign(self.reference, self.words, c.lookup)), "histograms")
         if c.method == "mih":
             d = len(self.reference.head()["qvec"])
-            self.center = [int(v) for v in self.reference.select(*(F.avg(F.col("qvec")[j]) for j in range(d))).head()]
+            self.center = [int(v) for v in self.reference.select(*(F.avg(F.col("qvec")[j]) for j in range(d))).head()] if c.centered else None
             self.planes = binary.plane_matrix(d, c.bits)
-            self.index = materialize(mih.build(binary.binarize(self.reference, self.planes, center=self.center), c.chunks), "index")
+            self.index = written_index(mih.build(binary.binarize(self.reference, self.planes, center=self.center), c.chunks, span=c.span))
         return self
 
     def by_histogram(self, query: DataFrame, n: int) -> DataFrame:
-        hist = bow.histograms(vocab.assign(query.withColumnRenamed("tile_id", "query_id"), self.words), "query_id")
-        return vote.rank_top(bow.scores(hist, self.hist, self.config.metric), n, "dist", False)
+        """query_id, tile_id, dist, rank by word histograms."""
+        hist = bow.histograms(vocab.assign(query.withColumnRenamed("tile_id", "query_id"), self.words, self.config.lookup), "query_id")
+        return bow.search(hist, self.hist, n, self.config.metric)
+
+    def codes(self, query: DataFrame) -> DataFrame:
+        found = binary.binarize(query, self.planes, center=self.center)
+        return found.select(F.col("tile_id").alias("query_id"), F.col("feature_id").alias("qfeature"), F.col("code").alias("qcode"))
+
+    def votes(self, query: DataFrame) -> DataFrame:
+        """query_id, tile_id, votes by the index."""
+        c = self.config
+        return vote.tally(mih.search_radius(self.codes(query), self.index, c.r, c.chunks, span=c.span), c.unit)
+
+    def work(self, query: DataFrame) -> DataFrame:
+        """query_id, work: hits of probes in buckets (mih), or histogram rows that share a word (bow)."""
+        c = self.config
+        if c.method == "mih":
+            return mih.candidates(self.codes(query), self.index, c.r, c.chunks, span=c.span).groupBy("query_id").agg(F.count("*").alias("work"))
+        hist = bow.histograms(vocab.assign(query.withColumnRenamed("tile_id", "query_id"), self.words, c.lookup), "query_id")
+        tiles = self.hist.groupBy("word_id").agg(F.count("*").alias("n"))  # a row for each word
+        return hist.join(F.broadcast(tiles), "word_id").groupBy("query_id").agg(F.sum("n").alias("work"))
 
     def locate(self, query: DataFrame, n: int = 1) -> DataFrame:
-        """query (feature_id, tile_id as the query's id, qvec) -> query_id, tile_id, rank."""
+        """query (feature_id, tile_id as the query's id, qvec) -> query_id, tile_id, rank. cascade: votes among the tiles
+        that word histograms put first; where none of those has a vote, among all."""
         c = self.config
+        if self.empty:
+            return query.select(F.col("tile_id").alias("query_id"), "tile_id", F.lit(1).alias("rank")).where(F.lit(False))
         if c.method == "bow":
             return self.by_histogram(query, n).select("query_id", "tile_id", "rank")
-        codes = binary.binarize(query, self.planes, center=self.center).select(F.col("tile_id").alias("query_id"), F.col("feature_id").alias("qfeature"), F.col("code").alias("qcode"))
-        found = mih.search_radius(codes, self.index, c.r, c.chunks)
+        votes = self.votes(query)
         if c.mode == "cascade":
-            found = found.join(self.by_histogram(query, c.shortlist).select("query_id", "tile_id"), ["query_id", "tile_id"], "left_semi")
-        return vote.rank_top(vote.tally(found, c.unit), n).select("query_id", "tile_id", "rank")
+            votes = materialize(votes, "votes")
+            short = votes.join(self.by_histogram(query, c.shortlist).select("query_id", "tile_id"), ["query_id", "tile_id"], "left_semi")
+            short = materialize(short, "shortlisted")
+            votes = short.unionByName(votes.join(short.select("query_id").distinct(), "query_id", "left_anti"))
+        return vote.rank_top(votes, n).select("query_id", "tile_id", "rank")
 
 
 def to_location(hits: DataFrame, images: int, nation: DataFrame, region_: DataFrame) -> DataFrame:

@@ -6,6 +6,8 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 
+from .moments import ORDERS
+
 
 def stable_regions(img: np.ndarray, delta: int = 8, min_area: int = 12, max_area: float = 0.25, max_variation: float = 0.5, polarity: str = "both") -> list[np.ndarray]:
     """Flat pixel indices of each region. Pixels are added from dark to bright (and the other way); components are
@@ -97,18 +99,41 @@ def _one_way(img: np.ndarray, delta: int, min_area: int, max_area: float, max_va
     return out
 
 
+#: Room for numbers of regions within a tile's id.
+PER_TILE = 1 << 20
+
+
+def _found(pdf: pd.DataFrame, options: dict):
+    """(region_id, tile row, x, y) of every region, from the region's own corner."""
+    for r in pdf.itertuples(index=False):
+        img = np.frombuffer(r.pixels, np.uint8).reshape(r.height, r.width)
+        for n, px in enumerate(stable_regions(img, **options)):
+            if n >= PER_TILE:
+                raise ValueError(f"tile {r.id} has more than {PER_TILE} regions")
+            y, x = np.divmod(px, r.width)
+            yield r.id * PER_TILE + n, r, x - x.min(), y - y.min()
+
+
 def extract(tiles: DataFrame, **options) -> DataFrame:
     """tiles (id, image_id, width, height, pixels) -> region_id, tile_id, image_id, x, y, w: one row for each pixel of a
     region, from the region's own corner."""
 
     def run(batches):
         for pdf in batches:
-            parts = []
-            for r in pdf.itertuples(index=False):
-                img = np.frombuffer(r.pixels, np.uint8).reshape(r.height, r.width)
-                for n, px in enumerate(stable_regions(img, **options)):
-                    y, x = np.divmod(px, r.width)
-                    parts.append(pd.DataFrame({"region_id": r.id * 10_000 + n, "tile_id": r.id, "image_id": r.image_id, "x": x - x.min(), "y": y - y.min(), "w": 1}))
+            parts = [pd.DataFrame({"region_id": i, "tile_id": r.id, "image_id": r.image_id, "x": x, "y": y, "w": 1}) for i, r, x, y in _found(pdf, options)]
             yield pd.concat(parts) if parts else pd.DataFrame({c: pd.Series(dtype="int64") for c in ("region_id", "tile_id", "image_id", "x", "y", "w")})
 
     return tiles.mapInPandas(run, "region_id long, tile_id long, image_id long, x long, y long, w long")
+
+
+def raw_moments(tiles: DataFrame, **options) -> DataFrame:
+    """region_id, m00 .. m30: the sums of ``moments.raw_moments`` of each region, taken where its pixels are found, so
+    that ten numbers leave the kernel and not the pixels."""
+    names = [f"m{j}{i}" for j, i in ORDERS]
+
+    def run(batches):
+        for pdf in batches:
+            rows = [(i, *(int((x**a * y**b).sum()) for a, b in ORDERS)) for i, _, x, y in _found(pdf, options)]
+            yield pd.DataFrame(rows, columns=["region_id", *names]).astype("int64")
+
+    return tiles.mapInPandas(run, ", ".join(f"{c} long" for c in ("region_id", *names)))

@@ -17,6 +17,23 @@ def initial(features: DataFrame, k: int) -> list[list[int]]:
     return [list(r["qvec"]) for r in rows]
 
 
+def _squares(x: np.ndarray, t: np.ndarray) -> np.ndarray:
+    """|x - t|^2 in whole numbers, by the product so that memory stays batch x words."""
+    return (x * x).sum(axis=1)[:, None] - 2 * (x @ t.T) + (t * t).sum(axis=1)[None]
+
+
+def _two_level(x: np.ndarray, table: np.ndarray, lead: np.ndarray, homes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Nearest leading word, then the nearest of that one's words: about 2 sqrt(k) distances a vector in place of k."""
+    first = _squares(x, table[lead]).argmin(axis=1)
+    at, dist = np.zeros(len(x), np.int64), np.zeros(len(x), np.int64)
+    for k in np.unique(first):
+        rows, own = np.flatnonzero(first == k), np.flatnonzero(homes == k)
+        d = _squares(x[rows], table[own])
+        best = d.argmin(axis=1)
+        at[rows], dist[rows] = own[best], d[np.arange(len(rows)), best]
+    return at, dist
+
+
 def assign(features: DataFrame, words: list[list[int]], method: str = "exact") -> DataFrame:
     """Adds word_id and dist (squared). exact: all words; approx: two levels, the nearest of about sqrt(k) leading words
     first, then only the words nearest to that one. Ties go to the smaller word. Whole numbers stay exact."""
@@ -31,13 +48,13 @@ def assign(features: DataFrame, words: list[list[int]], method: str = "exact") -
         if not len(v):
             return pd.DataFrame({"word_id": pd.Series(dtype="int32"), "dist": pd.Series(dtype="int64")})
         x = np.stack(v.to_numpy()).astype(np.int64)
-        # |x - t|^2 in whole numbers, by the product so that memory stays batch x words
-        d = (x * x).sum(axis=1)[:, None] - 2 * (x @ t.T) + (t * t).sum(axis=1)[None]
         if method == "approx":
-            first = d[:, leaders].argmin(axis=1)
-            d = np.where(homes[None] == first[:, None], d, np.iinfo(np.int64).max)
-        at = d.argmin(axis=1)
-        return pd.DataFrame({"word_id": at.astype(np.int32), "dist": d[np.arange(len(d)), at]})
+            at, dist = _two_level(x, t, leaders, homes)
+        else:
+            d = _squares(x, t)
+            at = d.argmin(axis=1)
+            dist = d[np.arange(len(d)), at]
+        return pd.DataFrame({"word_id": at.astype(np.int32), "dist": dist})
 
     return features.where("qvec is not null").withColumn("_n", nearest("qvec")).select("*", "_n.word_id", "_n.dist").drop("_n")
 

@@ -14,15 +14,28 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def materialize(df: DataFrame, name: str) -> DataFrame:
-    """Write under the folder of spark.checkpoint.dir (one of our own where that is unset) and read back."""
-    spark = df.sparkSession
+def shared_dir(spark: SparkSession) -> str:
+    """The shared folder of spark.checkpoint.dir; only in local mode, where that is unset, one of our own (tests)."""
     root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = _own.setdefault("dir", "file://" + tempfile.mkdtemp(prefix="tilelocate-"))
-    path = f"{root}/{name}-{uuid.uuid4().hex}"
+    if root:
+        return root
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return _own.setdefault("dir", "file://" + tempfile.mkdtemp(prefix="tilelocate-"))
+
+
+def materialize(df: DataFrame, name: str) -> DataFrame:
+    """Write under the shared folder and read back."""
+    path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def written_index(index: DataFrame, name: str = "index") -> DataFrame:
+    """An index written by ``write_index`` under the shared folder, and read back."""
+    path = f"{shared_dir(index.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    write_index(index, path)
+    return index.sparkSession.read.schema(index.schema).parquet(path)
 
 
 def write_index(index: DataFrame, path: str, mode: str = "overwrite") -> None:
@@ -36,12 +49,28 @@ def write_bucketed(index: DataFrame, name: str, buckets: int = 256) -> None:
 
 
 def read_images(spark: SparkSession, path: str) -> DataFrame:
-    """Decoded pixels of image files (image_id from the sorted path, grey mean of bands). JPEG-2000 has no decoder here."""
+    """image_id (the place of the path in their order), origin, width, height, pixels (grey: the mean of the bands, row
+    by row) of image files: what ``tiling.to_blocks`` takes. JPEG-2000 has no decoder here."""
+    import pandas as pd
+    from pyspark.sql import Window
     from pyspark.sql import functions as F
 
     found = spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path).select("path")
-    bad = found.where(F.lower("path").rlike(r"\.(jp2|j2k|jpx)$")).limit(1).count()
-    if bad:
+    if found.where(F.lower("path").rlike(r"\.(jp2|j2k|jpx)$")).limit(1).count():
         raise ValueError("JPEG-2000 files need a decoder that is not part of this package; convert them to PNG or JPEG")
     df = spark.read.format("image").option("dropInvalid", "true").option("recursiveFileLookup", "true").load(path)
-    return df.select(F.col("image.origin").alias("origin"), F.col("image.width").alias("width"), F.col("image.height").alias("height"), F.col("image.nChannels").alias("bands"), F.col("image.data").alias("data"))
+    names = df.select(F.col("image.origin").alias("origin"))  # names alone are put in one order
+    ids = names.select("origin", (F.row_number().over(Window.orderBy("origin")) - 1).cast("long").alias("image_id"))
+
+    def grey(batches):
+        import numpy as np
+
+        for pdf in batches:
+            rows = []
+            for r in pdf.itertuples(index=False):
+                bands = np.frombuffer(r.data, np.uint8).reshape(r.height, r.width, r.bands)
+                rows.append((r.origin, r.width, r.height, np.floor(bands.mean(axis=2) + 0.5).astype(np.uint8).tobytes()))
+            yield pd.DataFrame(rows, columns=["origin", "width", "height", "pixels"])
+
+    bands = df.select("image.origin", "image.width", "image.height", F.col("image.nChannels").alias("bands"), "image.data")
+    return bands.mapInPandas(grey, "origin string, width int, height int, pixels binary").join(ids, "origin").select("image_id", "origin", "width", "height", "pixels")
