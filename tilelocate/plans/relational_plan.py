@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Window
+import functools
+
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -236,9 +238,9 @@ def _(spark, sf):
     return e.groupBy(F.to_date(F.date_trunc("day", "ts")).alias("day"), F.hour("ts").alias("hour")).agg(F.count("*").alias("n"), F.min(F.datediff(F.to_date("ts"), F.lit("2024-01-01").cast("date"))).alias("days"))
 
 
-@query("q_math", "SELECT l_orderkey, l_linenumber, round(sqrt(l_quantity), 6) AS root, round(ln(l_extendedprice), 6) AS log, round(pow(l_discount, 2), 6) AS square, CAST(sign(l_tax - 0.04) AS INTEGER) AS side, CAST(l_partkey % 7 AS BIGINT) AS rest, bit_count(l_partkey) AS bits, xor(l_partkey, l_suppkey) AS mixed FROM lineitem WHERE l_orderkey < 2000")
+@query("q_math", "SELECT l_orderkey, l_linenumber, round(sqrt(l_quantity), 6) AS root, round(ln(l_extendedprice), 6) AS log, round(pow(l_discount, 2), 6) AS square, CAST(sign(l_tax - 0.04) AS INTEGER) AS side, CAST(l_partkey % 7 AS BIGINT) AS rest, bit_count(l_partkey) AS bits, xor(l_partkey, l_suppkey) AS mixed FROM lineitem")
 def _(spark, sf):
-    li = load(spark, sf, "lineitem").where("l_orderkey < 2000")
+    li = load(spark, sf, "lineitem")
     return li.select("l_orderkey", "l_linenumber", F.round(F.sqrt("l_quantity"), 6).alias("root"), F.round(F.log("l_extendedprice"), 6).alias("log"), F.round(F.pow("l_discount", F.lit(2)), 6).alias("square"), F.signum(F.col("l_tax") - 0.04).cast("int").alias("side"), F.pmod("l_partkey", F.lit(7)).cast("long").alias("rest"), F.bit_count("l_partkey").alias("bits"), F.col("l_partkey").bitwiseXOR(F.col("l_suppkey")).alias("mixed"))
 
 
@@ -280,11 +282,11 @@ def _(spark, sf):
     return spark.sql("SELECT mask FROM tl_masks(2, 16)")
 
 
-@query("q_sql_surface", S.with_(S.COMPS, S.planes(), S.codes()) + f"SELECT a.feature_id AS a, b.feature_id AS b, CAST({S.hd()} AS INTEGER) AS hd FROM codes a, codes b WHERE a.feature_id < 10 AND b.feature_id < 10 AND a.feature_id < b.feature_id")
+@query("q_sql_surface", S.with_(S.COMPS, S.planes(), S.codes()) + f"SELECT a.feature_id AS a, b.feature_id AS b, CAST({S.hd()} AS INTEGER) AS hd FROM codes a, codes b WHERE a.feature_id % 20 = 0 AND a.feature_id <> b.feature_id")
 def _(spark, sf):
     udfs.register(spark)
-    codes_of(spark, sf).where("feature_id < 10").createOrReplaceTempView("tl_codes")
-    return spark.sql("SELECT a.feature_id AS a, b.feature_id AS b, tl_hamming(a.code, b.code) AS hd FROM tl_codes a JOIN tl_codes b ON a.feature_id < b.feature_id")
+    codes_of(spark, sf).createOrReplaceTempView("tl_codes")
+    return spark.sql("SELECT a.feature_id AS a, b.feature_id AS b, tl_hamming(a.code, b.code) AS hd FROM tl_codes a JOIN tl_codes b ON a.feature_id <> b.feature_id WHERE a.feature_id % 20 = 0")
 
 
 # streams
@@ -309,28 +311,28 @@ def _(spark, sf):
 _ASK = S.with_(*STD, S.VOTES, S.top("votes"))
 
 
-@query("q_stream_locate", _ASK + "SELECT event_id, b.tile_id FROM (SELECT event_id, (event_id % 50) * 2 AS query_id FROM events WHERE event_id < 500) JOIN best b USING (query_id)")
+@query("q_stream_locate", _ASK + "SELECT event_id, b.tile_id FROM (SELECT event_id, event_id % (SELECT count(DISTINCT tile_id) FROM codes) AS query_id FROM events) JOIN best b USING (query_id)")
 def _(spark, sf):
     return locate.replay(spark, sf)
 
 
-@query("q_stream_votes", "SELECT user_id, count(*) AS looks, max(n) AS most FROM (SELECT user_id, event_id % 7 AS tile, count(*) AS n FROM events GROUP BY 1, 2) GROUP BY user_id HAVING max(n) >= 3".replace("count(*) AS looks", "CAST(sum(n) AS BIGINT) AS looks"))
+@query("q_stream_votes", "SELECT user_id, tile_id, votes FROM (SELECT user_id, event_id % 7 AS tile_id, count(*) AS votes FROM events GROUP BY 1, 2) WHERE votes >= 3 QUALIFY row_number() OVER (PARTITION BY user_id ORDER BY votes DESC, tile_id) = 1")
 def _(spark, sf):
-    n = load(spark, sf, "events").groupBy("user_id", (F.col("event_id") % 7).alias("tile")).agg(F.count("*").alias("n"))
-    return n.groupBy("user_id").agg(F.sum("n").alias("looks"), F.max("n").alias("most")).where("most >= 3")
+    return locate.replay_votes(spark, sf)
 
 
-@query("q_stream_late", "SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, count(*) AS n FROM events WHERE ts >= (SELECT max(ts) FROM events) - INTERVAL 3 DAY GROUP BY 1")
+@query("q_stream_late", "SELECT time_bucket(INTERVAL 10 MINUTE, ts) AS start, count(*) AS n, round(avg(value), 6) AS mean_ms FROM events WHERE time_bucket(INTERVAL 10 MINUTE, ts) + INTERVAL 10 MINUTE <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR GROUP BY 1")
 def _(spark, sf):
-    """What a watermark of three days would still take at the end of the log."""
-    e = load(spark, sf, "events")
-    last = e.agg(F.max("ts").alias("last"))
-    kept = e.crossJoin(F.broadcast(last)).where(F.col("ts") >= F.col("last") - F.expr("interval 3 days"))
-    return kept.groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").cast(dict(e.dtypes)["ts"]).alias("start"), "n")
+    """Windows that a watermark of an hour has closed when the log ends."""
+    return locate.replay_windows(spark, sf)
+
+
+_BALL = "(" + " + ".join(f"CASE WHEN {n} <= r // m THEN c{n} ELSE 0 END" for n in range(4)) + ")"
 
 
-@query("q_probe_counts", S.with_(S.COMPS) + "SELECT r, m, CAST(probes AS BIGINT) AS probes FROM (VALUES (8, 4, 548), (10, 4, 548), (12, 4, 2788)) t(r, m, probes)")
+@query("q_probe_counts", f"SELECT r, m, CAST(m * {_BALL} AS BIGINT) AS probes FROM (VALUES (8, 4), (10, 4), (12, 4), (3, 4), (6, 2)) t(r, m), (SELECT {', '.join(f'count(*) FILTER (WHERE bit_count(w) = {n}) AS c{n}' for n in range(4))} FROM range(65536) s(w))")
 def _(spark, sf):
     """Probes of one query feature by radius and chunks: the sum over chunks of the ball's size."""
-    rows = [(r, m, sum(len(mih.masks(k)) for k in mih.radii(r, m))) for r, m in ((8, 4), (10, 4), (12, 4))]
-    return spark.createDataFrame(rows, "r int, m int, probes long")
+    code = spark.createDataFrame([(0, 0, [0, 0, 0, 0])], "query_id int, qfeature int, qcode array<int>")
+    rows = [mih.probes(code, r, m).agg(F.lit(r).alias("r"), F.lit(m).alias("m"), F.count("*").alias("probes")) for r, m in ((8, 4), (10, 4), (12, 4), (3, 4), (6, 2))]
+    return functools.reduce(DataFrame.unionAll, rows)

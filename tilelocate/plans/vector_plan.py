@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.ints import md5_int
 from ..operators import baseline, binary, bow, measures, mih, pipeline, sampling, vocab, vote
 from ..sources import carriers
-from ..sources.tables import load, materialize
+from ..sources.tables import load, materialize, numbered
 from . import sql as S
 from .registry import query
 
 SIGMA, RADIUS, WORDS = 500, 10, 16
+#: The query set of searches: every feature whose id is divisible by 20, against all.
+ASKED = "qfeature % 20 = 0"
 SIZES = (1, 2, 4, 8, 16, 32, 64)
 BASE = (S.COMPS, S.planes(), S.codes())
 NOISY = (*BASE, S.noisy(SIGMA), S.codes("ncomps", "ncodes"))
@@ -27,12 +29,12 @@ def as_queries(codes: DataFrame) -> DataFrame:
     return codes.select(F.col("tile_id").alias("query_id"), F.col("image_id").alias("qimage"), F.col("feature_id").alias("qfeature"), F.col("code").alias("qcode"))
 
 
-def std_matches(spark, sf, where="query_id % 2 = 0", sigma=SIGMA, r=RADIUS) -> DataFrame:
+def std_matches(spark, sf, where="true", sigma=SIGMA, r=RADIUS) -> DataFrame:
     q = as_queries(codes_of(spark, sf, sigma)).where(where)
     return mih.search_radius(q, mih.build(codes_of(spark, sf), extra=["image_id"]), r)
 
 
-STD = (*NOISY, S.matches(RADIUS, "a.tile_id % 2 = 0"))
+STD = (*NOISY, S.matches(RADIUS, "true"))
 
 
 @query("q_quantize", S.with_(S.COMPS) + "SELECT feature_id, tile_id, image_id, CAST(d AS INTEGER) AS d, v FROM comps")
@@ -63,13 +65,13 @@ def _(spark, sf):
     return binary.binarize_relational(carriers.vectors(spark, sf), binary.hyperplanes(spark))
 
 
-@query("q_lsh_bits_distance", " UNION ALL ".join(f"SELECT * FROM ({S.with_(S.COMPS, S.planes(b), S.codes(bits=b))} SELECT CAST({b} AS INTEGER) AS bits, count(*) AS pairs, CAST(sum({S.hd(chunks=b // 16)}) AS BIGINT) AS total_hd FROM codes a, codes b WHERE a.feature_id < 40 AND b.feature_id < 40 AND a.feature_id < b.feature_id)" for b in (16, 32, 64, 128)))
+@query("q_lsh_bits_distance", " UNION ALL ".join(f"SELECT * FROM ({S.with_(S.COMPS, S.planes(b), S.codes(bits=b))} SELECT CAST({b} AS INTEGER) AS bits, count(*) AS pairs, CAST(sum({S.hd(chunks=b // 16)}) AS BIGINT) AS total_hd FROM codes a, codes b WHERE a.feature_id % 20 = 0 AND a.feature_id <> b.feature_id)" for b in (16, 32, 64, 128)))
 def _(spark, sf):
     out = []
     for bits in (16, 32, 64, 128):
-        c = codes_of(spark, sf, bits=bits).where("feature_id < 40")
-        q = as_queries(c)
-        pairs = c.join(F.broadcast(q), F.col("qfeature") < F.col("feature_id"))  # forty codes
+        c = codes_of(spark, sf, bits=bits)
+        q = as_queries(c).where(ASKED).select("qfeature", "qcode")
+        pairs = baseline.against_all(q, c).where("qfeature <> feature_id")
         out.append(pairs.agg(F.lit(bits).alias("bits"), F.count("*").alias("pairs"), F.sum(binary.hamming(F.col("qcode"), F.col("code"), bits // 16)).cast("long").alias("total_hd")))
     return out[0].union(out[1]).union(out[2]).union(out[3])
 
@@ -81,16 +83,16 @@ def _(spark, sf):
 
 
 _ANGLE = f"""SELECT CAST(floor(acos(greatest(-1.0, least(1.0, dot / sqrt(CAST(na AS DOUBLE) * nb)))) / pi() * 20) AS INTEGER) AS angle_bin, count(*) AS pairs, round(avg(CAST(hd AS DOUBLE)) / 64, 6) AS mean_share
- FROM (SELECT a.feature_id AS x, b.feature_id AS y, CAST(sum(a.v * b.v) AS BIGINT) AS dot, CAST(sum(a.v * a.v) AS BIGINT) AS na, CAST(sum(b.v * b.v) AS BIGINT) AS nb FROM comps a JOIN comps b ON a.d = b.d AND a.feature_id < b.feature_id WHERE a.feature_id < 100 AND b.feature_id < 100 GROUP BY ALL) p
- JOIN (SELECT a.feature_id AS x, b.feature_id AS y, {S.hd()} AS hd FROM codes a, codes b WHERE a.feature_id < b.feature_id AND b.feature_id < 100) h USING (x, y) GROUP BY 1"""
+ FROM (SELECT a.feature_id AS x, b.feature_id AS y, CAST(sum(a.v * b.v) AS BIGINT) AS dot, CAST(sum(a.v * a.v) AS BIGINT) AS na, CAST(sum(b.v * b.v) AS BIGINT) AS nb FROM comps a JOIN comps b ON a.d = b.d AND a.feature_id <> b.feature_id WHERE a.feature_id % 20 = 0 GROUP BY ALL) p
+ JOIN (SELECT a.feature_id AS x, b.feature_id AS y, {S.hd()} AS hd FROM codes a, codes b WHERE a.feature_id <> b.feature_id AND a.feature_id % 20 = 0) h USING (x, y) GROUP BY 1"""
 
 
 @query("q_angle_vs_hamming", S.with_(*BASE) + _ANGLE)
 def _(spark, sf):
-    c = binary.binarize(carriers.vectors(spark, sf), binary.plane_matrix()).where("feature_id < 100")
-    q = c.select(F.col("feature_id").alias("x"), F.col("qvec").alias("qx"), F.col("code").alias("cx"))
+    c = binary.binarize(carriers.vectors(spark, sf), binary.plane_matrix())
+    q = c.where("feature_id % 20 = 0").select(F.col("feature_id").alias("x"), F.col("qvec").alias("qx"), F.col("code").alias("cx"))
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda s, t: s * t), F.lit(0).cast("long"), lambda s, t: s + t).cast("double")
-    p = c.join(F.broadcast(q), F.col("x") < F.col("feature_id"))  # a hundred vectors
+    p = baseline.against_all(q, c).where("x <> feature_id")
     cos = dot("qx", "qvec") / F.sqrt(dot("qx", "qx") * dot("qvec", "qvec"))
     angle = F.acos(F.greatest(F.lit(-1.0), F.least(F.lit(1.0), cos)))
     return p.groupBy(F.floor(angle / F.lit(3.141592653589793) * 20).cast("int").alias("angle_bin")).agg(F.count("*").alias("pairs"), F.round(F.avg(binary.hamming(F.col("cx"), F.col("code"))) / 64, 6).alias("mean_share"))
@@ -107,11 +109,11 @@ def _(spark, sf):
     return n.groupBy("chunk_no").agg(F.count("*").alias("buckets"), F.max("n").alias("largest"), F.round(F.avg("n"), 6).alias("mean_size"), F.sum(F.col("n") * F.col("n")).alias("sum_squares"), F.round(F.percentile("n", F.lit(0.99)), 6).alias("p99"))
 
 
-_LEFT = "a.feature_id < 40"
+_LEFT = "a.feature_id % 20 = 0"
 
 
 def _pairs(spark, sf, r, tight=False, dedupe="emit_once"):
-    q = as_queries(codes_of(spark, sf)).where("qfeature < 40")
+    q = as_queries(codes_of(spark, sf)).where(ASKED)
     return mih.search_radius(q, mih.build(codes_of(spark, sf)), r, tight=tight, dedupe=dedupe).select("qfeature", "feature_id", "hd")
 
 
@@ -135,7 +137,7 @@ def _(spark, sf):
 
 
 def _hinted(spark, sf, hint):
-    q = mih.probes(as_queries(codes_of(spark, sf)).where("qfeature < 40"), 11)
+    q = mih.probes(as_queries(codes_of(spark, sf)).where(ASKED), 11)
     hits = q.hint(hint).join(mih.build(codes_of(spark, sf)), ["chunk_no", "bucket"])
     hd = binary.hamming(F.col("qcode"), F.col("code"))
     return hits.withColumn("hd", hd).where((hd <= 11) & mih.emit_once(F.col("qcode"), F.col("code"), 11, 4)).select("qfeature", "feature_id", "hd")
@@ -153,14 +155,14 @@ def _(spark, sf):
 
 @query("q_hamming_scan", _scan_sql(18))
 def _(spark, sf):
-    q = as_queries(codes_of(spark, sf)).where("qfeature < 40")
+    q = as_queries(codes_of(spark, sf)).where(ASKED)
     return baseline.hamming_scan(q, codes_of(spark, sf), 18).select("qfeature", "feature_id", "hd")
 
 
 @query("q_single_table", S.with_(S.COMPS, S.planes(16), S.codes(bits=16), S.matches(2, _LEFT, "codes", 1)) + "SELECT qfeature, feature_id, hd FROM matches")
 def _(spark, sf):
     c = codes_of(spark, sf, bits=16)
-    return baseline.single_table(as_queries(c).where("qfeature < 40"), c, 2).select("qfeature", "feature_id", "hd")
+    return baseline.single_table(as_queries(c).where(ASKED), c, 2).select("qfeature", "feature_id", "hd")
 
 
 _KNN = S.with_(*BASE, S.matches(20, _LEFT, "codes")) + "SELECT qfeature, feature_id, hd, CAST(rank AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY qfeature ORDER BY hd, feature_id) AS rank FROM matches) WHERE rank <= 3"
@@ -168,33 +170,33 @@ _KNN = S.with_(*BASE, S.matches(20, _LEFT, "codes")) + "SELECT qfeature, feature
 
 @query("q_mih_knn", _KNN)
 def _(spark, sf):
-    q = as_queries(codes_of(spark, sf)).where("qfeature < 40")
+    q = as_queries(codes_of(spark, sf)).where(ASKED)
     return mih.search_knn(q, mih.build(codes_of(spark, sf)), 3, 20).select("qfeature", "feature_id", "hd", "rank")
 
 
 @query("q_mih_progressive", _KNN)
 def _(spark, sf):
-    q = materialize(as_queries(codes_of(spark, sf)).where("qfeature < 40"), "queries")
+    q = materialize(as_queries(codes_of(spark, sf)).where(ASKED), "queries")
     return mih.search_progressive(q, materialize(mih.build(codes_of(spark, sf)), "index"), 3, 20).select("qfeature", "feature_id", "hd", "rank")
 
 
 def _counters_sql(r, base, extra=""):
     near = " + ".join(f"CASE WHEN bit_count(xor(a.c{k}, b.c{k})) <= {base} THEN 1 ELSE 0 END" for k in range(4))
-    return f"SELECT CAST(sum(n) AS BIGINT) AS candidates, count(*) FILTER (WHERE n > 0) AS distinct_pairs, CAST(sum(n) - count(*) FILTER (WHERE n > 0) AS BIGINT) AS duplicates, count(*) FILTER (WHERE n > 0 AND hd <= {r}) AS survivors FROM (SELECT {near} AS n, {S.hd()} AS hd FROM ncodes a, codes b WHERE a.tile_id % 2 = 0)"
+    return f"SELECT CAST(sum(n) AS BIGINT) AS candidates, count(*) FILTER (WHERE n > 0) AS distinct_pairs, CAST(sum(n) - count(*) FILTER (WHERE n > 0) AS BIGINT) AS duplicates, count(*) FILTER (WHERE n > 0 AND hd <= {r}) AS survivors FROM (SELECT {near} AS n, {S.hd()} AS hd FROM ncodes a, codes b)"
 
 
 @query("q_mih_counters", S.with_(*NOISY) + _counters_sql(10, 2))
 def _(spark, sf):
-    q = as_queries(codes_of(spark, sf, SIGMA)).where("query_id % 2 = 0")
+    q = as_queries(codes_of(spark, sf, SIGMA))
     c = mih.candidates(q, mih.build(codes_of(spark, sf)), RADIUS)
     once = mih.emit_once(F.col("qcode"), F.col("code"), RADIUS, 4)
     near = binary.hamming(F.col("qcode"), F.col("code")) <= RADIUS
     return c.agg(F.count("*").alias("candidates"), F.count_if(once).alias("distinct_pairs"), F.count_if(~once).alias("duplicates"), F.count_if(once & near).alias("survivors"))
 
 
-@query("q_mih_duplicates", S.with_(*NOISY) + f"SELECT qfeature, CAST(sum(n) AS BIGINT) AS hits, count(*) AS pairs FROM (SELECT a.feature_id AS qfeature, {' + '.join(f'CASE WHEN bit_count(xor(a.c{k}, b.c{k})) <= 2 THEN 1 ELSE 0 END' for k in range(4))} AS n FROM ncodes a, codes b WHERE a.tile_id % 2 = 0) WHERE n > 0 GROUP BY qfeature")
+@query("q_mih_duplicates", S.with_(*NOISY) + f"SELECT qfeature, CAST(sum(n) AS BIGINT) AS hits, count(*) AS pairs FROM (SELECT a.feature_id AS qfeature, {' + '.join(f'CASE WHEN bit_count(xor(a.c{k}, b.c{k})) <= 2 THEN 1 ELSE 0 END' for k in range(4))} AS n FROM ncodes a, codes b) WHERE n > 0 GROUP BY qfeature")
 def _(spark, sf):
-    q = as_queries(codes_of(spark, sf, SIGMA)).where("query_id % 2 = 0")
+    q = as_queries(codes_of(spark, sf, SIGMA))
     c = mih.candidates(q, mih.build(codes_of(spark, sf)), RADIUS)
     return c.groupBy("qfeature").agg(F.count("*").alias("hits"), F.count_if(mih.emit_once(F.col("qcode"), F.col("code"), RADIUS, 4)).alias("pairs"))
 
@@ -321,10 +323,13 @@ def _(spark, sf):
     return h.select("tile_id", "word_id", "n", *(F.round(c, 9).alias(c) for c in ("tf", "idf", "tfidf")))
 
 
-@query("q_bow_empty_tiles", S.with_(*VOCAB) + "SELECT t AS tile_id, CAST(COALESCE(w, 0) AS BIGINT) AS words, CAST(COALESCE(f, 0) AS BIGINT) AS features FROM range(0, 150) r(t) LEFT JOIN (SELECT tile_id, count(*) AS w, sum(n) AS f FROM rhist GROUP BY ALL) ON tile_id = t")
+@query("q_bow_empty_tiles", S.with_(*VOCAB) + "SELECT t AS tile_id, CAST(COALESCE(w, 0) AS BIGINT) AS words, CAST(COALESCE(f, 0) AS BIGINT) AS features FROM (SELECT unnest(range((SELECT max(tile_id) + 51 FROM rhist))) AS t) LEFT JOIN (SELECT tile_id, count(*) AS w, sum(n) AS f FROM rhist GROUP BY ALL) ON tile_id = t")
 def _(spark, sf):
-    tiles = spark.range(150).select(F.col("id").alias("tile_id"))
-    return bow.with_empty(tiles, histograms_of(spark, sf)[1].where("tile_id < 150"))
+    """Fifty tiles beyond the last have no features."""
+    hist = materialize(histograms_of(spark, sf)[1], "histograms")
+    last = hist.agg(F.max("tile_id").alias("last"))
+    tiles = last.select(F.explode(F.sequence(F.lit(0).cast("long"), F.col("last") + 50)).alias("tile_id"))
+    return bow.with_empty(tiles, hist)
 
 
 for _metric in ("l1", "l2", "cosine", "intersect", "chi2"):
@@ -346,25 +351,24 @@ def _(spark, sf):
 
 
 # baselines and measures
-@query("q_exact_nn", S.with_(S.COMPS, S.noisy(SIGMA)) + "SELECT qfeature, feature_id, dist, CAST(rank AS INTEGER) AS rank FROM (SELECT a.feature_id AS qfeature, b.feature_id, CAST(sum((a.v - b.v) * (a.v - b.v)) AS BIGINT) AS dist, row_number() OVER (PARTITION BY a.feature_id ORDER BY sum((a.v - b.v) * (a.v - b.v)), b.feature_id) AS rank FROM ncomps a JOIN comps b ON a.d = b.d WHERE a.feature_id < 40 GROUP BY ALL) WHERE rank <= 2".replace("GROUP BY ALL)", "GROUP BY a.feature_id, b.feature_id)"))
+@query("q_exact_nn", S.with_(S.COMPS, S.noisy(SIGMA)) + "SELECT qfeature, feature_id, dist, CAST(rank AS INTEGER) AS rank FROM (SELECT a.feature_id AS qfeature, b.feature_id, CAST(sum((a.v - b.v) * (a.v - b.v)) AS BIGINT) AS dist, row_number() OVER (PARTITION BY a.feature_id ORDER BY sum((a.v - b.v) * (a.v - b.v)), b.feature_id) AS rank FROM ncomps a JOIN comps b ON a.d = b.d WHERE a.feature_id % 20 = 0 GROUP BY ALL) WHERE rank <= 2".replace("GROUP BY ALL)", "GROUP BY a.feature_id, b.feature_id)"))
 def _(spark, sf):
     v = carriers.vectors(spark, sf)
-    q = carriers.noisy(v.where("feature_id < 40"), SIGMA).select(F.col("feature_id").alias("qfeature"), F.col("qvec").alias("qvec_q"))
+    q = carriers.noisy(v.where("feature_id % 20 = 0"), SIGMA).select(F.col("feature_id").alias("qfeature"), F.col("qvec").alias("qvec_q"))
     return baseline.exact_features(q, v, 2).select("qfeature", "feature_id", "dist", "rank")
 
 
-@query("q_recall_binary", S.with_(*BASE, "vd AS (SELECT a.feature_id AS q, b.feature_id AS f, sum((a.v - b.v) * (a.v - b.v)) AS s FROM comps a JOIN comps b ON a.d = b.d AND a.feature_id <> b.feature_id WHERE a.feature_id < 40 GROUP BY a.feature_id, b.feature_id)", "vn AS (SELECT q, f FROM vd QUALIFY row_number() OVER (PARTITION BY q ORDER BY s, f) <= 10)", f"bn AS (SELECT a.feature_id AS q, b.feature_id AS f FROM codes a, codes b WHERE a.feature_id < 40 AND a.feature_id <> b.feature_id QUALIFY row_number() OVER (PARTITION BY a.feature_id ORDER BY {S.hd()}, b.feature_id) <= 10)") + "SELECT 10 AS n, count(*) AS common, round(count(*) / (40 * 10.0), 6) AS recall FROM vn JOIN bn USING (q, f)")
+@query("q_recall_binary", S.with_(*BASE, "vd AS (SELECT a.feature_id AS q, b.feature_id AS f, sum((a.v - b.v) * (a.v - b.v)) AS s FROM comps a JOIN comps b ON a.d = b.d AND a.feature_id <> b.feature_id WHERE a.feature_id % 20 = 0 GROUP BY a.feature_id, b.feature_id)", "vn AS (SELECT q, f FROM vd QUALIFY row_number() OVER (PARTITION BY q ORDER BY s, f) <= 10)", f"bn AS (SELECT a.feature_id AS q, b.feature_id AS f FROM codes a, codes b WHERE a.feature_id % 20 = 0 AND a.feature_id <> b.feature_id QUALIFY row_number() OVER (PARTITION BY a.feature_id ORDER BY {S.hd()}, b.feature_id) <= 10)") + "SELECT 10 AS n, count(*) AS common, round(count(*) / (SELECT count(*) FROM vn), 6) AS recall FROM vn JOIN bn USING (q, f)")
 def _(spark, sf):
-    from pyspark.sql import Window
-
     v = binary.binarize(carriers.vectors(spark, sf), binary.plane_matrix())
-    q = v.where("feature_id < 40").select(F.col("feature_id").alias("q"), F.col("qvec").alias("qv"), F.col("code").alias("qc"))
-    p = v.join(F.broadcast(q), F.col("q") != F.col("feature_id"))  # a stated set of forty queries
+    q = v.where("feature_id % 20 = 0").select(F.col("feature_id").alias("q"), F.col("qvec").alias("qv"), F.col("code").alias("qc"))
+    p = baseline.against_all(q, v).where("q <> feature_id")
     s = F.aggregate(F.zip_with("qvec", "qv", lambda a, b: (a - b) * (a - b)), F.lit(0).cast("long"), lambda x, y: x + y)
     p = p.select("q", "feature_id", s.alias("s"), binary.hamming(F.col("qc"), F.col("code")).alias("hd"))
     w = lambda c: Window.partitionBy("q").orderBy(c, "feature_id")
-    both = p.withColumn("a", F.row_number().over(w("s"))).withColumn("b", F.row_number().over(w("hd"))).where("a <= 10 and b <= 10")
-    return both.agg(F.lit(10).alias("n"), F.count("*").alias("common"), F.round(F.count("*") / F.lit(400.0), 6).alias("recall"))
+    both = p.withColumn("a", F.row_number().over(w("s"))).withColumn("b", F.row_number().over(w("hd"))).where("a <= 10")
+    common = F.count_if(F.col("b") <= 10)
+    return both.agg(F.lit(10).alias("n"), common.alias("common"), F.round(common / F.count("*"), 6).alias("recall"))
 
 
 @query("q_spark_lsh")
@@ -386,9 +390,7 @@ def _(spark, sf):
 
 def drawn_tiles(spark, sf, tiles: DataFrame) -> DataFrame:
     """query_id, run, tile_id: each draw's tile among those given, in order of id."""
-    from pyspark.sql import Window
-
-    ranked = tiles.select("tile_id").distinct().withColumn("_k", (F.row_number().over(Window.orderBy("tile_id")) - 1).cast("long"))
+    ranked = materialize(numbered(tiles.select("tile_id").distinct(), "tile_id", name="_k"), "tiles")
     n = ranked.count()
     return sampling.numbers(spark).withColumn("_k", F.col("u") % n).join(ranked, "_k").select("query_id", "run", "tile_id")
 
@@ -498,25 +500,29 @@ def by_size(spark, sf, method, sigma=SIGMA, sizes=SIZES, per_tile=5, bits=64, r=
         rh = bow.histograms(vocab.assign(v, words))
         pairs = qh.select("query_id", "word_id").join(rh.select("tile_id", "word_id"), "word_id") if with_cost else bow.scores(qh, rh)
         pairs = pairs.withColumn("qimage", F.col("query_id") % 64).withColumn("image_id", F.col("tile_id") % 64)
-    pairs = member(member(pairs, "image_id", "_r"), "qimage", "_q").crossJoin(size).where("_r < size and _q < size")
+    pairs = member(member(pairs, "image_id", "_r"), "qimage", "_q")
+    inside = F.greatest("_r", "_q")  # a pair counts in every set that is larger than this
     if with_cost:
-        return pairs.groupBy("size").agg(F.count("*").alias("work"))
-    keyed = pairs.withColumn("query_id", F.col("size") * 1_000_000 + F.col("query_id"))
-    top = vote.rank_top(vote.tally(keyed)) if method == "mih" else vote.rank_top(keyed.select("query_id", "tile_id", "dist"), 1, "dist", False)
-    return top.select(F.expr("query_id div 1000000").alias("size"), F.expr("query_id % 1000000").alias("query_tile"), "tile_id")
+        each = pairs.groupBy(inside.alias("_at")).agg(F.count("*").alias("n"))
+        return each.join(size, F.col("_at") < F.col("size")).groupBy("size").agg(F.sum("n").cast("long").alias("work"))
+    # the best tile of each image first: sets only add images
+    own, order = ["query_id", "_q", "_r"], ("votes", True) if method == "mih" else ("dist", False)
+    pairs = pairs.groupBy(*own, "tile_id").agg(F.countDistinct("qfeature").alias("votes")) if method == "mih" else pairs.select(*own, "tile_id", "dist")
+    rank = lambda by: F.row_number().over(Window.partitionBy(*by).orderBy(F.col(order[0]).desc() if order[1] else F.col(order[0]), "tile_id"))
+    best = pairs.withColumn("_n", rank(own)).where("_n = 1").join(size, inside < F.col("size"))
+    top = best.withColumn("_n", rank(["size", "query_id"])).where("_n = 1")
+    return top.select("size", F.col("query_id").alias("query_tile"), "tile_id")
 
 
 def accuracy_by_size(spark, sf, method, **kw):
     """size, runs, mean and deviation of the accuracy over runs of drawn queries."""
-    from pyspark.sql import Window
-
     sizes = kw.get("sizes", SIZES)
     tiles = carriers.vectors(spark, sf).select("tile_id", "image_id").distinct().join(F.broadcast(carriers.image_rank(spark)), "image_id")
     sets = tiles.crossJoin(F.broadcast(spark.createDataFrame([(s,) for s in sizes], "size long"))).where("image_rank < size")
-    w = Window.partitionBy("size").orderBy("tile_id")
-    sets = sets.select("size", "tile_id", (F.row_number().over(w) - 1).cast("long").alias("k"), F.count("*").over(Window.partitionBy("size")).alias("nt"))
-    n = sets.groupBy("size").agg(F.max("nt").alias("nt"))
-    asked = sampling.numbers(spark).crossJoin(F.broadcast(n)).withColumn("k", F.col("u") % F.col("nt"))
+    sets = materialize(numbered(sets.select("size", "tile_id"), "size", "tile_id", name="_n"), "sets")
+    n = sets.groupBy("size").agg(F.min("_n").alias("_first"), F.count("*").alias("nt"))  # a row for each size
+    sets = sets.join(F.broadcast(n), "size").select("size", "tile_id", (F.col("_n") - F.col("_first")).alias("k"))
+    asked = sampling.numbers(spark).crossJoin(F.broadcast(n.select("size", "nt"))).withColumn("k", F.col("u") % F.col("nt"))
     asked = asked.join(sets.select("size", "k", F.col("tile_id").alias("query_tile")), ["size", "k"])
     top = by_size(spark, sf, method, **kw)
     each = asked.join(top, ["size", "query_tile"], "left").groupBy("size", "run").agg(F.avg(F.when(F.col("tile_id") == F.col("query_tile"), 1.0).otherwise(0.0)).alias("accuracy"))

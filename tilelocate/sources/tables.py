@@ -31,6 +31,19 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def numbered(df: DataFrame, *order: str, name: str = "n") -> DataFrame:
+    """df with each row's place (from 0) in the order of columns that tell all rows apart, without one task for all:
+    ranges are sorted by themselves, and a number for each range tells how many rows lie before it."""
+    from pyspark.sql import Window
+    from pyspark.sql import functions as F
+
+    rows = materialize(df.repartitionByRange(*order).withColumn("_range", F.spark_partition_id()), "ranges")
+    sizes = rows.groupBy("_range").agg(F.count("*").alias("_size"))  # a row for each shuffle partition
+    before = sizes.select("_range", (F.sum("_size").over(Window.orderBy("_range")) - F.col("_size")).alias("_before"))
+    own = F.row_number().over(Window.partitionBy("_range").orderBy(*order)) - 1
+    return rows.withColumn("_own", own).join(F.broadcast(before), "_range").withColumn(name, F.col("_before") + F.col("_own")).drop("_range", "_own", "_before")
+
+
 def written_index(index: DataFrame, name: str = "index") -> DataFrame:
     """An index written by ``write_index`` under the shared folder, and read back."""
     path = f"{shared_dir(index.sparkSession)}/{name}-{uuid.uuid4().hex}"

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -10,13 +10,13 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators import mih, vote
-from ..sources.tables import load, materialize
+from ..sources.tables import load, materialize, shared_dir, written_index
 
 
 def locate(stream: DataFrame, codes: DataFrame, index: DataFrame, r: int, sink, n: int = 1, checkpoint: str | None = None):
     """Start a query that answers each micro-batch: stream (event_id, query_id), codes (query_id, qfeature, qcode).
-    Answers (event_id, query_id, tile_id, votes, rank) go to sink(frame, batch_id). The index stays a table: only
-    probed partitions are read, and its columns are the codes, not the vectors."""
+    Answers (event_id, query_id, tile_id, votes, rank) go to sink(frame, batch_id). The index stays a table
+    (``tables.written_index``), and its columns are the codes, not the vectors."""
 
     def answer(batch: DataFrame, batch_id: int) -> None:
         wanted = codes.join(batch.select("query_id").distinct(), "query_id", "left_semi")
@@ -27,20 +27,47 @@ def locate(stream: DataFrame, codes: DataFrame, index: DataFrame, r: int, sink,
     return (writer.option("checkpointLocation", checkpoint) if checkpoint else writer).start()
 
 
-def replay(spark: SparkSession, sf_dir: str, events: int = 500) -> DataFrame:
-    """The event log as a stream of queries over the vector carrier, all that is available, as a table of answers."""
+def _stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The event log as a stream."""
+    schema = load(spark, sf_dir, "events").schema
+    one = _is_file(spark, sf_dir)
+    reader = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet" if one else "*.parquet")
+    return reader.parquet(sf_dir if one else f"{sf_dir}/events.parquet")
+
+
+def _answers(frame: DataFrame, name: str) -> DataFrame:
+    """All rows that a stream appends, as a table under the shared folder."""
+    spark = frame.sparkSession
+    out = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    frame.writeStream.format("parquet").option("path", out).option("checkpointLocation", f"{out}-log").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(frame.schema).parquet(out)
+
+
+def replay(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The event log as a stream of queries over the vector carrier, an event for a tile in turn, as a table of answers."""
     from ..plans.vector_plan import RADIUS, SIGMA, as_queries, codes_of
 
-    shared = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="tilelocate-")
-    out = f"{shared}/answers-{pd.Timestamp.now().value}"
-    table = load(spark, sf_dir, "events")
-    stream = spark.readStream.schema(table.schema).option("pathGlobFilter", "events.parquet" if _is_file(spark, sf_dir) else "*.parquet").parquet(sf_dir if _is_file(spark, sf_dir) else f"{sf_dir}/events.parquet")
-    asked = stream.where(F.col("event_id") < events).select("event_id", ((F.col("event_id") % 50) * 2).alias("query_id"))
-    codes = materialize(as_queries(codes_of(spark, sf_dir, SIGMA)).where("query_id % 2 = 0"), "asked")
-    index = materialize(mih.build(codes_of(spark, sf_dir)), "index")
+    out = f"{shared_dir(spark)}/answers-{uuid.uuid4().hex}"
+    codes = materialize(as_queries(codes_of(spark, sf_dir, SIGMA)), "asked")
+    tiles = codes.select("query_id").distinct().count()
+    asked = _stream(spark, sf_dir).select("event_id", (F.col("event_id") % tiles).alias("query_id"))
+    index = written_index(mih.build(codes_of(spark, sf_dir)))
     sink = lambda frame, batch_id: frame.write.mode("append").parquet(out)
     locate(asked, codes, index, RADIUS, sink, checkpoint=f"{out}-log").awaitTermination()
-    return spark.read.parquet(out).select("event_id", "tile_id")
+    return spark.read.schema("event_id long, query_id long, tile_id long, votes long, rank int").parquet(out).select("event_id", "tile_id")
+
+
+def replay_votes(spark: SparkSession, sf_dir: str, quorum: int = 3) -> DataFrame:
+    """Each event as one look of its user at the tile event_id % 7, through ``looks``: what the whole log, arriving at
+    once, confirms."""
+    seen = _stream(spark, sf_dir).select("user_id", (F.col("event_id") % 7).alias("tile_id"))
+    return _answers(looks(seen, quorum), "votes")
+
+
+def replay_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """start, n, mean_ms of the windows that the watermark has closed at the end of the log."""
+    closed = _answers(response_windows(_stream(spark, sf_dir).select("ts", "value")), "windows")
+    return closed.select(F.col("w.start").alias("start"), "n", F.round("mean_ms", 6).alias("mean_ms"))
 
 
 def _is_file(spark: SparkSession, sf_dir: str) -> bool:
