@@ -61,13 +61,14 @@ def replay_votes(spark: SparkSession, sf_dir: str, quorum: int = 3) -> DataFrame
     """Each event as one look of its user at the tile event_id % 7, through ``looks``: what the whole log, arriving at
     once, confirms."""
     seen = _stream(spark, sf_dir).select("user_id", (F.col("event_id") % 7).alias("tile_id"))
-    return _answers(looks(seen, quorum), "votes")
+    return _answers(looks(seen, quorum, None), "votes")
 
 
 def replay_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     """start, n, mean_ms of the windows that the watermark has closed at the end of the log."""
-    closed = _answers(response_windows(_stream(spark, sf_dir).select("ts", "value")), "windows")
-    return closed.select(F.col("w.start").alias("start"), "n", F.round("mean_ms", 6).alias("mean_ms"))
+    kind = dict(load(spark, sf_dir, "events").dtypes)["ts"]  # watermarks take no type but this one
+    closed = _answers(response_windows(_stream(spark, sf_dir).select(F.col("ts").cast("timestamp").alias("ts"), "value")), "windows")
+    return closed.select(F.col("w.start").cast(kind).alias("start"), "n", F.round("mean_ms", 6).alias("mean_ms"))
 
 
 def _is_file(spark: SparkSession, sf_dir: str) -> bool:
@@ -93,9 +94,10 @@ def confirmed(queries: DataFrame, confirmations: DataFrame, within: str = "1 hou
     return q.join(c, F.expr(f"user_id = _u AND said >= asked AND said <= asked + interval {within}")).drop("_u")
 
 
-def looks(stream: DataFrame, quorum: int = 3) -> DataFrame:
+def looks(stream: DataFrame, quorum: int = 3, silence_ms: int | None = 86_400_000) -> DataFrame:
     """Votes of one user's successive patches (user_id, tile_id) add up until a tile has a quorum; state of a user who is
-    silent for a day of processing time goes."""
+    silent for silence_ms of processing time goes. None: it stays, so that a bounded log comes to an end."""
+    timeout = GroupStateTimeout.ProcessingTimeTimeout if silence_ms else GroupStateTimeout.NoTimeout
 
     def add(key, frames, state: GroupState):
         votes = dict(zip(*state.get, strict=True)) if state.exists else {}
@@ -111,6 +113,7 @@ def looks(stream: DataFrame, quorum: int = 3) -> DataFrame:
             yield pd.DataFrame({"user_id": [key[0]], "tile_id": [best], "votes": [votes[best]]})
         else:
             state.update((list(votes), list(votes.values())))
-            state.setTimeoutDuration(86_400_000)
+            if silence_ms:
+                state.setTimeoutDuration(silence_ms)
 
-    return stream.groupBy("user_id").applyInPandasWithState(add, "user_id long, tile_id long, votes long", "tiles array<long>, votes array<long>", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return stream.groupBy("user_id").applyInPandasWithState(add, "user_id long, tile_id long, votes long", "tiles array<long>, votes array<long>", "append", timeout)
