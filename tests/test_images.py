@@ -92,7 +92,7 @@ def test_one_dark_square():
 
 
 def test_locator_beats_chance(spark, sf):
-    hits = image_plan.locate(spark, sf, image_plan.LocatorConfig(k=32), n_queries=50)
+    hits = image_plan.locate(spark, sf, image_plan.LocatorConfig(k=32))
     share = hits.agg(F.avg(F.col("correct").cast("double"))).head()[0]
     assert share > 0.8
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -45,3 +47,17 @@ def feature_counts(features: DataFrame, key: str) -> DataFrame:
 def response_stats(log: DataFrame, key: str, ms: str) -> DataFrame:
     c = F.col(ms)
     return log.groupBy(key).agg(F.count("*").alias("queries"), F.round(F.avg(c), 6).alias("mean_ms"), F.round(F.stddev_samp(c), 6).alias("sd_ms"), F.round(F.percentile(c, F.lit(0.5)), 6).alias("p50_ms"), F.round(F.percentile(c, F.lit(0.99)), 6).alias("p99_ms"), F.round(F.max(c), 6).alias("max_ms"))
+
+
+def timed(locate, features: DataFrame, key: str, ids: list[int], **tags) -> list[tuple]:
+    """(id, tags.., features, ms) of each id: the time that locate takes from the id's features to its answer at the
+    driver, one query at a time after one that only warms up. ids: a stated list."""
+    rows = []
+    for n, i in enumerate([*ids[:1], *ids]):
+        own = features.where(F.col(key) == i)
+        size = own.count()
+        began = time.perf_counter()
+        locate(own).collect()
+        if n:
+            rows.append((i, *tags.values(), size, (time.perf_counter() - began) * 1000))
+    return rows

@@ -67,10 +67,11 @@ class Locator:
             self.index = written_index(mih.build(binary.binarize(self.reference, self.planes, center=self.center), c.chunks, span=c.span))
         return self
 
-    def by_histogram(self, query: DataFrame, n: int) -> DataFrame:
-        """query_id, tile_id, dist, rank by word histograms."""
+    def by_histogram(self, query: DataFrame, n: int, tiles: DataFrame | None = None) -> DataFrame:
+        """query_id, tile_id, dist, rank by word histograms; tiles (tile_id): only among these."""
         hist = bow.histograms(vocab.assign(query.withColumnRenamed("tile_id", "query_id"), self.words, self.config.lookup), "query_id")
-        return bow.search(hist, self.hist, n, self.config.metric)
+        held = self.hist if tiles is None else self.hist.join(tiles, "tile_id", "left_semi")
+        return bow.search(hist, held, n, self.config.metric)
 
     def codes(self, query: DataFrame) -> DataFrame:
         found = binary.binarize(query, self.planes, center=self.center)
@@ -87,8 +88,8 @@ class Locator:
         if c.method == "mih":
             return mih.candidates(self.codes(query), self.index, c.r, c.chunks, span=c.span).groupBy("query_id").agg(F.count("*").alias("work"))
         hist = bow.histograms(vocab.assign(query.withColumnRenamed("tile_id", "query_id"), self.words, c.lookup), "query_id")
-        tiles = self.hist.groupBy("word_id").agg(F.count("*").alias("n"))  # a row for each word
-        return hist.join(F.broadcast(tiles), "word_id").groupBy("query_id").agg(F.sum("n").alias("work"))
+        tiles = self.hist.groupBy("word_id").agg(F.count("*").alias("_n"))  # a row for each word
+        return hist.join(F.broadcast(tiles), "word_id").groupBy("query_id").agg(F.sum("_n").alias("work"))
 
     def locate(self, query: DataFrame, n: int = 1) -> DataFrame:
         """query (feature_id, tile_id as the query's id, qvec) -> query_id, tile_id, rank. cascade: votes among the tiles

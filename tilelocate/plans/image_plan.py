@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import functions as F
 
-from ..operators import keypoint, measures, pipeline, region, sampling, tiling
+from ..operators import keypoint, measures, pipeline, region, sampling, tiling, vote
 from ..operators.pipeline import Locator, LocatorConfig
 from ..sources import carriers
 from ..sources.tables import load, materialize
 from . import sql as S
 from .registry import query
 
-SIDE, TILE = 320, 64
+SIDE, TILE, BLOCK = 320, 64, 128
 #: Overlap truth and tiles on odd sizes, where the edge policy matters.
 ODD_W, ODD_H = 331, 290
 
@@ -129,8 +131,17 @@ def pixels(spark, sf):
     return tiling.assemble(carriers.raster_blocks(spark, sf))
 
 
+def blocks(spark, sf):
+    """The images in blocks, written once."""
+    return materialize(tiling.to_blocks(pixels(spark, sf), BLOCK), "blocks")
+
+
+def areas(spark, sf, tile):
+    return tiling.grid(images_of(spark, sf), tile).withColumnRenamed("tile_id", "id")
+
+
 def reference(spark, sf, tile):
-    return tiling.tile_pixels(pixels(spark, sf), tiling.grid(images_of(spark, sf), tile).withColumnRenamed("tile_id", "id"))
+    return tiling.cut_blocks(tiling.to_blocks(pixels(spark, sf), BLOCK), areas(spark, sf, tile), BLOCK)
 
 
 @query("q_raster", None)
@@ -166,19 +177,147 @@ def _(spark, sf):
     return both.agg(F.count("*").alias("tiles"), F.sum("keypoints").alias("keypoints"), F.sum("regions").alias("regions"))
 
 
-def locate(spark, sf, config: LocatorConfig, tile: int = TILE, size: int = TILE, n_queries: int = 100):
-    """query_id, run, tile_id, correct for the first patches of each run (numpy kernels run on each patch)."""
-    tiles = materialize(reference(spark, sf, tile), "tiles")
-    q = patches(spark, sf, size).where(F.col("query_id") % (1000 // n_queries) == 0)
-    cut = tiling.tile_pixels(pixels(spark, sf), q.withColumnRenamed("query_id", "id"))
-    ref = pipeline.features(tiles, config.feature)
-    asked = pipeline.features(materialize(cut, "patches"), config.feature)
-    top = Locator(config).fit(ref).locate(asked)
+def locate(spark, sf, config: LocatorConfig, tile: int = TILE, size: int = TILE):
+    """query_id, run, tile_id, correct for all drawn patches."""
+    kept, q = blocks(spark, sf), patches(spark, sf, size)
+    tiles = materialize(tiling.cut_blocks(kept, areas(spark, sf, tile), BLOCK), "tiles")
+    cut = materialize(tiling.cut_blocks(kept, q.withColumnRenamed("query_id", "id"), BLOCK), "patches")
+    top = Locator(config).fit(pipeline.features(tiles, config.feature)).locate(pipeline.features(cut, config.feature))
     truth = truth_of(q, tile).select("query_id", "tile_id").withColumn("_t", F.lit(True))
     out = q.select("query_id", "run").join(top.select("query_id", "tile_id"), "query_id", "left").join(truth, ["query_id", "tile_id"], "left")
     return out.select("query_id", "run", "tile_id", F.coalesce("_t", F.lit(False)).alias("correct"))
 
 
+METHODS = ("mih", "bow")
+
+
+def set_sizes(images: int) -> list[int]:
+    """1, 2, 4 .. images, and all of them."""
+    return [s for s in (1 << k for k in range(7)) if s < images] + [images]
+
+
+def _image(tile_id: str):
+    return F.expr(f"{tile_id} div 1000000")
+
+
+def _within(locator: Locator, asked, images: list[int], images_all: int):
+    """query_id, images, tile_id: answers among the tiles of the first so many images."""
+    out = None
+    votes = materialize(locator.votes(asked), "votes") if locator.config.method == "mih" else None
+    for n in images:
+        if votes is not None:
+            one = vote.rank_top(votes.where(_image("tile_id") < n))
+        else:
+            tiles = None if n == images_all else locator.hist.select("tile_id").distinct().where(_image("tile_id") < n)
+            one = locator.by_histogram(asked, 1, tiles)
+        one = one.select(F.lit(n).alias("images"), "query_id", "tile_id")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def grid_experiment(spark, sf, feature: str, sides: list[tuple[int, int]], nested: bool, **options):
+    """Accuracy and cost of feature with both methods for (query side, tile side): tile_side, query_side, method, images,
+    queries, answered, mean_accuracy and sd_accuracy over runs, mean_features of a query and mean_work. nested: among the
+    first 1, 2, 4 .. images, with the patches that lie in them; else among all. Patches are the same for all methods."""
+    kept, total = blocks(spark, sf), images_of(spark, sf).count()
+    images, out, asked = set_sizes(total) if nested else [total], None, {}
+    for size in dict.fromkeys(q for q, _ in sides):
+        cut = tiling.cut_blocks(kept, patches(spark, sf, size).withColumnRenamed("query_id", "id"), BLOCK)
+        asked[size] = materialize(pipeline.features(materialize(cut, "patches"), feature), "asked")
+    for tile in dict.fromkeys(t for _, t in sides):
+        ref = materialize(pipeline.features(materialize(tiling.cut_blocks(kept, areas(spark, sf, tile), BLOCK), "tiles"), feature), "reference")
+        for method in options.get("methods", METHODS):
+            locator = Locator(LocatorConfig(feature=feature, method=method, k=64, **{k: v for k, v in options.items() if k != "methods"})).fit(ref)
+            for size in [q for q, t in sides if t == tile]:
+                q = patches(spark, sf, size)
+                cost = locator.work(asked[size]).join(measures.feature_counts(asked[size], "tile_id").withColumnRenamed("tile_id", "query_id"), "query_id", "full")
+                truth = truth_of(q, tile).select("query_id", "tile_id").withColumn("_t", F.lit(1))
+                top = _within(locator, asked[size], images, total).join(truth, ["query_id", "tile_id"], "left")
+                sets = q.select("query_id", "run", "image_id").crossJoin(F.broadcast(spark.createDataFrame([(n,) for n in images], "images int"))).where("image_id < images")
+                each = sets.join(top, ["images", "query_id"], "left").join(cost, "query_id", "left")
+                by_run = each.groupBy("images", "run").agg(F.count("*").alias("n"), F.count("tile_id").alias("a"), F.avg(F.coalesce("_t", F.lit(0))).alias("accuracy"), F.sum(F.coalesce("features", F.lit(0))).alias("f"), F.sum(F.coalesce("work", F.lit(0))).alias("w"))
+                one = by_run.groupBy("images").agg(
+                    F.sum("n").alias("queries"), F.sum("a").alias("answered"), F.round(F.avg("accuracy"), 6).alias("mean_accuracy"), F.round(F.stddev_samp("accuracy"), 6).alias("sd_accuracy"),
+                    F.round(F.sum("f") / F.sum("n"), 6).alias("mean_features"), F.round(F.sum("w") / F.sum("n"), 6).alias("mean_work"),
+                )
+                one = one.select(F.lit(tile).alias("tile_side"), F.lit(size).alias("query_side"), F.lit(method).alias("method"), "*")
+                out = one if out is None else out.unionByName(one)
+    return out
+
+
+#: (query side, tile side): equal ones, and queries that are smaller or larger than tiles.
+EQUAL = [(64, 64), (128, 128)]
+MIXED = [(q, t) for t in (64, 128) for q in (32, 64, 128)]
+
+for _name, _feature, _sides, _nested in (("q_r_w1_acc", "keypoint", EQUAL, True), ("q_r_w3_acc", "shape", EQUAL, True), ("q_r_w5_acc", "keypoint", MIXED, False), ("q_r_w7_acc", "shape", MIXED, False)):
+
+    @query(_name)
+    def _(spark, sf, feature=_feature, sides=_sides, nested=_nested):
+        return grid_experiment(spark, sf, feature, sides, nested)
+
+
+@query("q_r_grid_baseline")
+def _(spark, sf):
+    """Dense-grid descriptors of tiles, located by both methods, against salient ones."""
+    out = None
+    kept, q = blocks(spark, sf), patches(spark, sf, TILE)
+    tiles = materialize(tiling.cut_blocks(kept, areas(spark, sf, TILE), BLOCK), "tiles")
+    cut = materialize(tiling.cut_blocks(kept, q.withColumnRenamed("query_id", "id"), BLOCK), "patches")
+    truth = truth_of(q, TILE).select("query_id", "tile_id").withColumn("_t", F.lit(1))
+    for detector in ("saliency", "grid"):
+        ref, asked = (materialize(pipeline.features(x, "keypoint", detector=detector), "points") for x in (tiles, cut))
+        for method in METHODS:
+            top = Locator(LocatorConfig(method=method, k=64)).fit(ref).locate(asked)
+            each = q.select("query_id").join(top.select("query_id", "tile_id"), "query_id", "left").join(truth, ["query_id", "tile_id"], "left")
+            one = each.agg(F.lit(detector).alias("detector"), F.lit(method).alias("method"), F.count("*").alias("queries"), F.round(F.avg(F.coalesce("_t", F.lit(0))), 6).alias("accuracy"))
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("q_r_ablation")
+def _(spark, sf):
+    """Keypoint hashing and histograms at side 64 with one choice changed at a time: centre, radius, bits, chunks, votes,
+    metric, lookup, cascade."""
+    base = LocatorConfig(k=64)
+    changes = {
+        "base": {}, "uncentered": {"centered": False}, "radius 2": {"radius": 2}, "radius 10": {"radius": 10}, "bits 32": {"bits": 32, "chunks": 2, "radius": 3},
+        "chunks of 32 bits": {"chunks": 2, "span": 2, "radius": 3}, "unit match": {"unit": "match"}, "unit weighted": {"unit": "weighted"}, "cascade": {"mode": "cascade"},
+        **{f"bow {m}": {"method": "bow", "metric": m} for m in ("l1", "l2", "cosine", "intersect", "chi2")}, "bow approx": {"method": "bow", "lookup": "approx"},
+    }
+    kept, q = blocks(spark, sf), patches(spark, sf, TILE)
+    tiles = materialize(tiling.cut_blocks(kept, areas(spark, sf, TILE), BLOCK), "tiles")
+    cut = materialize(tiling.cut_blocks(kept, q.withColumnRenamed("query_id", "id"), BLOCK), "patches")
+    ref, asked = (materialize(pipeline.features(x, "keypoint"), "points") for x in (tiles, cut))
+    truth, out = truth_of(q, TILE).select("query_id", "tile_id").withColumn("_t", F.lit(1)), None
+    for name, change in changes.items():
+        top = Locator(replace(base, **change)).fit(ref).locate(asked)
+        each = q.select("query_id").join(top.select("query_id", "tile_id"), "query_id", "left").join(truth, ["query_id", "tile_id"], "left")
+        one = each.agg(F.lit(name).alias("setting"), F.count("*").alias("queries"), F.round(F.avg(F.coalesce("_t", F.lit(0))), 6).alias("accuracy"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def response_times(spark, sf, per_config: int = 5, tile: int = TILE, size: int = TILE):
+    """query_id, feature, method, features, ms: the time from one patch's features to its answer against what fit has
+    written, for the first per_config patches, one at a time; the first run of each configuration only warms up."""
+    kept, q = blocks(spark, sf), patches(spark, sf, size)
+    tiles = materialize(tiling.cut_blocks(kept, areas(spark, sf, tile), BLOCK), "tiles")
+    cut = materialize(tiling.cut_blocks(kept, q.where(F.col("query_id") < per_config).withColumnRenamed("query_id", "id"), BLOCK), "patches")
+    rows = []
+    for feature in ("keypoint", "shape"):
+        ref, asked = (materialize(pipeline.features(x, feature), "points") for x in (tiles, cut))
+        for method in METHODS:
+            locator = Locator(LocatorConfig(feature=feature, method=method, k=64)).fit(ref)
+            ids = [r["tile_id"] for r in asked.select("tile_id").distinct().orderBy("tile_id").collect()]
+            rows += measures.timed(locator.locate, asked, "tile_id", ids, feature=feature, method=method)
+    return spark.createDataFrame(rows, "query_id long, feature string, method string, features long, ms double")
+
+
+@query("q_r_response")
+def _(spark, sf):
+    return measures.response_stats(response_times(spark, sf).withColumn("config", F.concat_ws("-", "feature", "method")), "config", "ms")
+
+
 for _name, _feature, _method in (("q_locate_kbow", "keypoint", "bow"), ("q_locate_kmih", "keypoint", "mih"), ("q_locate_sbow", "shape", "bow"), ("q_locate_smih", "shape", "mih")):
 
     @query(_name)
@@ -194,12 +333,8 @@ def _(spark, sf):
 @query("q_r_experiment")
 def _(spark, sf):
     """Accuracy of keypoint hashing by query side on the pixel carrier."""
-    out = None
-    for size in (32, 64, 128):
-        hits = locate(spark, sf, LocatorConfig(), TILE, size, 50)
-        one = hits.agg(F.lit(size).alias("query_side"), F.count("*").alias("queries"), F.round(F.avg(F.col("correct").cast("double")), 6).alias("accuracy"))
-        out = one if out is None else out.union(one)
-    return out
+    found = grid_experiment(spark, sf, "keypoint", [(q, TILE) for q in (16, 32, 64, 128)], False, methods=("mih",))
+    return found.select("query_side", "queries", F.col("mean_accuracy").alias("accuracy"))
 
 
 @query("q_gt_accuracy_oracle", S.with_(IMAGES, S.draws(), _patches_sql(64), _truth_sql(64)) + "SELECT run, count(*) AS queries, count(t.query_id) AS hits, round(count(t.query_id) / count(*), 6) AS accuracy FROM patches p LEFT JOIN truth t ON t.query_id = p.query_id AND t.tile_id = p.image_id * 1000000 + least(p.y0 // 64, 4) * 1000 + least(p.x0 // 64, 4) GROUP BY run")
