@@ -110,3 +110,46 @@ def test_truth_size_bound(spark):
         d = sampling.draw(spark, 5, 320, 320, q)
         n = [r["count"] for r in tiling.overlapping(d, 64, F.lit(5), F.lit(5)).groupBy("query_id").count().collect()]
         assert max(n) <= (math.ceil((q - 1) / 64) + 1) ** 2 and abs(np.mean(n) - ((q - 1) / 64 + 1) ** 2) < 0.25
+
+
+def test_cutting_blocks_equals_cutting_images(spark):
+    r = np.random.default_rng(1)
+    imgs = {0: r.integers(0, 256, (90, 131)).astype(np.uint8), 1: r.integers(0, 256, (64, 32)).astype(np.uint8)}
+    images = spark.createDataFrame([(i, v.shape[1], v.shape[0], bytearray(v.tobytes())) for i, v in imgs.items()], "image_id long, width int, height int, pixels binary")
+    areas = [(1, 0, 0, 0, 64, 64), (2, 0, 30, 20, 131, 90), (3, 0, 33, 31, 65, 63), (4, 1, 0, 0, 32, 64), (5, 0, 130, 89, 131, 90), (6, 1, 10, 10, 20, 64)]
+    df = spark.createDataFrame(areas, "id long, image_id long, x0 long, y0 long, x1 long, y1 long")
+    whole = {x["id"]: tuple(x) for x in tiling.tile_pixels(images, df).collect()}
+    for side in (16, 32, 50):
+        got = {x["id"]: tuple(x) for x in tiling.cut_blocks(tiling.to_blocks(images, side), df, side).collect()}
+        assert got == whole
+    over = spark.createDataFrame([(9, 1, 16, 48, 48, 80)], "id long, image_id long, x0 long, y0 long, x1 long, y1 long")
+    img = np.frombuffer(tiling.cut_blocks(tiling.to_blocks(images, 32), over, 32).head()["pixels"], np.uint8).reshape(32, 32)
+    assert (img[:16, :16] == imgs[1][48:, 16:]).all() and not img[16:].any() and not img[:, 16:].any()
+
+
+def test_moments_in_the_kernel_equal_those_of_pixels(spark):
+    from tilelocate.operators import moments
+
+    img = texture(5, 72)
+    tiles = spark.createDataFrame([(7, 0, 72, 72, bytearray(img.tobytes()))], "id long, image_id long, width int, height int, pixels binary")
+    a = sorted(map(tuple, region.raw_moments(tiles).collect()))
+    assert a and a == sorted(map(tuple, moments.raw_moments(region.extract(tiles)).collect()))
+
+
+def test_locator_on_nothing_and_cascade_on_everything(spark):
+    from tilelocate.operators.pipeline import Locator, LocatorConfig
+
+    schema = "feature_id long, tile_id long, qvec array<long>"
+    r = np.random.default_rng(2)
+    ref = spark.createDataFrame([(i, i // 4, r.integers(-1000, 1000, 16).tolist()) for i in range(80)], schema)
+    for config in (LocatorConfig(k=8), LocatorConfig(method="bow", k=8)):
+        assert Locator(config).fit(ref.limit(0)).locate(ref).count() == 0
+    plain = {x["query_id"] for x in Locator(LocatorConfig(k=8)).fit(ref).locate(ref).collect()}
+    found = Locator(LocatorConfig(k=8, mode="cascade", shortlist=1)).fit(ref).locate(ref).collect()
+    assert {x["query_id"] for x in found} == plain
+
+
+def test_one_query_is_timed_at_a_time(spark):
+    df = spark.createDataFrame([(1, 5), (1, 6), (2, 7)], "tile_id long, x long")
+    rows = measures.timed(lambda q: q.select("x"), df, "tile_id", [1, 2], method="copy")
+    assert [r[:3] for r in rows] == [(1, "copy", 2), (2, "copy", 1)] and all(r[3] > 0 for r in rows)

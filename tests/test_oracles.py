@@ -6,7 +6,11 @@ from tilelocate.plans.oracles import ORACLES
 from tilelocate.plans.queries import QUERIES
 from tilelocate.plans.relational_plan import TABLES
 
-SLOW = {"q_w13_noise", "q_w5_acc_f", "q_within_std", "q_w6_cost_f", "q_r_experiment", "q_mih_progressive", "q_w14_k", "q_scaling_lag", "q_w5_acc_t"}
+#: Run by the driver; the first row by test_directions too.
+SLOW = {
+    "q_r_w1_acc", "q_r_w3_acc", "q_r_w5_acc", "q_r_w7_acc", "q_r_grid_baseline", "q_r_ablation", "q_r_response", "q_locate_cascade",
+    "q_w13_noise", "q_w5_acc_f", "q_within_std", "q_w6_cost_f", "q_r_experiment", "q_mih_progressive", "q_w14_k", "q_scaling_lag", "q_w5_acc_t",
+}
 
 
 def norm(v):

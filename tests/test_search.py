@@ -5,6 +5,7 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 from tilelocate.operators import baseline, binary, bow, mih, vocab, vote
 
@@ -129,3 +130,67 @@ def test_result_does_not_depend_on_partitions(spark):
         got.append(sorted(map(tuple, vote.rank_top(vote.tally(mih.search_radius(q, mih.build(c), 14)), 3).collect())))
     spark.conf.set("spark.sql.shuffle.partitions", 4)
     assert got[0] == got[1]
+
+
+@pytest.mark.parametrize("r", [0, 1, 3, 5])
+def test_chunks_of_two_words_equal_the_scan(spark, r):
+    rng = random.Random(r)
+    codes = [[rng.getrandbits(16) for _ in range(4)] for _ in range(50)]
+    for i in range(0, 50, 2):
+        codes[i] = list(codes[rng.randrange(50)])
+        for _ in range(rng.randint(0, r + 1)):
+            codes[i][rng.randrange(4)] ^= 1 << rng.randrange(16)
+    df = spark.createDataFrame([(i, i // 3, c) for i, c in enumerate(codes)], "feature_id long, tile_id long, code array<int>")
+    q = df.select(F.col("tile_id").alias("query_id"), F.col("feature_id").alias("qfeature"), F.col("code").alias("qcode"))
+    want = sorted((a, b) for a in range(50) for b in range(50) if sum((x ^ y).bit_count() for x, y in zip(codes[a], codes[b], strict=True)) <= r)
+    found = mih.search_radius(q, mih.build(df, 2, span=2), r, 2, span=2).select("qfeature", "feature_id").collect()
+    assert sorted(map(tuple, found)) == want
+    assert mih.span_for(10**6) == 1 and mih.span_for(10**11) == 2 and mih.span_for(10**13) == 4
+
+
+def test_histogram_search_equals_ranking_all_pairs(spark):
+    rng = random.Random(2)
+    rows = [(t, w, rng.randint(1, 4)) for t in range(40) for w in rng.sample(range(12), rng.randint(1, 5))]
+    h = spark.createDataFrame(rows, "tile_id long, word_id int, n long").withColumn("tf", F.col("n") / F.sum("n").over(Window.partitionBy("tile_id")))
+    q = h.where("tile_id < 15").withColumnRenamed("tile_id", "query_id")
+    pick = lambda df: sorted(map(tuple, df.select("query_id", "tile_id", "rank").collect()))
+    for metric in ("l1", "l2", "cosine", "intersect", "chi2"):
+        want = pick(vote.rank_top(bow.scores(q, h, metric), 3, "dist", False))
+        assert pick(bow.search(q, h, 3, metric)) == want
+        assert pick(bow.search(q, h, 3, metric, max_bytes=300)) == want  # several blocks
+    assert bow.search(q.limit(0), h).count() == 0 and bow.search(q, h.limit(0)).count() == 0
+
+
+def test_scans_in_blocks_equal_a_broadcast(spark):
+    q, r = spark.range(23).withColumnRenamed("id", "q"), spark.range(31).withColumnRenamed("id", "r")
+    got = baseline.against_all(q, r, broadcast_rows=5)
+    assert "BroadcastNestedLoopJoin" not in got._jdf.queryExecution().executedPlan().toString()
+    assert sorted(map(tuple, got.select("q", "r").collect())) == [(a, b) for a in range(23) for b in range(31)]
+
+
+def test_numbering_without_one_task(spark):
+    from tilelocate.sources.tables import numbered
+
+    df = spark.createDataFrame([(x % 3, x * 7 % 101) for x in range(101)], "a int, b int")
+    got = numbered(df, "a", "b", name="k").collect()
+    assert [(r["a"], r["b"]) for r in sorted(got, key=lambda r: r["k"])] == sorted((r["a"], r["b"]) for r in got)
+    assert sorted(r["k"] for r in got) == list(range(101))
+
+
+def test_histograms_take_one_shuffle(spark):
+    _, v = vectors(spark, 40)
+    plan = bow.histograms(vocab.assign(v, vocab.train_int(v, 4)))._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange") == 1
+
+
+def test_approximate_lookup_measures_fewer_words(monkeypatch):
+    seen = []
+    squares = vocab._squares
+    monkeypatch.setattr(vocab, "_squares", lambda x, t: seen.append(len(x) * len(t)) or squares(x, t))
+    r = np.random.default_rng(0)
+    table, x = r.integers(-99, 99, (64, 8)), r.integers(-99, 99, (500, 8))
+    lead = np.arange(0, 64, 8)
+    homes = squares(table, table[lead]).argmin(axis=1)
+    at, dist = vocab._two_level(x, table, lead, homes)
+    assert sum(seen) < 500 * 64 / 2
+    assert all(homes[a] == squares(x[i : i + 1], table[lead]).argmin() and dist[i] == ((x[i] - table[a]) ** 2).sum() for i, a in enumerate(at))

@@ -48,7 +48,7 @@ def test_images(spark, tmp_path):
 
     png(tmp_path / "a.png", [[0, 10, 20], [30, 40, 50]])
     r = tables.read_images(spark, str(tmp_path)).head()
-    assert (r["width"], r["height"]) == (3, 2)
+    assert (r["image_id"], r["width"], r["height"]) == (0, 3, 2) and list(r["pixels"]) == [0, 10, 20, 30, 40, 50]
     (tmp_path / "b.jp2").write_bytes(b"x")
     with pytest.raises(ValueError, match="JPEG-2000"):
         tables.read_images(spark, str(tmp_path))
