@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -13,6 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _own: dict[str, str] = {}
+_scratch: list[list[str]] = []
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -31,13 +33,38 @@ def shared_dir(spark: SparkSession) -> str:
     return _own["dir"]
 
 
-def materialize(df: DataFrame, name: str) -> DataFrame:
-    """Cut the lineage: write Parquet under the shared folder and read it back, so that a lost executor costs no
-    recomputation of what came before and nothing non-deterministic is evaluated twice."""
+def write(df: DataFrame, name: str) -> tuple[DataFrame, str]:
+    """df written as Parquet under the shared folder and read back, and where it lies."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return spark.read.schema(df.schema).parquet(path), path
+
+
+def materialize(df: DataFrame, name: str) -> DataFrame:
+    """Cut the lineage: write Parquet under the shared folder and read it back, so that a lost executor costs no
+    recomputation of what came before and nothing non-deterministic is evaluated twice. The table stays, since what is
+    made of it is evaluated later; inside ``scratch`` it goes at the end."""
+    out, path = write(df, name)
+    if _scratch:
+        _scratch[-1].append(path)
+    return out
+
+
+def discard(spark: SparkSession, path: str) -> None:
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+@contextmanager
+def scratch(spark: SparkSession):
+    """What ``materialize`` writes inside is deleted at the end: all that is made of it has to be written by then."""
+    _scratch.append([])
+    try:
+        yield
+    finally:
+        for path in _scratch.pop():
+            discard(spark, path)
 
 
 def shuffle_partitions(spark: SparkSession) -> int:
