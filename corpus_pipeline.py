@@ -7,11 +7,11 @@ columns are as the operators' docstrings say; a document that loses all its text
 from __future__ import annotations
 
 from tilelocate import _tokenizer_assets
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tilelocate.llm import neardup, packing, quality, secrets, suffixes
-from tilelocate.llm.common import materialize, table
+from tilelocate.llm.common import discard, scratch, table, write
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -20,26 +20,31 @@ def _columns(df: DataFrame) -> DataFrame:
     return df.select(*COLUMNS)
 
 
-def _keyed(docs: DataFrame, name: str) -> DataFrame:
-    """docs with a key for each row, written once so that every reader sees the same keys; ids may be null or repeat."""
-    return materialize(_columns(docs).withColumn("_row", F.monotonically_increasing_id()), name)
+def _keyed(docs: DataFrame, *columns: str) -> DataFrame:
+    """docs with _row, a hash of columns: rows that agree in them are decided on alike; ids may be null or repeat."""
+    return _columns(docs).withColumn("_row", F.xxhash64(*columns))
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows that the quality rules keep."""
-    rows = _keyed(docs, "quality-rows")
+    """Rows that the quality rules keep; a verdict depends on text and lang alone."""
+    rows = _keyed(docs, "doc_id", "text", "lang").withColumn("_n", F.length(F.coalesce("text", F.lit(""))).cast("long"))
     verdict = quality.judge(rows.select(F.col("_row").alias("doc_id"), "text", "lang"))
-    rejected = verdict.where("not kept").select(F.col("doc_id").alias("_row"))
-    return _columns(rows.join(rejected, "_row", "left_anti"))
+    rejected = verdict.where("not kept").select(F.col("doc_id").alias("_row"), F.col("n_chars").alias("_n")).distinct()
+    return _columns(rows.join(rejected, ["_row", "_n"], "left_anti"))
 
 
 def minhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row of each group of near copies: the one with the smallest id (null comes last), of those the first."""
-    rows = _keyed(docs, "near-rows")
+    """One row of each group of near copies: the one with the smallest id (null comes last), of those the smallest lang
+    and source. Rows without a word are no copies of each other: all stay."""
+    some = F.coalesce(F.col("text").rlike("[^\\x20\\x09-\\x0D]"), F.lit(False))
+    rows = _keyed(docs.where(some), "doc_id", "text")
     groups = neardup.classify(rows.select(F.col("_row").alias("doc_id"), "text")).select(F.col("doc_id").alias("_row"), "component_id")
-    ids = rows.select("_row", F.col("doc_id").alias("id"))
-    first = ids.join(groups, "_row").groupBy("component_id").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "_row")).alias("m"))
-    return _columns(rows.join(first.select("m._row"), "_row", "left_semi"))
+    ids = rows.select("_row", F.col("doc_id").alias("id")).distinct()
+    first = ids.join(groups.distinct(), "_row").groupBy("component_id").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "_row")).alias("m"))
+    left = rows.join(first.select("m._row"), "_row", "left_semi")
+    once = F.row_number().over(Window.partitionBy("_row").orderBy("lang", "source"))
+    left = left.withColumn("_k", once).where("_k = 1")
+    return _columns(left).unionByName(_columns(docs.where(~some)))
 
 
 def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -71,7 +76,13 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages on documents; what a stage wrote for itself goes when its result is written."""
     docs = _columns(table(spark, sf_dir, "documents"))
+    before = None
     for name, stage in STAGES[:-1]:
-        docs = materialize(stage(spark, docs, sf_dir), name)
+        with scratch(spark):
+            docs, path = write(stage(spark, docs, sf_dir), name)
+        if before is not None:
+            discard(spark, before)
+        before = path
     return STAGES[-1][1](spark, docs, sf_dir)
