@@ -81,7 +81,7 @@ def own_partitions(spark: SparkSession, n: int) -> list[int]:
     return [labels[p] for p in range(n)]
 
 
-def text_chunks(batch: pa.RecordBatch, column: str = "text", max_bytes: int = 1_000_000) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
+def text_chunks(batch: pa.RecordBatch, column: str = "text", max_bytes: int = 500_000) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
     """Slices of a batch of about max_bytes of text (one row at least): the slice, its bytes, its n+1 offsets.
 
     A null text counts as empty."""
