@@ -40,19 +40,22 @@ PART_BYTES, TASK_BYTES = 4 << 20, 32 << 20
 _CELL = "part int, block long, grams binary, counts binary"
 
 
-def ngrams(hashes: np.ndarray, first: np.ndarray, order: int) -> list[tuple[np.ndarray, np.ndarray]]:
-    """For orders 1 .. order: keys of the n-grams that end at each word, and the words that have one."""
-    place = np.arange(len(hashes)) - np.repeat(first[:-1], np.diff(first))
+def ngrams(hashes: np.ndarray, place: np.ndarray, order: int) -> list[np.ndarray]:
+    """For orders 1 .. order: keys of the n-grams that end at each word that has one. place: the word's number within
+    its document."""
     out, key = [], np.zeros(len(hashes), np.uint64)
     factors = seeded(51, order) | np.uint64(1)
     for n in range(order):
-        key = key.copy()
         key[n:] += hashes[: len(hashes) - n] * factors[n]
-        at = np.flatnonzero(place >= n)
-        out.append((mix64(key[at] + np.uint64(n + 1)), at))
+        out.append(mix64(key[place >= n] + np.uint64(n + 1)))
     return out
 
 
+def _places(first: np.ndarray) -> np.ndarray:
+    n = int(first[-1])
+    return (np.arange(n) - np.repeat(first[:-1], np.diff(first))).astype(np.int32)
+
+
 #: The key of the empty n-gram, whose count is the corpus's words.
 EMPTY = mix64(np.zeros(1, np.uint64))
 
@@ -124,7 +127,11 @@ def _words(sizes: np.ndarray, body: bytes) -> tuple[np.ndarray, np.ndarray]:
 
 def _keys(grams, n_words: int) -> tuple[np.ndarray, np.ndarray]:
     """Distinct keys of a block, the empty n-gram's among them, and their counts."""
-    distinct, counts = np.unique(np.concatenate([EMPTY, *(k for k, _ in grams)]), return_counts=True)
+    keys = np.concatenate([EMPTY, *grams])
+    keys.sort()
+    new = np.concatenate([[True], keys[1:] != keys[:-1]])
+    counts = np.diff(np.append(np.flatnonzero(new), len(keys)))
+    distinct = keys[new]
     counts[np.searchsorted(distinct, EMPTY[0])] += n_words - 1
     return distinct, counts
 
@@ -144,7 +151,7 @@ def explode(dealt: DataFrame, bits: int, order: int = ORDER) -> DataFrame:
         for batch in batches:
             for block, sizes, body in zip(batch.column(0).to_pylist(), batch.column(2), batch.column(3), strict=True):
                 hashes, first = _words(sizes.values.to_numpy().astype(np.int64), body.as_py())
-                distinct, counts = _keys(ngrams(hashes, first, order), len(hashes))
+                distinct, counts = _keys(ngrams(hashes, _places(first), order), len(hashes))
                 cut = _cuts(distinct, bits)
                 used = np.flatnonzero(np.diff(cut))
                 for at in range(0, len(used), 256):
@@ -173,6 +180,7 @@ def _elsewhere(keys, places, doc, distinct, counts) -> np.ndarray:
     ascending, so that equal keys stay in the order of their documents."""
     by = np.argsort(keys, kind="stable")
     ks, at = keys[by], places[by]
+    del by
     new = np.concatenate([[True], ks[1:] != ks[:-1]]) if len(ks) else np.zeros(0, bool)
     own = new.copy()
     own[1:] |= doc[at[1:]] != doc[at[:-1]]
@@ -247,19 +255,19 @@ def score(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF) -> Data
         for batch in batches:
             for ids, sizes, body, totals in zip(*(batch.column(k) for k in range(4)), strict=True):
                 hashes, first = _words(sizes.values.to_numpy().astype(np.int64), body.as_py())
-                grams, n_words = ngrams(hashes, first, order), len(hashes)
+                place, n_words = _places(first), len(hashes)
+                grams = ngrams(hashes, place, order)
+                del hashes
                 distinct, _ = _keys(grams, n_words)
                 counts = np.concatenate([_unpack(t.as_py()) for t in totals.values])
                 words = np.diff(first)
                 doc = np.repeat(np.arange(len(words), dtype=np.int32), words)
                 rest = []
-                while grams:
-                    keys, places = grams.pop(0)
-                    rest.append(_elsewhere(keys, places, doc, distinct, counts))
+                for k in range(order):
+                    rest.append(_elsewhere(grams.pop(0), np.flatnonzero(place >= k).astype(np.int32), doc, distinct, counts))
                 everything = np.maximum(counts[np.searchsorted(distinct, EMPTY[0])].astype(np.float64) - words, 1.0)[doc]
                 del distinct, counts
                 value = np.where(rest[0] > 0, rest[0], 0.5) / everything
-                place = np.arange(n_words) - np.repeat(first[:-1], words)
                 for k in range(1, order):
                     has = place >= k
                     context = np.concatenate([[0.0], rest[k - 1][:-1]]) if n_words else rest[k - 1]
