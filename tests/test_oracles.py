@@ -68,3 +68,12 @@ def test_search_plans_have_no_product(spark, sf):
 def test_scans_are_pruned(spark, sf):
     plan = QUERIES["q_reference_quality_filter"](spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters: [EqualNullSafe(quality,1)" in plan and "text:string" not in plan
+
+
+@pytest.mark.parametrize("name", ["q_hyperplanes", "q_hyperplanes_rademacher", "q_image_order", "q_patch_source", "q_probe_counts", "q_query_draw", "q_udtf_masks"])
+def test_queries_follow_the_given_vectors(spark, sf, tmp_path, name):
+    """Fewer vectors, or shorter ones, give other rows."""
+    own = "slice(embedding, 1, 32) AS embedding" if "planes" in name else "embedding"
+    spark.read.parquet(f"{sf}/embeddings.parquet").where("vec_id < 110").selectExpr("vec_id", own).write.parquet(f"{tmp_path}/embeddings.parquet")
+    rows = lambda at: sorted(map(tuple, QUERIES[name](spark, at).collect()))
+    assert rows(str(tmp_path)) != rows(sf)
