@@ -64,6 +64,16 @@ def test_descriptors_keep_under_light_and_turn():
     assert keypoint.detect(np.full((64, 64), 100.0)) == []
 
 
+def test_regions_stop_at_the_edges():
+    """Two dark corners on opposite edges are two regions, in images of any side; nothing runs on into the next row."""
+    for h, w in ((20, 30), (30, 20), (25, 25)):
+        img = np.full((h, w), 200, np.uint8)
+        img[5:9, :4] = img[4:8, -4:] = 20
+        found = sorted(tuple(sorted(px.tolist())) for px in region.stable_regions(img, polarity="dark"))
+        corner = lambda ys, xs: tuple(sorted(y * w + x for y in ys for x in xs))
+        assert found == sorted([corner(range(5, 9), range(4)), corner(range(4, 8), range(w - 4, w))])
+
+
 def test_regions_are_components_and_keep_under_light():
     img = texture(3)
     a = region.stable_regions(img, delta=8, min_area=12)
